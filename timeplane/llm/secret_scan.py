@@ -152,8 +152,8 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fdr: f
     parts = battery(F.col("said"))
     tested = _p_value(tested.select("key", "span", *[c.alias(n) for n, c in parts.items()]))
     tested = tested.select("key", "span", _length_class(F.col("n")).alias("cls"), _bin(F.col("p")).alias("bin")).transform(cut)
-    cut = rejected_bins(tested, fdr)
-    random = tested.join(F.broadcast(cut), "cls", "left").filter("least_bin is null or bin < least_bin")
+    bars = rejected_bins(tested, fdr)
+    random = tested.join(F.broadcast(bars), "cls", "left").filter("least_bin is null or bin < least_bin")
     random = random.groupBy("key").agg(F.collect_list("span").alias("random"))
     out = found.join(random, "key", "left").withColumn("random", F.coalesce("random", F.expr(f"cast(array() as {_SPAN})")))
     free = lambda s: ~F.exists("base", lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
