@@ -119,48 +119,64 @@ def learn(labelled: DataFrame, train_docs: int = 8000, most_words: int = 60_000,
     return Model(langs, words, word_logs, runs, run_logs, longest)
 
 
-def _predict(shipped, most: int = 300_000):
+def _predicted(model: Model, batches: Iterator[pa.RecordBatch], text_col: str, most: int = 300_000) -> Iterator[tuple[pa.RecordBatch, list[str], np.ndarray]]:
+    """Slices of the batches with each row's language and score."""
+    n_langs = len(model.langs)
+    slot: dict[int, int] = {}
+    grid = np.zeros((1 << 12, n_langs))
+    for batch, data, off in ta.slices(batches, text_col):
+        rows = batch.num_rows
+        starts, ends, first = letter_words(data, off)
+        sums = np.zeros((rows, n_langs))
+        if len(starts) and n_langs:
+            if len(slot) > most:
+                slot, grid = {}, np.zeros((1 << 12, n_langs))
+            names, at, inverse = np.unique(ta.word_names(data, starts, ends, lower=True), return_index=True, return_inverse=True)
+            keys = names.tolist()
+            new = [i for i, k in enumerate(keys) if k not in slot]
+            if new:
+                raw = data.tobytes()
+                scores = model.score_words([raw[a:b].decode() for a, b in zip(starts[at[new]].tolist(), ends[at[new]].tolist(), strict=True)])
+                while len(slot) + len(new) > len(grid):
+                    grid = np.concatenate([grid, np.zeros_like(grid)])
+                grid[len(slot) : len(slot) + len(new)] = scores
+                slot.update(zip([keys[i] for i in new], range(len(slot), len(slot) + len(new)), strict=True))
+            where = np.fromiter(map(slot.__getitem__, keys), np.int64, len(keys))[inverse]
+            upto = np.concatenate([np.zeros((1, n_langs)), np.cumsum(grid[where], axis=0)])
+            sums = upto[first[1:]] - upto[first[:-1]]
+        ascii_letter = np.concatenate([[0], np.cumsum((data | 32) - 97 < 26)])
+        has = ascii_letter[off[1:]] > ascii_letter[off[:-1]]
+        for d in np.flatnonzero(~has & (np.diff(first) > 0)):
+            has[d] = any(c.isalpha() for c in data[off[d] : off[d + 1]].tobytes().decode())
+        if n_langs:
+            best = sums.argmax(axis=1)
+            share = 1 / np.exp(np.minimum(sums - sums[np.arange(rows), best][:, None], 0)).sum(axis=1)
+            pred = [model.langs[b] if h else UNKNOWN for b, h in zip(best.tolist(), has.tolist(), strict=True)]
+            score = np.where(has, share, 0.0)
+        else:
+            pred, score = [UNKNOWN] * rows, np.zeros(rows)
+        yield batch, pred, score
+
+
+def _predict(shipped):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = shipped.value
-        n_langs = len(model.langs)
-        slot: dict[int, int] = {}
-        grid = np.zeros((1 << 12, n_langs))
-        for batch, data, off in ta.slices(batches):
-            rows = batch.num_rows
-            starts, ends, first = letter_words(data, off)
-            sums = np.zeros((rows, n_langs))
-            if len(starts) and n_langs:
-                if len(slot) > most:
-                    slot, grid = {}, np.zeros((1 << 12, n_langs))
-                names, at, inverse = np.unique(ta.word_names(data, starts, ends, lower=True), return_index=True, return_inverse=True)
-                keys = names.tolist()
-                new = [i for i, k in enumerate(keys) if k not in slot]
-                if new:
-                    raw = data.tobytes()
-                    scores = model.score_words([raw[a:b].decode() for a, b in zip(starts[at[new]].tolist(), ends[at[new]].tolist(), strict=True)])
-                    while len(slot) + len(new) > len(grid):
-                        grid = np.concatenate([grid, np.zeros_like(grid)])
-                    grid[len(slot) : len(slot) + len(new)] = scores
-                    slot.update(zip([keys[i] for i in new], range(len(slot), len(slot) + len(new)), strict=True))
-                where = np.fromiter(map(slot.__getitem__, keys), np.int64, len(keys))[inverse]
-                upto = np.concatenate([np.zeros((1, n_langs)), np.cumsum(grid[where], axis=0)])
-                sums = upto[first[1:]] - upto[first[:-1]]
-            ascii_letter = np.concatenate([[0], np.cumsum((data | 32) - 97 < 26)])
-            has = ascii_letter[off[1:]] > ascii_letter[off[:-1]]
-            for d in np.flatnonzero(~has & (np.diff(first) > 0)):
-                has[d] = any(c.isalpha() for c in data[off[d] : off[d + 1]].tobytes().decode())
-            if n_langs:
-                best = sums.argmax(axis=1)
-                share = 1 / np.exp(np.minimum(sums - sums[np.arange(rows), best][:, None], 0)).sum(axis=1)
-                pred = [model.langs[b] if h else UNKNOWN for b, h in zip(best.tolist(), has.tolist(), strict=True)]
-                score = np.where(has, share, 0.0)
-            else:
-                pred, score = [UNKNOWN] * rows, np.zeros(rows)
+        for batch, pred, score in _predicted(shipped.value, batches, "text"):
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(pred, pa.string()), pa.array(score, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     return run
 
 
+def keep_identified(docs: DataFrame, model: Model, text_col: str = "text", least: float = 0.5) -> DataFrame:
+    """The rows, whole and unchanged, whose language is known with a score of at least ``least``; no join and no shuffle."""
+    shipped = docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch, pred, score in _predicted(shipped.value, batches, text_col):
+            yield batch.filter(pa.array([p != UNKNOWN and s >= least for p, s in zip(pred, score.tolist(), strict=True)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", parts: int = 4, part: int = 2) -> DataFrame:
     """doc_id, held_out, lang_pred, score for every row; only the text is an input of the prediction."""
     shipped = docs.sparkSession.sparkContext.broadcast(model)
