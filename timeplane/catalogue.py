@@ -1,12 +1,586 @@
-"""The registered interval queries and their SQL oracles."""
+"""The registered interval queries and their SQL oracles.
+
+Every oracle is the naive form: predicates and plain aggregates, no grid where the query is not about the grid.
+"""
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Callable
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from timeplane import cost, matching
+from timeplane.domain import CLOSED, HALF_OPEN
+from timeplane.functions.plane import plane_points
+from timeplane.functions.predicates import RELATIONS, allen_relation, contains
+from timeplane.grid import Grid, cell_coords_columns, cell_id
+from timeplane.joins import baselines, clustered
+from timeplane.joins.common import Pair
+from timeplane.joins.slab_split import slab_split_join
+from timeplane.operators import temporal
+from timeplane.plans.lineage import shared_folder
+from timeplane.plans.planner import self_time_join, time_join
+from timeplane.relation import TemporalRelation
+from timeplane.sources import index, layout, tables
+from timeplane.sources.tables import NOW_DAY, NOW_SECOND
+from timeplane.stats import cell_histogram, fold_histogram, pair_bounds
 
-QUERIES: dict = {}
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 
+_DAY = "date_diff('day', TIMESTAMP '1992-01-01', {})::bigint"
+_SECOND = "(epoch_us({}) - epoch_us(TIMESTAMP '2024-01-01')) // 1000000"
+
+#: Relations as SQL, to be joined by commas behind WITH.
+SQL = {
+    "cust_state": f"""cs0 as (select o_orderkey as tid, o_custkey, o_totalprice, {_DAY.format('o_orderdate')} as ts,
+        lead({_DAY.format('o_orderdate')}) over (partition by o_custkey order by o_orderdate, o_orderkey) as te from orders),
+        cust_state as (select * from cs0 where te is null or te > ts)""",
+    "ship_span": f"""ship_span as (select l_orderkey, l_linenumber, l_suppkey, l_returnflag, {_DAY.format('l_shipdate')} as ts,
+        {_DAY.format('l_shipdate')} + cast(l_quantity as bigint) as te from lineitem)""",
+    "order_life": f"""order_life as (select o_orderkey as tid, o_custkey,
+        min(least({_DAY.format('l_shipdate')}, {_DAY.format('o_orderdate')})) as ts, max(greatest({_DAY.format('l_shipdate')}, {_DAY.format('o_orderdate')})) as te
+        from lineitem join orders on l_orderkey = o_orderkey group by 1, 2)""",
+    "user_state": f"""us0 as (select *, lead(ts) over (partition by user_id order by ts, event_id) as nx from events),
+        user_state as (select event_id as tid, user_id, event_type, {_SECOND.format('ts')} as ts, {_SECOND.format('nx')} as te from us0)""",
+    "event_span": f"event_span as (select event_id as tid, event_type, {_SECOND.format('ts')} as ts, {_SECOND.format('ts')} + 600 as te from events)",
+    "corpus_span": """corpus_span as (select doc_id as tid, lang, (sum(n_chars) over (order by doc_id) - n_chars)::bigint as ts,
+        (sum(n_chars) over (order by doc_id))::bigint as te from documents)""",
+    "conv_span": "conv_span as (select conv_id, role, min(turn) as ts, max(turn) as te from conversations group by 1, 2)",
+    "visitor": "visitor0(tid, pid, entry, ts, te) as (values " + ", ".join(f"('{a}', '{b}', '{c}', {s}, {'null' if e is None else e})" for a, b, c, s, e in tables.VISITOR) + "), visitor as (select tid, pid, entry, ts::bigint as ts, te::bigint as te from visitor0)",
+}
+
+
+def life_sql(mean: int) -> str:
+    spans = ", ".join(map(str, tables.exponential_spans(mean)))
+    return f"life as (select o_orderkey as tid, {_DAY.format('o_orderdate')} as ts, {_DAY.format('o_orderdate')} + list_extract([{spans}], (o_orderkey % 100 + 1)::int)::bigint as te from orders)"
+
+
+def with_(*names: str, more: str = "") -> str:
+    return "with " + ", ".join([SQL.get(n, n) for n in names] + ([more] if more else [])) + " "
+
+
+def query(sql: str | None = None, name: str | None = None):
+    def add(f: Query) -> Query:
+        key = name or f.__name__
+        QUERIES[key] = f
+        if sql:
+            ORACLES[key] = sql
+        return f
+
+    return add
+
+
+# --- plane and grid ---------------------------------------------------------------------------------------------
+
+_GRID_DAYS = 30
+
+
+def _state_grid(closure: str = CLOSED) -> Grid:
+    return Grid(_GRID_DAYS, NOW_DAY, closure)
+
+
+@query(with_("cust_state") + f"select tid, ts as x, coalesce(te, {NOW_DAY}) - ts as y from cust_state")
+def plane_points_(spark, sf):
+    return plane_points(tables.cust_state(spark, sf).resolved()).select("tid", "x", "y")
+
+
+@query(with_("ship_span") + "select 'start' as line, ts as at, count(*) as n from ship_span group by 2 union all select 'end', te, count(*) from ship_span group by 2 union all select 'duration', te - ts, count(*) from ship_span group by 2")
+def plane_line_counts(spark, sf):
+    p = plane_points(tables.ship_span(spark, sf).resolved())
+    lines = p.select(F.explode(F.array(*[F.struct(F.lit(k).alias("line"), v.alias("at")) for k, v in (("start", F.col("x")), ("end", F.col("x") + F.col("y")), ("duration", F.col("y")))])).alias("l"))
+    return lines.groupBy("l.line", "l.at").agg(F.count(F.lit(1)).alias("n"))
+
+
+def _cells_sql(rel: str, te: str, t: int, closure: str) -> str:
+    strip = f"({te} // {t} + 1)" if closure == CLOSED else f"(({te} + {t - 1}) // {t})"
+    return f"select {strip} as strip, ts // {t} as col, {strip} * ({strip} + 1) // 2 - ts // {t} as cell, count(*) as rows from {rel} group by all"
+
+
+for _closure in (CLOSED, HALF_OPEN):
+
+    @query(with_("cust_state") + _cells_sql("cust_state", f"coalesce(te, {NOW_DAY})", _GRID_DAYS, _closure), name=f"cell_histogram_{_closure}")
+    def _cell_histogram(spark, sf, closure=_closure):
+        return cell_histogram(tables.cust_state(spark, sf).resolved(), _state_grid(closure))
+
+
+@query(with_("ship_span") + _cells_sql("ship_span", "te", 4 * _GRID_DAYS, CLOSED))
+def cell_histogram_folded(spark, sf):
+    return fold_histogram(cell_histogram(tables.ship_span(spark, sf).resolved(), _state_grid()), 4)
+
+
+@query(with_("cust_state") + f"select 0::bigint as wrong, count(distinct (coalesce(te, {NOW_DAY}) // 30, ts // 30)) as cells from cust_state")
+def cell_roundtrip(spark, sf):
+    h = cell_histogram(tables.cust_state(spark, sf).resolved(), _state_grid())
+    strip, col = cell_coords_columns(F.col("cell"))
+    return h.agg(F.count_if((strip != F.col("strip")) | (col != F.col("col"))).alias("wrong"), F.count(F.lit(1)).alias("cells"))
+
+
+def _full_sql(n: int, as_: str) -> str:
+    return f"{as_} as (select a.range as strip, b.range as col, a.range * (a.range + 1) // 2 - b.range as cell from range(1, {n + 1}) a, range(0, {n}) b where b.range < a.range)"
+
+
+@query(f"with {_full_sql(4, 'g')} select a.cell as cell_l, b.cell as cell_r from g a, g b where b.strip > a.col and a.strip > b.col")
+def match_table_n4(spark, sf):
+    g = matching.full_grid(spark, Grid(1, 3))
+    return matching.match_table(g, g).select("cell_l", "cell_r")
+
+
+@query(f"with {_full_sql(4, 'g')} select a.cell as cell, count(*) as matches from g a, g b where b.strip > a.col and a.strip > b.col group by 1")
+def match_counts_n4(spark, sf):
+    return match_table_n4(spark, sf).groupBy(F.col("cell_l").alias("cell")).agg(F.count(F.lit(1)).alias("matches"))
+
+
+@query(f"with {_full_sql(4, 'g')} select 100::bigint as all_pairs, count(*) as joinable, 10::bigint as equal_pairs, (100 - count(*))::bigint as saved from g a, g b where b.strip > a.col and a.strip > b.col")
+def pair_saving(spark, sf):
+    return match_table_n4(spark, sf).agg(F.lit(100).cast("long").alias("all_pairs"), F.count(F.lit(1)).alias("joinable"), F.lit(10).cast("long").alias("equal_pairs"), (100 - F.count(F.lit(1))).alias("saved"))
+
+
+_HR = f"hr as ({_cells_sql('cust_state', f'coalesce(te, {NOW_DAY})', _GRID_DAYS, CLOSED)})"
+_HS = f"hs as ({_cells_sql('ship_span', 'te', _GRID_DAYS, CLOSED)})"
+
+
+def _both_histograms(spark, sf, t_l: int = _GRID_DAYS, t_r: int = _GRID_DAYS):
+    return cell_histogram(tables.cust_state(spark, sf).resolved(), Grid(t_l, NOW_DAY)), cell_histogram(tables.ship_span(spark, sf).resolved(), Grid(t_r, NOW_DAY))
+
+
+@query(with_("cust_state", "ship_span", more=f"{_HR}, {_HS}") + "select a.cell as cell_l, b.cell as cell_r from hr a, hs b where b.strip > a.col and a.strip > b.col")
+def match_pairs_occupied(spark, sf):
+    return matching.match_table(*_both_histograms(spark, sf)).select("cell_l", "cell_r")
+
+
+@query(with_("cust_state", "ship_span", more=f"{_HR}, {_HS}") + "select sum(a.rows * b.rows) filter (b.strip - a.col >= 2 and a.strip - b.col >= 2)::bigint as certain, sum(a.rows * b.rows)::bigint as possible from hr a, hs b where b.strip > a.col and a.strip > b.col")
+def pair_bounds_(spark, sf):
+    return pair_bounds(*_both_histograms(spark, sf))
+
+
+@query(f"with {_full_sql(10, 'g')}, {_full_sql(6, 'h')} select a.cell as cell_l, b.cell as cell_r from g a, h b where b.strip * 5 > a.col * 3 and a.strip * 3 > b.col * 5")
+def match_unequal_10_6(spark, sf):
+    return matching.match_table_unequal(matching.full_grid(spark, Grid(3, 29)), 3, matching.full_grid(spark, Grid(5, 29)), 5).select("cell_l", "cell_r")
+
+
+_HS70 = f"hs as ({_cells_sql('ship_span', 'te', 70, CLOSED)})"
+
+
+@query(with_("cust_state", "ship_span", more=f"{_HR}, {_HS70}") + "select a.cell as cell_l, b.cell as cell_r from hr a, hs b where b.strip * 70 > a.col * 30 and a.strip * 30 > b.col * 70")
+def match_unequal_occupied(spark, sf):
+    return matching.match_table_unequal(*_unequal(_both_histograms(spark, sf, 30, 70)), via="region").select("cell_l", "cell_r")
+
+
+def _unequal(h):
+    return h[0], 30, h[1], 70
+
+
+@query(f"select cell as match from (with {_full_sql(4, 'g')} select b.cell from g a, g b where a.cell = 5 and b.strip > a.col and a.strip > b.col)")
+def match_cells_sql(spark, sf):
+    matching.register(spark)
+    return spark.sql("select match from match_cells(5, 4)")
+
+
+# --- predicates and one relation --------------------------------------------------------------------------------
+
+
+@query(with_("cust_state") + "select tid, o_custkey, ts, te from cust_state where ts <= 2006 and (te is null or te >= 2000)")
+def region_select_week(spark, sf):
+    return tables.cust_state(spark, sf).select_region(2000, 2006).select("tid", "o_custkey", "ts", "te")
+
+
+@query(with_("cust_state") + f"select tid, ts, coalesce(te, {NOW_DAY}) as te from cust_state where ts <= 2000 and coalesce(te, {NOW_DAY}) >= 2100")
+def region_contains(spark, sf):
+    rows = tables.cust_state(spark, sf).resolved()
+    return rows.filter(contains((F.col("ts"), F.col("te")), (F.lit(2000), F.lit(2100)))).select("tid", "ts", "te")
+
+
+_NF = "select count(distinct b.tid)::bigint as late_rows from {r} a join {r} b on a.{k} = b.{k} and (b.ts, coalesce(b.te, {now}), b.tid) > (a.ts, coalesce(a.te, {now}), a.tid) and coalesce(a.te, {now}) {op} b.ts"
+
+
+@query(with_("cust_state") + _NF.format(r="cust_state", k="o_custkey", now=NOW_DAY, op=">"))
+def normal_form_check(spark, sf):
+    return tables.cust_state(spark, sf).first_normal_form_violations(HALF_OPEN).agg(F.count(F.lit(1)).alias("late_rows"))
+
+
+@query(with_("cust_state") + _NF.format(r="cust_state", k="o_custkey", now=NOW_DAY, op=">="))
+def normal_form_touching(spark, sf):
+    return tables.cust_state(spark, sf).first_normal_form_violations(CLOSED).agg(F.count(F.lit(1)).alias("late_rows"))
+
+
+@query(with_("order_life") + _NF.format(r="order_life", k="o_custkey", now=NOW_DAY, op=">="))
+def normal_form_nested(spark, sf):
+    return tables.order_life(spark, sf).first_normal_form_violations(CLOSED).agg(F.count(F.lit(1)).alias("late_rows"))
+
+
+@query(with_("visitor") + "select tid, coalesce(te, 14) // 4 + 1 as strip, ts // 4 as col, (coalesce(te, 14) // 4 + 1) * (coalesce(te, 14) // 4 + 2) // 2 - ts // 4 as cell from visitor")
+def visitor_cells(spark, sf):
+    return tables.visitor(spark).with_cells(Grid(4, 14)).select("tid", "strip", "col", "cell")
+
+
+@query(with_("visitor") + "select a.tid as tid_l, b.tid as tid_r, greatest(a.ts, b.ts) as ts, least(coalesce(a.te, 14), coalesce(b.te, 14)) as te from visitor a, visitor b where a.ts <= coalesce(b.te, 14) and coalesce(a.te, 14) >= b.ts")
+def visitor_self_join(spark, sf):
+    v = tables.visitor(spark)
+    return time_join(v, v, strategy="cell_pair", interval=4).select("tid_l", "tid_r", "ts", "te")
+
+
+@query(with_("visitor") + "select tid from visitor where ts <= 8 and coalesce(te, 14) >= 4")
+def visitor_hits_t6(spark, sf):
+    return tables.visitor(spark).select_region(4, 8).select("tid")
+
+
+@query(with_("cust_state") + "select tid, o_custkey, ts from cust_state where te is null")
+def now_rows(spark, sf):
+    return tables.cust_state(spark, sf).now_rows().select("tid", "o_custkey", "ts")
+
+
+@query(with_("cust_state") + f"select ts // 30 as col, count(*) as rows from cust_state where coalesce(te, {NOW_DAY}) // 30 = {NOW_DAY // 30} group by 1")
+def now_cells(spark, sf):
+    grid = _state_grid()
+    return cell_histogram(tables.cust_state(spark, sf).resolved(), grid).filter(F.col("strip") == grid.n).select("col", "rows")
+
+
+# --- joins ------------------------------------------------------------------------------------------------------
+
+
+def _calls(spark, sf) -> tuple[TemporalRelation, TemporalRelation]:
+    """All events as spans of ten minutes, and those of them that are no views."""
+    e = tables.event_span(spark, sf, 600)
+    return e, replace(e, df=e.df.filter("event_type <> 'view'"))
+
+
+def _by_type(joined: DataFrame) -> DataFrame:
+    return joined.groupBy("event_type_l", "event_type_r").agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("te") - F.col("ts")).alias("shared"))
+
+
+_JOIN = "select a.event_type as event_type_l, b.event_type as event_type_r, count(*) as pairs, sum(least(a.te, b.te) - greatest(a.ts, b.ts))::bigint as shared from event_span a join event_span b on {on} where b.event_type <> 'view' group by all"
+_CLOSED_SQL = with_("event_span") + _JOIN.format(on="a.ts <= b.te and a.te >= b.ts")
+_HALF_SQL = with_("event_span") + _JOIN.format(on="a.ts < b.te and a.te > b.ts")
+
+_STRATEGIES: dict[str, tuple[dict, str]] = {
+    "join_cell_pair": ({"strategy": "cell_pair", "interval": 14_400}, _CLOSED_SQL),
+    "join_cell_pair_half_open": ({"strategy": "cell_pair", "interval": 14_400, "closure": HALF_OPEN}, _HALF_SQL),
+    "join_slab_split": ({"strategy": "slab_split", "interval": 1800}, _CLOSED_SQL),
+    "join_slab_split_half_open": ({"strategy": "slab_split", "interval": 1800, "closure": HALF_OPEN}, _HALF_SQL),
+    "join_dyadic": ({"strategy": "dyadic", "interval": 600}, _CLOSED_SQL),
+    "join_unequal": ({"strategy": "cell_pair", "interval": 21_600, "interval_right": 14_400}, _CLOSED_SQL),
+    "join_nested_loop": ({"strategy": "broadcast_loop"}, _CLOSED_SQL),
+    "join_sort_merge": ({"strategy": "sort_merge", "interval": 1800}, _CLOSED_SQL),
+    "join_static": ({"strategy": "static", "ranges": 32}, _CLOSED_SQL),
+    "join_carry": ({"strategy": "carry", "ranges": 64}, _CLOSED_SQL),
+    "join_auto": ({"strategy": "auto", "interval": 1800}, _CLOSED_SQL),
+}
+for _name, (_settings, _sql) in _STRATEGIES.items():
+
+    @query(_sql, name=_name)
+    def _strategy(spark, sf, settings=_settings):
+        return _by_type(time_join(*_calls(spark, sf), **settings))
+
+
+@query(_CLOSED_SQL)
+def join_static_by_end(spark, sf):
+    l, r = _calls(spark, sf)
+    return _by_type(baselines.static_partition_join(Pair.of(l.resolved(), r.resolved()), 32, by="end"))
+
+
+@query(_CLOSED_SQL)
+def join_salted(spark, sf):
+    l, r = _calls(spark, sf)
+    return _by_type(slab_split_join(Pair.of(l.resolved(), r.resolved()), Grid(86_400, NOW_SECOND + 600), block_rows=200))
+
+
+@query(_CLOSED_SQL)
+def join_clustered(spark, sf):
+    l, r = _calls(spark, sf)
+    grid = Grid(21_600, NOW_SECOND + 600)
+    home = f"{shared_folder(spark).rstrip('/')}/clustered-{uuid.uuid4().hex}"
+    for side, rel in (("l", l), ("r", r)):
+        layout.write_clustered(rel.df, f"{home}/{side}", grid, strips_per_group=16, files=24)
+    return _by_type(clustered.clustered_join(spark, f"{home}/l", f"{home}/r", NOW_SECOND))
+
+
+@query("select c_custkey, o_orderkey from customer join orders on c_custkey = o_custkey")
+def join_hash_equi(spark, sf):
+    c = tables.table(spark, sf, "customer").select("c_custkey")
+    o = tables.table(spark, sf, "orders").select(F.col("o_custkey").alias("c_custkey"), "o_orderkey")
+    return baselines.hash_partition_equijoin(c, o, "c_custkey", 8).select("c_custkey", "o_orderkey")
+
+
+def cust_ship(spark, sf, **settings) -> DataFrame:
+    """Customers' states against shipments under way, by nation."""
+    nation = tables.table(spark, sf, "customer").join(F.broadcast(tables.table(spark, sf, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).select(F.col("c_custkey").alias("o_custkey"), F.col("n_name").alias("nation"))
+    c = tables.cust_state(spark, sf)
+    c = replace(c, df=c.df.join(nation, "o_custkey").select("nation", "ts", "te"), tid=(), surrogate=())
+    s = tables.ship_span(spark, sf)
+    s = replace(s, df=s.df.select("ts", "te"))
+    return time_join(c, s, **settings).groupBy(F.col("nation_l").alias("nation")).agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("te") - F.col("ts")).alias("overlap_days"))
+
+
+@query(with_("cust_state", "ship_span") + f"select n_name as nation, count(*) as pairs, sum(least(coalesce(a.te, {NOW_DAY}), b.te) - greatest(a.ts, b.ts))::bigint as overlap_days from cust_state a join ship_span b on a.ts <= b.te and coalesce(a.te, {NOW_DAY}) >= b.ts join customer on c_custkey = a.o_custkey join nation on n_nationkey = c_nationkey group by 1")
+def join_cust_ship(spark, sf):
+    return cust_ship(spark, sf, strategy="slab_split", interval=100)
+
+
+@query(with_("cust_state", "ship_span") + f"select count(*)::bigint as pairs from cust_state a join ship_span b on a.ts <= b.te and coalesce(a.te, {NOW_DAY}) >= b.ts")
+def overlap_count_prefix_sums(spark, sf):
+    return temporal.overlap_count(tables.cust_state(spark, sf).resolved(), tables.ship_span(spark, sf).resolved())
+
+
+_KEYED = f"select a.{{g}} as {{g}}_l, b.{{g}} as {{g}}_r, count(*) as pairs, sum(least(coalesce(a.te, {NOW_SECOND}), coalesce(b.te, {NOW_SECOND})) - greatest(a.ts, b.ts))::bigint as shared from user_state a join user_state b on a.user_id = b.user_id and a.ts <= coalesce(b.te, {NOW_SECOND}) and coalesce(a.te, {NOW_SECOND}) >= b.ts group by all"
+
+
+@query(with_("user_state") + _KEYED.format(g="event_type"))
+def join_keyed_user(spark, sf):
+    u = tables.user_state(spark, sf)
+    return _by_type(time_join(u, u, on=["user_id"], strategy="slab_split", interval=86_400))
+
+
+@query(with_("cust_state", "order_life") + f"select a.o_custkey as o_custkey, count(*) as pairs, sum(least(coalesce(a.te, {NOW_DAY}), b.te) - greatest(a.ts, b.ts))::bigint as shared from cust_state a join order_life b on a.o_custkey = b.o_custkey and a.ts <= b.te and coalesce(a.te, {NOW_DAY}) >= b.ts group by 1")
+def join_keyed_long(spark, sf):
+    j = time_join(tables.cust_state(spark, sf), tables.order_life(spark, sf), on=["o_custkey"], strategy="dyadic", interval=30)
+    return j.groupBy(F.col("o_custkey_l").alias("o_custkey")).agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("te") - F.col("ts")).alias("shared"))
+
+
+@query(with_("user_state") + f"select count(*)::bigint as pairs, sum(least(coalesce(a.te, {NOW_SECOND}), coalesce(b.te, {NOW_SECOND})) - greatest(a.ts, b.ts))::bigint as shared from user_state a join user_state b on a.ts <= coalesce(b.te, {NOW_SECOND}) and coalesce(a.te, {NOW_SECOND}) >= b.ts where a.event_type = 'error' and b.event_type = 'purchase'")
+def join_error_purchase(spark, sf):
+    u = tables.user_state(spark, sf)
+    j = time_join(*[replace(u, df=u.df.filter(F.col("event_type") == k)) for k in ("error", "purchase")], strategy="slab_split", interval=43_200)
+    return j.agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("te") - F.col("ts")).alias("shared"))
+
+
+_ACTIVE = f"select c.c_mktsegment as segment, count(*) as pairs from cust_state a join cust_state b on a.ts <= coalesce(b.te, {NOW_DAY}) and coalesce(a.te, {NOW_DAY}) >= b.ts join customer c on c.c_custkey = a.o_custkey join customer d on d.c_custkey = b.o_custkey and d.c_mktsegment = c.c_mktsegment group by 1"
+
+
+@query(with_("cust_state") + _ACTIVE)
+def join_keyed_segment(spark, sf):
+    c = tables.cust_state(spark, sf)
+    segment = tables.table(spark, sf, "customer").select(F.col("c_custkey").alias("o_custkey"), F.col("c_mktsegment").alias("segment"))
+    c = replace(c, df=c.df.join(segment, "o_custkey").select("segment", "ts", "te"), tid=(), surrogate=())
+    return time_join(c, c, on=["segment"], strategy="slab_split", interval=200).groupBy(F.col("segment_l").alias("segment")).agg(F.count(F.lit(1)).alias("pairs"))
+
+
+@query(with_("event_span") + "select a.event_type as event_type_l, b.event_type as event_type_r, count(*) as pairs, sum(least(a.te, b.te) - greatest(a.ts, b.ts))::bigint as shared from event_span a join event_span b on a.ts <= b.te and a.te >= b.ts and a.tid < b.tid group by all")
+def self_join_unordered(spark, sf):
+    return _by_type(self_time_join(tables.event_span(spark, sf, 600), strategy="slab_split", interval=1800))
+
+
+@query(with_("order_life") + "select count(*)::bigint as pairs from order_life a join order_life b on a.o_custkey = b.o_custkey and a.ts <= b.te and a.te >= b.ts")
+def join_long_lived(spark, sf):
+    o = tables.order_life(spark, sf)
+    return time_join(o, o, on=["o_custkey"], strategy="dyadic", interval=10).agg(F.count(F.lit(1)).alias("pairs"))
+
+
+for _closure, _ops in ((CLOSED, ("<=", ">=")), (HALF_OPEN, ("<", ">"))):
+
+    @query(with_("corpus_span") + f"select a.tid as tid_l, b.tid as tid_r, greatest(a.ts, b.ts) as ts, least(a.te, b.te) as te from corpus_span a join corpus_span b on a.ts {_ops[0]} b.te and a.te {_ops[1]} b.ts", name=f"join_touching_corpus_{_closure}")
+    def _touching(spark, sf, closure=_closure):
+        c = tables.corpus_span(spark, sf)
+        return time_join(c, c, strategy="slab_split", interval=10_000, closure=closure).select("tid_l", "tid_r", "ts", "te")
+
+    @query(with_("conv_span") + f"select a.role as role_l, b.role as role_r, count(*) as pairs, sum(least(a.te, b.te) - greatest(a.ts, b.ts))::bigint as shared from conv_span a join conv_span b on a.ts {_ops[0]} b.te and a.te {_ops[1]} b.ts group by all", name=f"join_conv_instants_{_closure}")
+    def _instants(spark, sf, closure=_closure):
+        c = tables.conv_span(spark, sf)
+        return time_join(c, c, strategy="slab_split", interval=2, closure=closure).groupBy("role_l", "role_r").agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("te") - F.col("ts")).alias("shared"))
+
+
+_MEET = "a.event_type = 'error' and b.event_type = 'purchase' and a.ts <= b.te and a.te >= b.ts"
+
+
+def _error_purchase(spark, sf):
+    e = tables.event_span(spark, sf, 600)
+    return [replace(e, df=e.df.filter(F.col("event_type") == k)) for k in ("error", "purchase")]
+
+
+for _how, _sql in {
+    "semi": f"select tid as tid_l, ts as ts_l from event_span a where a.event_type = 'error' and exists (select 1 from event_span b where {_MEET})",
+    "anti": f"select tid as tid_l, ts as ts_l from event_span a where a.event_type = 'error' and not exists (select 1 from event_span b where {_MEET})",
+    "left": f"select a.tid as tid_l, b.tid as tid_r from (from event_span where event_type = 'error') a left join (from event_span where event_type = 'purchase') b on {_MEET}",
+    "right": f"select a.tid as tid_l, b.tid as tid_r from (from event_span where event_type = 'error') a right join (from event_span where event_type = 'purchase') b on {_MEET}",
+    "full": f"select a.tid as tid_l, b.tid as tid_r from (from event_span where event_type = 'error') a full join (from event_span where event_type = 'purchase') b on {_MEET}",
+}.items():
+
+    @query(with_("event_span") + _sql, name=f"join_{_how}")
+    def _outer(spark, sf, how=_how):
+        j = time_join(*_error_purchase(spark, sf), how=how, strategy="slab_split", interval=1800)
+        return j.select("tid_l", "ts_l") if how in ("semi", "anti") else j.select("tid_l", "tid_r")
+
+
+_ALLEN = "case when ae < bs then 'before' when ae = bs then 'meets' when be < a_s then 'after' when be = a_s then 'met_by' when a_s = bs and ae = be then 'equals' when a_s = bs then (case when ae < be then 'starts' else 'started_by' end) when ae = be then (case when a_s > bs then 'finishes' else 'finished_by' end) when a_s > bs and ae < be then 'during' when a_s < bs and ae > be then 'contains' when a_s < bs then 'overlaps' else 'overlapped_by' end"
+
+
+@query(with_("cust_state", "order_life") + f"select {_ALLEN} as relation, count(*) as n from (select a.ts as a_s, coalesce(a.te, {NOW_DAY}) as ae, b.ts as bs, b.te as be from cust_state a join order_life b using (o_custkey) where b.te > b.ts) group by 1")
+def allen_relation_counts(spark, sf):
+    pair = Pair.of(tables.cust_state(spark, sf).resolved(), tables.order_life(spark, sf).resolved().filter("te > ts"), ["o_custkey"])
+    both = pair.left.join(pair.right, pair.keys())
+    name = allen_relation((F.col("ts_l"), F.col("te_l")), (F.col("ts_r"), F.col("te_r")))
+    return both.groupBy(name.alias("relation")).agg(F.count(F.lit(1)).alias("n"))
+
+
+# --- temporal operators -----------------------------------------------------------------------------------------
+
+
+@query(with_("ship_span", more="e as (select ts as tick, 1 as d from ship_span union all select te + 1, -1 from ship_span), c as (select tick, sum(d) as change from e group by 1 having sum(d) <> 0)") + "select tick, (sum(change) over (order by tick))::bigint as depth from c")
+def coverage_depth(spark, sf):
+    return temporal.coverage_depth(tables.ship_span(spark, sf).resolved())
+
+
+@query(with_("ship_span", more="e as (select ts as tick, 1 as d from ship_span union all select te + 1, -1 from ship_span)") + "select tick, sum(d)::bigint as change from e group by 1 having sum(d) <> 0")
+def timeline_events(spark, sf):
+    return temporal.timeline_events(tables.ship_span(spark, sf).resolved()).select("tick", F.col("change").cast("long").alias("change"))
+
+
+@query(with_("ship_span", more="a as (select *, case when ts <= max(te) over (partition by l_suppkey order by ts, te rows between unbounded preceding and 1 preceding) then 0 else 1 end as fresh from ship_span), b as (select *, sum(fresh) over (partition by l_suppkey order by ts, te rows between unbounded preceding and current row) as island from a)") + "select l_suppkey, min(ts) as ts, max(te) as te, count(*) as n from b group by l_suppkey, island")
+def coalesce_spans(spark, sf):
+    return temporal.coalesce_spans(tables.ship_span(spark, sf).resolved(), ["l_suppkey"])
+
+
+@query(with_("ship_span") + "select l_suppkey, count(*) as n from ship_span where ts <= 2006 and te >= 2000 group by 1")
+def suppliers_shipping_in_week(spark, sf):
+    return tables.ship_span(spark, sf).select_region(2000, 2006).groupBy("l_suppkey").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(with_("cust_state") + f"select tid, o_custkey from cust_state where ts <= 2500 and coalesce(te, {NOW_DAY}) >= 2500")
+def time_slice(spark, sf):
+    return temporal.time_slice(tables.cust_state(spark, sf).resolved(), 2500).select("tid", "o_custkey")
+
+
+_SESSION = f"s0 as (select user_id, event_id, {_SECOND.format('ts')} as t from events), s1 as (select *, case when t - lag(t) over (partition by user_id order by t, event_id) > 21600 then 1 else 0 end as fresh from s0), s2 as (select *, sum(fresh) over (partition by user_id order by t, event_id) as run from s1), session as (select user_id, min(t) as ts, max(t) as te, count(*) as n from s2 group by user_id, run)"
+
+
+def _moments(spark, sf):
+    return tables.table(spark, sf, "events").select("user_id", "event_id", "event_type", tables.SECONDS.to_ticks(F.col("ts")).alias("t"))
+
+
+@query(f"with {_SESSION} select user_id, ts, te, n from session")
+def sessions_gap(spark, sf):
+    return temporal.sessions(_moments(spark, sf), "user_id", "t", 21_600, "event_id")
+
+
+@query(f"with {_SESSION} select s0.user_id, s0.event_id, session.ts as span_ts from s0 join session on s0.user_id = session.user_id and s0.t between session.ts and session.te")
+def points_in_sessions(spark, sf):
+    m = _moments(spark, sf)
+    s = temporal.sessions(m, "user_id", "t", 21_600, "event_id").select("user_id", "ts", "te")
+    return temporal.points_in_spans(m, s, "user_id", "t", 86_400).select("user_id", "event_id", "span_ts")
+
+
+@query(f"select l_orderkey, l_linenumber, {_DAY.format('l_shipdate')} as at, (select max({_DAY.format('o2.o_orderdate')}) from orders o2 where o2.o_custkey = o.o_custkey and o2.o_orderdate <= l_shipdate) as ts_asof from lineitem join orders o on o_orderkey = l_orderkey")
+def asof_last_state(spark, sf):
+    o = tables.table(spark, sf, "orders").select("o_orderkey", "o_custkey", tables.DAYS.to_ticks(F.col("o_orderdate")).alias("ts"))
+    lines = tables.table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", tables.DAYS.to_ticks(F.col("l_shipdate")).alias("at"))
+    lines = lines.join(o.select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey"), "l_orderkey")
+    return temporal.as_of_join(lines, o.select("o_custkey", "ts"), "o_custkey", "at", "ts", []).select("l_orderkey", "l_linenumber", "at", "ts_asof")
+
+
+# --- measures and experiments -----------------------------------------------------------------------------------
+
+PARAMS = cost.CostParams(memory_pages=64)
+_PAGES = "((count(*) * 128 + 4095) // 4096)"
+
+
+def _costs(spark, sf, algorithm: str, params: cost.CostParams) -> DataFrame:
+    r, s = (cost.Histogram.collect(h, _GRID_DAYS) for h in _both_histograms(spark, sf))
+    return cost.table(spark, [cost.line(algorithm, "memory_pages", params.memory_pages, cost.simulate(algorithm, r, s, params), params)])
+
+
+@query(with_("cust_state", "ship_span", more=f"p as (select (select {_PAGES} from cust_state) as r, (select {_PAGES} from ship_span) as s), b as (select *, (r + 62) // 63 as n from p)") + "select 'NL' as algorithm, 'memory_pages' as parameter, 64::bigint as value, (2 * n)::bigint as random_io, (r - n + n * (s - 1))::bigint as sequential_io, 0::bigint as index_io, (4 * n + r - n + n * (s - 1))::bigint as total from b")
+def cost_nl(spark, sf):
+    return _costs(spark, sf, "NL", PARAMS)
+
+
+@query(None)
+def cost_sm(spark, sf):
+    return _costs(spark, sf, "SM", PARAMS)
+
+
+_P_SQL = """, rp as (select *, (rows * 128 + 4095) // 4096 as pages from hr), rc as (select *, sum(pages) over (order by cell) as upto from rp),
+    rb as (select strip, col, unnest(range(((upto - pages) // 63)::bigint, ((upto - 1) // 63 + 1)::bigint)) as batch from rc),
+    sp as (select *, (rows * 128 + 4095) // 4096 as pages from hs),
+    hit as (select distinct batch, sp.cell, sp.pages from rb join sp on sp.strip > rb.col and rb.strip > sp.col),
+    n as (select (select count(distinct batch) from rb) as batches, (select sum(pages) from rp) as outer_pages, count(*) as buckets, sum(pages) as inner_pages from hit)
+    select 'P' as algorithm, 'memory_pages' as parameter, 64::bigint as value, (batches + buckets)::bigint as random_io, (outer_pages - batches + inner_pages - buckets)::bigint as sequential_io, (4 * buckets)::bigint as index_io,
+    (2 * (batches + buckets + 4 * buckets) + outer_pages - batches + inner_pages - buckets)::bigint as total from n"""
+
+
+@query(with_("cust_state", "ship_span", more=f"{_HR}, {_HS}").rstrip() + _P_SQL)
+def cost_partitioned(spark, sf):
+    return _costs(spark, sf, "P", PARAMS)
+
+
+def _life_histogram(spark, sf, mean: int, t: int) -> cost.Histogram:
+    return cost.Histogram.collect(cell_histogram(tables.life(spark, sf, mean).resolved(), Grid(t, 2 * NOW_DAY)), t)
+
+
+_COST = cost.CostParams(tuple_bytes=512)
+
+
+@query(None)
+def cost_memory_sweep(spark, sf):
+    """Memory from 1 to 64 MB in proportion, index cost 0 to 6, short spans and spans of 4 % of the line."""
+    out = None
+    for mean in (1, 100):
+        h = _life_histogram(spark, sf, mean, 25)
+        rows = cost.memory_sweep(spark, h, h, _COST).withColumn("mean_span", F.lit(mean))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query(None)
+def cost_lifespan_sweep(spark, sf):
+    means = (6, 12, 25, 50, 100, 200, 400)
+    found = [(m, h, h) for m in means for h in [_life_histogram(spark, sf, m, 25)]]
+    return cost.parameter_sweep(spark, "mean_span", found, _COST)
+
+
+@query(None)
+def cost_bucket_sweep(spark, sf):
+    out = None
+    for mean in (1, 100):
+        found = [(n, h, h) for n in (4, 7, 8, 10, 20, 30, 40, 50, 75, 100) for h in [_life_histogram(spark, sf, mean, -(-2504 // n))]]
+        rows = cost.parameter_sweep(spark, "strips", found, _COST, ("NL", "P")).withColumn("mean_span", F.lit(mean))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query(None)
+def cost_unequal_sweep(spark, sf):
+    s = _life_histogram(spark, sf, 25, 25)
+    found = [(n, _life_histogram(spark, sf, 25, -(-2500 // n)), s) for n in (10, 12, 14, 17, 20, 25, 33, 40, 50, 75, 100)]
+    return cost.parameter_sweep(spark, "strips_left", found, _COST, ("NL", "P"))
+
+
+@query(with_("cust_state", "ship_span", more="m as (select min(ts) as lo, max(ts) as hi from cust_state), k as (select range as k from range(8)), r as (select ts, coalesce(te, 4000) as te, (select count(*) from k, m where k.k > 0 and c.ts >= lo + (hi - lo) * k.k // 8) as part from cust_state c), cover as (select part, min(ts) as lo, max(te) as hi from r group by 1)") + "select (select count(*) from ship_span)::bigint as rows, count(*)::bigint as copies from ship_span s join cover on s.ts <= cover.hi and s.te >= cover.lo")
+def replication_static(spark, sf):
+    return baselines.replication(tables.cust_state(spark, sf).resolved(), tables.ship_span(spark, sf).resolved(), 8)
+
+
+@query(with_("order_life", more="s as (select ts // 100 as a, te // 100 as b from order_life), p as (select distinct b as part from s union select distinct a from s where b > a)") + "select part, (select count(*) from s where b = part)::bigint as stored, (select count(*) from s where a <= part and b > part)::bigint as carried from p")
+def carried_rows(spark, sf):
+    return baselines.carry_profile(tables.order_life(spark, sf).resolved(), Grid(100, NOW_DAY))
+
+
+@query(with_("order_life", more="s as (select ts // 100 as a, te // 100 as b from order_life), p as (select a as slab from s union select a + 1 from s where b > a union select b + 1 from s where b > a)") + "select slab, (select count(*) from s where a = slab)::bigint as rows, (select count(*) from s where a < slab and b >= slab)::bigint as open_rows from p")
+def back_up_rows(spark, sf):
+    return baselines.back_up_rows(tables.order_life(spark, sf).resolved(), Grid(100, NOW_DAY))
+
+
+@query(None)
+def index_nodes_touched(spark, sf):
+    """Nodes of the page tree touched per level by searches of one week, the measured side of index cost."""
+    home = f"{shared_folder(spark).rstrip('/')}/clustered-{uuid.uuid4().hex}"
+    rel = tables.cust_state(spark, sf)
+    layout.write_clustered(rel.df, home, _state_grid(), strips_per_group=8, files=24)
+    tree = index.build_index(index.zone_map(spark, home, NOW_DAY), 4).cache()
+    rows = []
+    for a in (1200, 2000, 3000):
+        pages, touched = index.index_search(tree, a, a + 6)
+        rows += [(a, level, n) for level, n in enumerate(touched)] + [(a, -1, pages.count())]
+    return spark.createDataFrame(rows, "week long, level int, nodes long")
+
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/orders.parquet").limit(1)
+    return cust_ship(spark, sf_dir, strategy="slab_split", interval=100)
+
+
+QUERIES = {k.rstrip("_"): v for k, v in QUERIES.items()}
+ORACLES = {k.rstrip("_"): v for k, v in ORACLES.items()}
+assert len(RELATIONS) == 13
