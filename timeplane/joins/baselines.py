@@ -18,16 +18,27 @@ def estimated_bytes(df: DataFrame) -> int:
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
+def row_width(df: DataFrame) -> int:
+    """A bound for usual rows: 64 bytes a string or nested column, 8 any other."""
+    return sum(8 if t in ("bigint", "int", "double", "float", "boolean", "date", "smallint", "tinyint") or t.startswith("timestamp") else 64 for _, t in df.dtypes)
+
+
+def known_bytes(df: DataFrame) -> int:
+    """The optimizer's estimate or, where that is over the broadcast bound (it multiplies over joins), rows counted."""
+    guess = estimated_bytes(df)
+    return guess if guess <= BROADCAST_BYTES else df.count() * row_width(df)
+
+
 def nested_loop_join(pair: Pair, mode: str = "auto") -> DataFrame:
-    """Every pair is compared. ``broadcast`` sends the smaller side to all tasks, after a check of its estimated size;
+    """Every pair is compared. ``broadcast`` sends the smaller side to all tasks, after a check of its size;
     ``cartesian`` is the form without a size bound, for comparison only."""
-    sizes = estimated_bytes(pair.left), estimated_bytes(pair.right)
-    if mode == "auto":
-        mode = "broadcast" if min(sizes) <= BROADCAST_BYTES else "cartesian"
     if mode == "cartesian":
         return pair.result(pair.left.join(pair.right.hint("shuffle_replicate_nl"), pair.condition()))
+    sizes = known_bytes(pair.left), known_bytes(pair.right)
+    if mode == "auto":
+        return nested_loop_join(pair, "broadcast" if min(sizes) <= BROADCAST_BYTES else "cartesian")
     if min(sizes) > BROADCAST_BYTES:
-        raise ValueError(f"the smaller side is estimated at {min(sizes)} bytes, over the bound of {BROADCAST_BYTES}")
+        raise ValueError(f"the smaller side has about {min(sizes)} bytes, over the bound of {BROADCAST_BYTES}")
     left, right = (F.broadcast(pair.left), pair.right) if sizes[0] < sizes[1] else (pair.left, F.broadcast(pair.right))
     return pair.result(left.join(right, pair.condition()))
 

@@ -41,8 +41,8 @@ def line_end(*relations: TemporalRelation) -> int:
 
 def choose(left: TemporalRelation, right: TemporalRelation, grid: Grid, block_rows: int = 1_000_000) -> Choice:
     """From two histograms of at most the grid's cells; rows are not looked at again."""
-    sizes = baselines.estimated_bytes(left.df), baselines.estimated_bytes(right.df)
     pl, pr = (Profile.of(cell_histogram(r.resolved(), grid)) for r in (left, right))
+    sizes = pl.rows * baselines.row_width(left.df), pr.rows * baselines.row_width(right.df)
     if min(sizes) <= baselines.BROADCAST_BYTES and pl.rows * pr.rows <= NESTED_LOOP_PAIRS:
         return Choice("broadcast_loop", grid.t, f"{pl.rows} x {pr.rows} pairs and a side of {min(sizes)} bytes")
     steps = max(pl.steps / max(pl.rows, 1), pr.steps / max(pr.rows, 1))
