@@ -17,6 +17,7 @@ packed each on its own; null ids stay null; an empty table gives no rows.
 from __future__ import annotations
 
 import heapq
+import os
 import zlib
 from collections.abc import Iterator
 
@@ -27,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
-from timeplane.llm.wordcodes import WordMemo
+from timeplane.llm.wordcodes import worker_memo
 from timeplane.plans.lineage import cut
 
 WINDOW = 4096
@@ -40,12 +41,17 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def _word_coder(path: str):
+    os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks already fill the cores
+    from tokenizers import Tokenizer
+
+    coder = Tokenizer.from_file(path)
+    return lambda words: [e.ids for e in coder.encode_batch_fast(words, add_special_tokens=False)]
+
+
 def _piece_rows(path: str, id_col: str, text_col: str, window: int, piece: int, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from tokenizers import Tokenizer
-
-        coder = Tokenizer.from_file(path)
-        memo = WordMemo(lambda words: [e.ids for e in coder.encode_batch(words, add_special_tokens=False)])
+        memo = worker_memo(("tokenizer", path), lambda: _word_coder(path))
         for batch, data, off in ta.slices(batches, text_col):
             starts, ends, first = ta.words(data, off)
             ids, lengths = memo.ids(data, starts, ends, ta.word_names(data, starts, ends, lower=False))
@@ -62,36 +68,58 @@ def _piece_rows(path: str, id_col: str, text_col: str, window: int, piece: int,
     return run
 
 
-def differencing(sizes: np.ndarray, windows: int) -> list[list[int]]:
-    """Items of each window after multiway differencing."""
-    base = np.zeros(windows, dtype=np.int64)
-    heap = []
-    for i, size in enumerate(sizes.tolist()):
-        sums = base.copy()
-        sums[0] = size
-        heap.append((-size, i, sums, [[i]] + [None] * (windows - 1)))
+def differencing(sizes: np.ndarray, windows: int) -> np.ndarray:
+    """Window of each item after multiway differencing.
+
+    A partial partition is its window sums in falling order and, once merged, which window of each part became which
+    of its own; members are only worked out at the end, from the last merge back.
+    """
+    n = len(sizes)
+    single = np.zeros(windows, dtype=np.int64)
+    back = np.arange(windows)[::-1]
+    sums: dict[int, np.ndarray] = {}
+    merges: list[tuple[int, int, np.ndarray]] = []
+    heap = [(-int(s), i) for i, s in enumerate(sizes)]
     heapq.heapify(heap)
     while len(heap) > 1:
-        _, i, a, x = heapq.heappop(heap)
-        _, _, b, y = heapq.heappop(heap)
-        sums = a + b[::-1]
-        members = [p + q if p and q else p or q for p, q in zip(x, reversed(y), strict=True)]
-        order = np.argsort(-sums, kind="stable")
-        sums = sums[order]
-        heapq.heappush(heap, (-int(sums[0] - sums[-1]), i, sums, [members[k] for k in order.tolist()]))
-    return [m or [] for m in heap[0][3]] if heap else []
-
-
-def pack_lot(sizes: np.ndarray, capacity: int) -> list[list[int]]:
-    """Windows of at most ``capacity``; the count rises until differencing fits."""
-    if not len(sizes):
-        return []
+        _, i = heapq.heappop(heap)
+        _, j = heapq.heappop(heap)
+        a, b = sums.pop(i, None), sums.pop(j, None)
+        if a is None:
+            a = single.copy()
+            a[0] = sizes[i]
+        if b is None:
+            b = single.copy()
+            b[0] = sizes[j]
+        both = a + b[::-1]
+        order = np.argsort(-both, kind="stable")
+        both = both[order]
+        merges.append((i, j, order))
+        sums[n + len(merges) - 1] = both
+        heapq.heappush(heap, (-int(both[0] - both[-1]), n + len(merges) - 1))
+    out = np.zeros(n, dtype=np.int64)
+    places: dict[int, np.ndarray] = {heap[0][1]: np.arange(windows)} if heap else {}
+    for k in range(len(merges) - 1, -1, -1):
+        i, j, order = merges[k]
+        where = np.empty(windows, dtype=np.int64)  # final window of each window before the sort of merge k
+        where[order] = places.pop(n + k)
+        for part, place in ((i, where), (j, where[back])):
+            if part < n:
+                out[part] = place[0]
+            else:
+                places[part] = place
+    return out
+
+
+def pack_lot(sizes: np.ndarray, capacity: int) -> np.ndarray:
+    """Window of each item, none over ``capacity``; the count of windows rises until differencing fits."""
     windows = max(1, -(-int(sizes.sum()) // capacity))
-    while True:
+    while len(sizes):
         packed = differencing(sizes, windows)
-        if all(int(sizes[m].sum()) <= capacity for m in packed if m):
-            return [m for m in packed if m]
+        if int(np.bincount(packed, weights=sizes).max()) <= capacity:
+            return packed
         windows += 1
+    return np.zeros(0, np.int64)
 
 
 def _pack(window: int):
@@ -100,11 +128,13 @@ def _pack(window: int):
         sizes = lot["length"].to_numpy()
         whole = np.flatnonzero(sizes >= window)
         part = np.flatnonzero(sizes < window)
-        seats = [[i] for i in whole.tolist()] + [part[m].tolist() for m in pack_lot(sizes[part], window)]
         which, at = np.zeros(len(lot), np.int64), np.zeros(len(lot), np.int64)
-        for k, members in enumerate(seats):
-            which[members] = k
-            at[members] = np.cumsum(sizes[members]) - sizes[members]
+        which[whole] = np.arange(len(whole))
+        which[part] = len(whole) + np.unique(pack_lot(sizes[part], window), return_inverse=True)[1]
+        order = np.argsort(which, kind="stable")
+        ends = np.cumsum(sizes[order])
+        head = np.flatnonzero(np.diff(which[order], prepend=-1))
+        at[order] = ends - sizes[order] - np.repeat((ends - sizes[order])[head], np.diff(np.append(head, len(order))))
         lot["sequence_id"] = (int(key[0]) << 20) + which
         lot["offset"] = at
         return lot[["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]]
@@ -112,7 +142,7 @@ def _pack(window: int):
     return run
 
 
-def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, piece: int = 1024, lot: int = 4096, path: str | None = None, end_id: int = END_ID) -> DataFrame:
+def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, piece: int = 1024, lot: int = 2048, path: str | None = None, end_id: int = END_ID) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))

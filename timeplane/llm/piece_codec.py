@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
-from timeplane.llm.wordcodes import WordMemo
+from timeplane.llm.wordcodes import worker_memo
 
 MARK = "▁"
 
@@ -171,11 +171,15 @@ def _stretches(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return starts, np.append(starts[1:], len(data)), np.searchsorted(starts, off)
 
 
+def _stretch_coder(vocab: Vocabulary):
+    coder = StreamingViterbi(vocab)
+    return lambda parts: [encode_stretch(coder, p.replace(" ", MARK)) for p in parts]
+
+
 def _encode(path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = Vocabulary.read(path)
-        coder = StreamingViterbi(vocab)
-        memo = WordMemo(lambda parts: [encode_stretch(coder, p.replace(" ", MARK)) for p in parts])
+        memo = worker_memo(("pieces", path), lambda: _stretch_coder(vocab))
         for batch, data, off in ta.slices(batches):
             data, off = _marked(data, off)
             starts, ends, first = _stretches(data, off)

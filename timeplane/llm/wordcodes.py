@@ -13,6 +13,17 @@ import numpy as np
 from timeplane.llm import textarrays as ta
 
 
+PORTION = 4000
+_memos: dict[tuple, WordMemo] = {}
+
+
+def worker_memo(key: tuple, make: Callable[[], Callable[[list[str]], list]]) -> WordMemo:
+    """The memo of this worker process for a coder; tasks that the process runs later find it filled."""
+    if key not in _memos:
+        _memos[key] = WordMemo(make())
+    return _memos[key]
+
+
 class WordMemo:
     """Flat ids of the words met so far, forgotten as a whole when it holds ``most`` words or 16 times as many ids."""
 
@@ -33,6 +44,17 @@ class WordMemo:
         while self.used + ids > len(self.flat):
             self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
 
+    def _learn(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, at: np.ndarray, keys: list[int], new: list[int]) -> None:
+        spans = at[new]
+        coded = self.code([data[a:b].tobytes().decode("utf-8") for a, b in zip(starts[spans].tolist(), ends[spans].tolist(), strict=True)])
+        lengths = np.fromiter(map(len, coded), np.int64, len(coded))
+        self._grow(len(new), total := int(lengths.sum()))
+        self.flat[self.used : self.used + total] = np.fromiter((i for ids in coded for i in ids), np.uint32, total)
+        self.begin[self.n : self.n + len(new)] = self.used + np.cumsum(lengths) - lengths
+        self.length[self.n : self.n + len(new)] = lengths
+        self.slot.update(zip([keys[i] for i in new], range(self.n, self.n + len(new)), strict=True))
+        self.n, self.used = self.n + len(new), self.used + total
+
     def ids(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all words in order, and how many each word has."""
         if self.n > self.most or self.used > 16 * self.most:
@@ -41,16 +63,8 @@ class WordMemo:
         keys = distinct.tolist()
         new = [i for i, k in enumerate(keys) if k not in self.slot]
         if new:
-            raw = data.tobytes()
-            spans = at[new]
-            coded = self.code([raw[a:b].decode("utf-8") for a, b in zip(starts[spans].tolist(), ends[spans].tolist(), strict=True)])
-            lengths = np.fromiter(map(len, coded), np.int64, len(coded))
-            self._grow(len(new), total := int(lengths.sum()))
-            self.flat[self.used : self.used + total] = np.fromiter((i for ids in coded for i in ids), np.uint32, total)
-            self.begin[self.n : self.n + len(new)] = self.used + np.cumsum(lengths) - lengths
-            self.length[self.n : self.n + len(new)] = lengths
-            self.slot.update(zip([keys[i] for i in new], range(self.n, self.n + len(new)), strict=True))
-            self.n, self.used = self.n + len(new), self.used + total
+            for i in range(0, len(new), PORTION):
+                self._learn(data, starts, ends, at, keys, new[i : i + PORTION])
         slots = np.fromiter(map(self.slot.__getitem__, keys), np.int64, len(keys))[inverse]
         lengths = self.length[slots]
         return ta.take_ranges(self.flat, self.begin[slots], lengths), lengths
