@@ -161,7 +161,7 @@ def usable(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     return rows.join(F.broadcast(length), F.size("v") == F.col("n"), "left_semi")
 
 
-def search(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", tables: int = 3, hashes: int = 8, width: float = 3.5, reach: int = 2, visit: float = 0.27, least: int = 1024, slot_rows: int = 8192, seed: int = 7) -> DataFrame:
+def search(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", tables: int = 3, hashes: int = 8, width: float = 3.5, reach: int = 2, visit: float = 0.3, least: int = 2048, slot_rows: int = 8192, seed: int = 7) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest found of each row whose id is divisible by ``every``."""
     spark = vectors.sparkSession
     rows = usable(vectors, id_col, vec_col).withColumn("vid", F.xxhash64("v"))

@@ -166,8 +166,12 @@ def _predict(shipped):
     return run
 
 
-def keep_identified(docs: DataFrame, model: Model, text_col: str = "text", least: float = 0.5) -> DataFrame:
-    """The rows, whole and unchanged, whose language is known with a score of at least ``least``; no join and no shuffle."""
+def keep_identified(docs: DataFrame, model: Model, text_col: str = "text", above: float = 1.05) -> DataFrame:
+    """The rows, whole and unchanged, whose language can be told; no join and no shuffle.
+
+    Rejected are ``und`` and texts for which the best language scores less than ``above`` times an even share.
+    """
+    least = min(1.0, above / max(1, len(model.langs)))
     shipped = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

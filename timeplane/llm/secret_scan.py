@@ -174,9 +174,9 @@ def scan_digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fdr: float = 0.01, mark: str = "[secret]") -> DataFrame:
     """The documents with every span replaced by ``mark``; overlapping spans are replaced as one. All columns and rows stay."""
-    found = scan(docs, id_col, text_col, fdr).filter(F.size("spans") > 0).select(F.col("id").alias("_id"), F.col("row").alias("_row"), F.col("spans").alias("_spans")).dropDuplicates(["_id", "_row"])
+    found = scan(docs, id_col, text_col, fdr).filter(F.size("spans") > 0).select(F.col("id").alias("__secret_id"), F.col("row").alias("__secret_row"), F.col("spans").alias("__secret_spans")).dropDuplicates(["__secret_id", "__secret_row"])
     text = F.coalesce(docs[text_col], F.lit(""))
-    joined = docs.join(found, docs[id_col].eqNullSafe(found["_id"]) & (F.xxhash64(text) == found["_row"]), "left")
+    joined = docs.join(found, docs[id_col].eqNullSafe(found["__secret_id"]) & (F.xxhash64(text) == found["__secret_row"]), "left")
     first = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     t = F.col(text_col)
 
@@ -184,5 +184,5 @@ def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fdr:
         gap = F.when(s["start"] >= acc["at"], F.concat(acc["out"], F.substring(t, acc["at"] + 1, s["start"] - acc["at"]), F.lit(mark))).otherwise(acc["out"])
         return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), gap.alias("out"))
 
-    clean = F.aggregate("_spans", first, step, lambda acc: F.concat(acc["out"], F.substring(t, acc["at"] + 1, F.length(t))))
-    return joined.withColumn(text_col, F.when(F.col("_spans").isNull(), t).otherwise(clean)).select(*docs.columns)
+    clean = F.aggregate("__secret_spans", first, step, lambda acc: F.concat(acc["out"], F.substring(t, acc["at"] + 1, F.length(t))))
+    return joined.withColumn(text_col, F.when(F.col("__secret_spans").isNull(), t).otherwise(clean)).select(*docs.columns)
