@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from timeplane import cost, matching
 from timeplane.domain import CLOSED, HALF_OPEN
 from timeplane.functions.plane import plane_points
-from timeplane.functions.predicates import RELATIONS, allen_relation, contains
+from timeplane.functions.predicates import allen_relation, contains
 from timeplane.grid import Grid, cell_coords_columns, cell_id
 from timeplane.joins import baselines, clustered
 from timeplane.joins.common import Pair
@@ -581,6 +581,6 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cust_ship(spark, sf_dir, strategy="slab_split", interval=100)
 
 
-QUERIES = {k.rstrip("_"): v for k, v in QUERIES.items()}
-ORACLES = {k.rstrip("_"): v for k, v in ORACLES.items()}
-assert len(RELATIONS) == 13
+for _found in (QUERIES, ORACLES):  # functions that share a name with what they call end in an underscore
+    for _key in [k for k in _found if k.endswith("_")]:
+        _found[_key.rstrip("_")] = _found.pop(_key)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -65,31 +66,44 @@ class Profile:
 def choose_interval(left: DataFrame, right: DataFrame, finest: int, now: int, closure: str = CLOSED, copy_cost: float = 4.0, compare_cost: float = 1.0) -> tuple[int, list[tuple[int, float]]]:
     """Cell length among finest, 2 finest, 4 finest ... of least estimated cost, and all candidates with their costs.
 
-    Cost counts exploded rows (shuffled copies) and row pairs compared in joinable cells. Both come from histograms
-    of the finest grid, folded; rows are scanned once.
+    Cost counts exploded rows (shuffled copies) and row pairs that meet in a slab. Rows are scanned once; the histograms
+    are folded in Spark until both have at most ``MOST_CELLS`` cells, and from there on the driver.
     """
     grid = Grid(finest, now, closure)
-    hl, hr = cell_histogram(left, grid).cache(), cell_histogram(right, grid).cache()
+    sides, factor = [cell_histogram(d, grid).cache() for d in (left, right)], 1
     try:
-        found = []
-        factor = 1
-        while factor <= max(1, grid.n):
-            fl, fr = fold_histogram(hl, factor, closure), fold_histogram(hr, factor, closure)
-            if fl.count() <= MOST_CELLS and fr.count() <= MOST_CELLS:
-                a, b = Profile.of(fl), Profile.of(fr)
-                compared = _slab_compares(fl, fr)
-                found.append((finest * factor, copy_cost * (a.rows + a.steps + b.rows + b.steps) + compare_cost * compared))
+        folded = sides
+        while any(h.count() > MOST_CELLS for h in folded):
             factor *= 2
-        return min(found, key=lambda x: (x[1], x[0]))[0], found
+            folded = [fold_histogram(h, factor, closure) for h in sides]
+        cells = [np.array(h.select("strip", "col", "rows").collect(), dtype=np.int64).reshape(-1, 3) for h in folded]
     finally:
-        hl.unpersist(), hr.unpersist()
-
-
-def _slab_compares(left: DataFrame, right: DataFrame) -> int:
-    """Row pairs that meet in a slab of the two-branch rewrite."""
-    cover = lambda h: h.select(F.explode(F.sequence("col", F.col("strip") - 1)).alias("slab"), "rows").groupBy("slab").agg(F.sum("rows").alias("n"))
-    later = lambda h: h.filter("strip - 1 > col").select(F.explode(F.sequence(F.col("col") + 1, F.col("strip") - 1)).alias("slab"), "rows").groupBy("slab").agg(F.sum("rows").alias("n"))
-    start = lambda h: h.groupBy(F.col("col").alias("slab")).agg(F.sum("rows").alias("m"))
-    one = cover(left).join(start(right), "slab").agg(F.sum(F.col("n") * F.col("m"))).first()[0] or 0
-    two = later(right).join(start(left), "slab").agg(F.sum(F.col("n") * F.col("m"))).first()[0] or 0
-    return int(one + two)
+        for h in sides:
+            h.unpersist()
+    found, step = [], 1
+    while factor * step <= max(1, grid.n):
+        (a, b, x), (c, d, y) = (_folded(h, step, closure) for h in cells)
+        copies = ((a - b) * x).sum() + ((c - d) * y).sum()
+        found.append((finest * factor * step, float(copy_cost * copies + compare_cost * _slab_compares(a, b, x, c, d, y))))
+        step *= 2
+    return min(found, key=lambda f: (f[1], f[0]))[0], found
+
+
+def _folded(cells: np.ndarray, step: int, closure: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    strip = (cells[:, 0] - 1) // step + 1 if closure == CLOSED else -(-cells[:, 0] // step)
+    return strip, cells[:, 1] // step, cells[:, 2]
+
+
+def _slab_compares(a, b, x, c, d, y) -> float:
+    """Row pairs that meet in a slab of the two-branch rewrite; (strip, column, rows) of either side."""
+    n = int(max(a.max(initial=0), c.max(initial=0))) + 1
+
+    def alive(strip, first, rows):
+        change = np.zeros(n + 1)
+        long = first < strip
+        np.add.at(change, first[long], rows[long])
+        np.add.at(change, strip[long], -rows[long])
+        return np.cumsum(change)[:n]
+
+    start = lambda col, rows: np.bincount(col, weights=rows, minlength=n)[:n]
+    return float(alive(a, b, x) @ start(d, y) + alive(c, d + 1, y) @ start(b, x))
