@@ -81,10 +81,11 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     texts = texts.select(F.struct("id", F.sha2("norm", 256).alias("text_sha256")).alias("rid"), "norm")
     identity = block_identities(texts, block).dropDuplicates(["rid"])
     same_row = (facts["id"].eqNullSafe(identity["rid.id"])) & (facts["text_sha256"] == identity["rid.text_sha256"])
-    keyed = facts.join(identity, same_row, "left").select("id", "points", "size", "print", "text_sha256", F.coalesce("level", F.lit(-1)).alias("level"), F.coalesce("name", F.lit(-1)).alias("name"))
+    keyed = facts.join(identity, same_row, "left").select("id", "points", "size", "print", "text_sha256", F.coalesce("level", F.lit(-1)).alias("level"), F.coalesce("name", F.lit(-1)).alias("name")).transform(cut)
     key = ["size", "print", "level", "name"]
     best = keyed.groupBy(*key).agg(F.count(F.lit(1)).alias("group_size"), F.min(F.struct((-F.col("points")).alias("p"), F.col("id").alias("keep_id"))).alias("best"))
-    best = best.select(*key, "group_size", F.col("best.p").alias("p"), F.col("best.keep_id").alias("keep_id"))
+    best = best.select(*key, "group_size", F.col("best.p").alias("p"), F.col("best.keep_id").alias("keep_id")).transform(cut)
+    # Both sides come from files, so a group with a third of all rows can be split by adaptive execution.
     out = keyed.join(best, key)
     return out.select(F.col("id").alias(id_col), "keep_id", "group_size", (F.col("id").eqNullSafe(F.col("keep_id")) & (-F.col("points") == F.col("p"))).alias("kept"), "text_sha256")
 
