@@ -181,3 +181,13 @@ def test_streams(spark, sf, tmp_path):
 def test_sort_runs(n):
     runs, passes = cost.sort_runs(n, cost.CostParams(memory_pages=64))
     assert runs == max(1, -(-n // 64)) and (passes == 0) == (runs == 1)
+
+
+def test_ticks_do_not_depend_on_the_session_time_zone(spark, sf):
+    total = lambda: tables.event_span(spark, sf, 600).df.agg(F.sum("ts")).first()[0]
+    before = total()
+    spark.conf.set("spark.sql.session.timeZone", "America/New_York")
+    try:
+        assert total() == before
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", "UTC")

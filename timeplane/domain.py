@@ -16,6 +16,16 @@ def check_closure(closure: str) -> str:
     return closure
 
 
+def _days(moment: Column) -> Column:
+    return F.datediff(moment.cast("timestamp_ntz").cast("date"), F.lit("1970-01-01").cast("date")).cast("long")
+
+
+def _seconds(moment: Column) -> Column:
+    """Whole seconds by the calendar fields, so that no session time zone has a say."""
+    m = moment.cast("timestamp_ntz")
+    return _days(moment) * 86_400 + F.hour(m) * 3600 + F.minute(m) * 60 + F.second(m)
+
+
 @dataclass(frozen=True)
 class TimeDomain:
     """Ticks of ``unit`` ('day' or 'second') since ``origin``; ``now`` is the tick at which open intervals end today."""
@@ -34,10 +44,9 @@ class TimeDomain:
         """A date or timestamp of any kind as a long tick (floor); with unit 'tick' a number as it is."""
         if self.unit == "tick":
             return moment.cast("long")
-        origin = F.lit(self.origin).cast("timestamp_ntz")
         if self.unit == "day":
-            return F.datediff(moment.cast("timestamp_ntz"), origin).cast("long")
-        return F.floor(F.timestamp_diff("MICROSECOND", origin, moment.cast("timestamp_ntz")) / 1_000_000).cast("long")
+            return _days(moment) - _days(F.lit(self.origin))
+        return _seconds(moment) - _seconds(F.lit(self.origin))
 
     def at(self, now: int) -> TimeDomain:
         """The same line, grown to ``now``."""
