@@ -25,9 +25,9 @@ def worker_memo(key: tuple, make: Callable[[], Callable[[list[str]], list]]) ->
 
 
 class WordMemo:
-    """Flat ids of the words met so far, forgotten as a whole when it holds ``most`` words or 16 times as many ids."""
+    """Flat ids of the words met so far, forgotten as a whole when it holds ``most`` words or 8 times as many ids."""
 
-    def __init__(self, code: Callable[[list[str]], list], most: int = 500_000):
+    def __init__(self, code: Callable[[list[str]], list], most: int = 1_200_000):
         self.code, self.most = code, most
         self._clear()
 
@@ -57,7 +57,7 @@ class WordMemo:
 
     def ids(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all words in order, and how many each word has."""
-        if self.n > self.most or self.used > 16 * self.most:
+        if self.n > self.most or self.used > 8 * self.most:
             self._clear()
         distinct, at, inverse = np.unique(names, return_index=True, return_inverse=True)
         keys = distinct.tolist()
