@@ -32,10 +32,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
-from timeplane.llm.ngram_lm import BLOCK_SCHEMA, FLUSH, _blocks, _merged
+from timeplane.llm.ngram_lm import BLOCK_SCHEMA, _blocks, _merged
 from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes
 
 U64 = np.uint64
+SLICE = 1 << 20
+HELD = 1_000_000
 PAD = 255  # no byte of UTF-8
 LAST = np.iinfo(np.int64).max
 
@@ -69,15 +71,14 @@ def anchors(sums: np.ndarray, off: np.ndarray, geo: Geometry) -> tuple[np.ndarra
     n = int(off[-1])
     if n < geo.span:
         return np.zeros(0, np.int64), np.zeros(0, U64), np.zeros(0, np.int64)
-    at = np.arange(n - geo.run + 1)
-    names = ta.span_names(sums, at, at + geo.run)
+    names = ta.run_names(sums, geo.run)
     low = _sliding(names, geo.starts, np.minimum)
     size = np.diff(off)
-    inside = np.zeros(n + 1, np.int64)  # starts of strings that stay in their document
+    inside = np.zeros(n + 1, np.int32)  # starts of strings that stay in their document
     long = size >= geo.span
     np.add.at(inside, off[:-1][long], 1)
     np.add.at(inside, (off[1:] - geo.span + 1)[long], -1)
-    low = np.where(np.cumsum(inside)[: len(low)] > 0, low, U64(0))
+    low[np.cumsum(inside)[: len(low)] == 0] = 0
     edge = np.zeros(geo.starts - 1, U64)
     high = _sliding(np.concatenate([edge, low, edge]), geo.starts, np.maximum)
     pos = np.flatnonzero((high[: len(names)] == names) & (names > 0))
@@ -87,7 +88,7 @@ def anchors(sums: np.ndarray, off: np.ndarray, geo: Geometry) -> tuple[np.ndarra
 def _count_anchors(shards: int, geo: Geometry):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts, held = [], [], 0
-        for _, data, off in ta.slices(batches):
+        for _, data, off in ta.slices(batches, limit=SLICE):
             _, names, doc = anchors(ta.prefix_sums(data, False), off, geo)
             order = np.argsort(names, kind="stable")
             names, doc = names[order], doc[order]
@@ -96,7 +97,7 @@ def _count_anchors(shards: int, geo: Geometry):
             k, c = sum_by_key(names[fresh], np.ones(int(fresh.sum()), np.int64))
             keys.append(k), counts.append(c)
             held += len(k)
-            if held > FLUSH:
+            if held > HELD:
                 k, c = sum_by_key(np.concatenate(keys), np.concatenate(counts))
                 yield _blocks(k, np.minimum(c, 2), shard_of(k, shards), shards)
                 keys, counts, held = [], [], 0
@@ -147,7 +148,7 @@ def _surroundings(ranked: Ranked):
     geo = ranked.geo
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, data, off in ta.slices(batches, limit=4 * ta.SLICE_BYTES):
+        for batch, data, off in ta.slices(batches, limit=SLICE):
             sums = ta.prefix_sums(data, False)
             pos, names, doc, around = ranked.repeated(sums, off)
             del sums
@@ -203,13 +204,31 @@ def ranks_by_doubling(text: np.ndarray, geo: Geometry) -> np.ndarray:
     return rank
 
 
+def ranks_by_offset(text: np.ndarray, geo: Geometry) -> np.ndarray:
+    """The same ranks, except that strings are compared at equal offsets only, for many surroundings of one anchor.
+
+    That suffices: an equal string at another offset holds its own smallest run elsewhere. One offset at a time keeps
+    memory at a few numbers per surrounding.
+    """
+    out = np.full((len(text), geo.starts), -1, np.int64)
+    steps = sorted({*range(0, geo.span - 7, 8), geo.span - 8})
+    for a in range(geo.starts):
+        piece = text[:, a : a + geo.span]
+        rank = np.where((piece == PAD).any(axis=1), -1, 0)
+        for step in steps:
+            word = np.unique(np.ascontiguousarray(piece[:, step : step + 8]).view(U64)[:, 0], return_inverse=True)[1]
+            rank = _next_rank(rank, word)
+        out[:, a] = np.where(rank >= 0, rank + a * len(text), -1)
+    return out
+
+
 def leaves_document(text: np.ndarray, geo: Geometry) -> np.ndarray:
     """True for each string of ``span`` bytes that holds padding."""
     padded = np.concatenate([np.zeros((len(text), 1), np.int64), (text == PAD).cumsum(axis=1)], axis=1)
     return padded[:, geo.span :] > padded[:, : -geo.span]
 
 
-def _settle(files: SharedArrays, geo: Geometry, most: int = 60_000):
+def _settle(files: SharedArrays, geo: Geometry, most: int = 20_000):
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         names = np.concatenate([unpack_sorted(b) for b in blocks["names"]])
         around = np.concatenate([unplanes(b, U64) for b in blocks["around"]])
@@ -238,7 +257,7 @@ def _settle(files: SharedArrays, geo: Geometry, most: int = 60_000):
                 first = int(np.searchsorted(group, group[j]))
                 j = first if first > i else int(np.searchsorted(group, group[j], side="right"))
             part = many[i:j]
-            rank = ranks_by_doubling(text[order[part]], geo)
+            rank = (ranks_by_doubling if len(part) <= most else ranks_by_offset)(text[order[part]], geo)
             hit = rank >= 0
             low = np.full(int(rank.max(initial=-1)) + 1, LAST)
             np.minimum.at(low, rank[hit], np.broadcast_to(ids[part][:, None], rank.shape)[hit])
@@ -298,7 +317,7 @@ def removed_bytes(ranked: Ranked, ids: np.ndarray, data: np.ndarray, off: np.nda
 
 def _strip(ranked: Ranked, with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, data, off in ta.slices(batches):
+        for batch, data, off in ta.slices(batches, limit=SLICE):
             gone = removed_bytes(ranked, _ids(batch), data, off)
             edge = gone.copy()
             edge[1:] &= ~gone[:-1]

@@ -65,13 +65,25 @@ def span_names(sums: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nda
     return mix64((sums[ends] - sums[starts]) * inverse[starts] + (ends - starts).astype(U64) * U64(0xA24BAED4963EE407))
 
 
+def run_names(sums: np.ndarray, width: int) -> np.ndarray:
+    """span_names of all spans of ``width`` bytes, in order, with fewer copies."""
+    out = sums[width:] - sums[:-width]
+    out *= powers(_INV, len(sums))[: len(out)]
+    out += U64(width * 0xA24BAED4963EE407 % (1 << 64))
+    return mix64(out)
+
+
 def as_bytes(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """Bytes of all texts together and the n+1 offsets."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    column = pc.fill_null(column.cast(pa.large_string()), "")
+    if not (pa.types.is_string(column.type) or pa.types.is_large_string(column.type)):
+        column = column.cast(pa.large_string())
+    if column.null_count:
+        column = pc.fill_null(column, "")
     _, offsets, data = column.buffers()
-    off = np.frombuffer(offsets, dtype=np.int64)[column.offset : column.offset + len(column) + 1]
+    width = np.int32 if pa.types.is_string(column.type) else np.int64
+    off = np.frombuffer(offsets, dtype=width)[column.offset : column.offset + len(column) + 1].astype(np.int64)
     raw = np.frombuffer(data, dtype=np.uint8) if data is not None else np.zeros(0, np.uint8)
     return raw[off[0] : off[-1]], off - off[0]
 
