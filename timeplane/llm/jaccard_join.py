@@ -30,11 +30,13 @@ from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.components import connected_components
-from timeplane.llm.ngram_lm import BLOCK_SCHEMA, FLUSH, _blocks, _merged
+from timeplane.llm.ngram_lm import BLOCK_SCHEMA, _blocks, _merged
 from timeplane.llm.store import SharedArrays, by_shard, look_up, shard_of, sum_by_key
 from timeplane.plans.lineage import cut
 
 U64 = np.uint64
+SLICE = 1 << 20
+HELD = 1_000_000
 
 
 def _sets(data: np.ndarray, off: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -53,11 +55,11 @@ def _sets(data: np.ndarray, off: np.ndarray, width: int) -> tuple[np.ndarray, np
 def _count_shingles(shards: int, width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts, held = [], [], 0
-        for _, data, off in ta.slices(batches):
+        for _, data, off in ta.slices(batches, limit=SLICE):
             k, c = np.unique(_sets(data, off, width)[0], return_counts=True)
             keys.append(k), counts.append(c)
             held += len(k)
-            if held > FLUSH:
+            if held > HELD:
                 k, c = sum_by_key(np.concatenate(keys), np.concatenate(counts))
                 yield _blocks(k, c, shard_of(k, shards), shards)
                 keys, counts, held = [], [], 0
@@ -89,7 +91,7 @@ def shared_shingles(texts: DataFrame, width: int) -> tuple[SharedArrays, int]:
 
 def _documents(files: SharedArrays, shards: int, width: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, data, off in ta.slices(batches):
+        for batch, data, off in ta.slices(batches, limit=SLICE):
             names, bounds = _sets(data, off, width)
             order = np.argsort(names, kind="stable")
             wanted = names[order]
