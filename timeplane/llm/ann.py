@@ -86,69 +86,51 @@ def _hash_points(hashing: Hashing):
 
 
 def _route_queries(hashing: Hashing, shipped, visit: float, least: int):
-    """Query rows -> one row a slot to visit, with the numbers of the buckets to look at there."""
+    """Query rows -> one row for each slot to visit, with the squared distance up to which its buckets are visited."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tables = shipped.value  # per table: buckets, sizes, slots of each bucket (list of arrays)
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            projected = hashing.project(_matrix(batch.column(1)), True)
-            for t, (buckets, sizes, slots) in enumerate(tables):
-                rows: list[int] = []
-                where: list[int] = []
-                seen: list[np.ndarray] = []
-                for lo in range(0, batch.num_rows, 256):
-                    far = hashing.distances(projected[t, lo : lo + 256], buckets)
+            for lo in range(0, batch.num_rows, 128):
+                part = batch.slice(lo, 128)
+                projected = hashing.project(_matrix(part.column(1)), True)
+                for t, (buckets, sizes, pair_bucket, pair_slot) in enumerate(shipped.value):
+                    far = hashing.distances(projected[t], buckets)
                     order = np.argsort(far, axis=1, kind="stable")
-                    before = np.cumsum(sizes[order], axis=1) - sizes[order]
-                    for q in range(len(far)):
-                        chosen = order[q, before[q] < max(visit * sizes.sum(), least)]
-                        owner = np.concatenate([slots[b] for b in chosen])
-                        bucket = np.repeat(buckets[chosen], [len(slots[b]) for b in chosen])
-                        by = np.argsort(owner, kind="stable")
-                        owner, bucket = owner[by], bucket[by]
-                        head = np.flatnonzero(np.diff(owner, prepend=-1))
-                        rows += [lo + q] * len(head)
-                        where += owner[head].tolist()
-                        seen += np.split(bucket, head[1:])
-                take = pa.array(rows, pa.int64())
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), pa.array(where, pa.int64()), pa.array(seen, pa.list_(pa.int64()))], ["query_id", "v", "slot", "buckets"])
+                    upto = np.cumsum(sizes[order], axis=1)
+                    last = (upto < max(visit * sizes.sum(), least)).sum(axis=1).clip(max=len(buckets) - 1)
+                    up_to = np.take_along_axis(far, np.take_along_axis(order, last[:, None], axis=1), axis=1)
+                    head = np.flatnonzero(np.diff(pair_slot, prepend=-1))
+                    query, slot = np.nonzero(np.minimum.reduceat(far[:, pair_bucket], head, axis=1) <= up_to)
+                    take = pa.array(query)
+                    cols = [part.column(0).take(take), part.column(1).take(take), pa.array(pair_slot[head][slot], pa.int64()), pa.array(np.full(len(query), t), pa.int32()), pa.array(up_to[query, 0], pa.float64())]
+                    yield pa.RecordBatch.from_arrays(cols, ["query_id", "v", "slot", "t", "up_to"])
 
     return run
 
 
-def _best(scores: np.ndarray, who: np.ndarray, k: int) -> np.ndarray:
-    """Positions of the k best by score, then smaller first id."""
-    if len(scores) > k:
-        bar = np.partition(scores, len(scores) - k)[len(scores) - k]
-        at = np.flatnonzero(scores >= bar)
-    else:
-        at = np.arange(len(scores))
-    return at[np.lexsort((who[at], -scores[at]))]
-
-
-def _slot_best(k: int):
-    """All vectors of a slot against the queries that visit it."""
+def _slot_best(hashing: Hashing, k: int):
+    """All vectors of a slot against the queries that visit it; a query sees the buckets within its distance."""
 
     def run(key: tuple, points: pd.DataFrame, queries: pd.DataFrame) -> pd.DataFrame:
-        columns = ["query_id", "vid", "score", "ids"]
+        names = ["query_id", "vid", "score", "first"]
         if not len(points) or not len(queries):
-            return pd.DataFrame(columns=columns)
+            return pd.DataFrame({n: [] for n in names})
         x = np.stack(points["v"].to_numpy()).astype(np.float64)
-        bucket, vid, ids = points["bucket"].to_numpy(), points["vid"].to_numpy(), points["ids"].to_numpy()
-        first = np.array([i[0] for i in ids])
-        rows = []
-        numbers, inverse = np.unique(bucket, return_inverse=True)
-        for lo in range(0, len(queries), 512):
-            part = queries.iloc[lo : lo + 512]
-            scores = np.stack(part["v"].to_numpy()).astype(np.float64) @ x.T
-            for q, (query, wanted) in enumerate(zip(part["query_id"], part["buckets"], strict=True)):
-                own = np.isin(numbers, wanted)[inverse]
-                at = np.flatnonzero(own)
-                best = at[_best(scores[q, at], first[at], k + 1)]
-                rows += [(query, vid[i], float(np.dot(x[i], part["v"].iloc[q].astype(np.float64))), ids[i]) for i in best[: 4 * k]]
-        return pd.DataFrame(rows, columns=columns)
+        numbers, inverse = np.unique(points["bucket"].to_numpy(), return_inverse=True)
+        vid, first = points["vid"].to_numpy(), points["first"].to_numpy()
+        t = int(queries["t"].iloc[0])
+        out: list[list[np.ndarray]] = [[], [], [], []]
+        for lo in range(0, len(queries), 64):
+            part = queries.iloc[lo : lo + 64]
+            q = np.stack(part["v"].to_numpy()).astype(np.float64)
+            near = hashing.distances(hashing.project(q, True)[t], numbers) <= part["up_to"].to_numpy()[:, None]
+            scores = np.where(near[:, inverse], q @ x.T, -np.inf)
+            keep = min(k + 1, len(x))
+            bar = np.partition(scores, len(x) - keep, axis=1)[:, len(x) - keep]
+            row, at = np.nonzero((scores >= bar[:, None]) & (scores > -np.inf))
+            for col, values in zip(out, (part["query_id"].to_numpy()[row], vid[at], scores[row, at], first[at]), strict=True):
+                col.append(values)
+        return pd.DataFrame(dict(zip(names, map(np.concatenate, out), strict=True)))
 
     return run
 
@@ -161,7 +143,7 @@ def usable(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     return rows.join(F.broadcast(length), F.size("v") == F.col("n"), "left_semi")
 
 
-def search(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", tables: int = 3, hashes: int = 8, width: float = 3.5, reach: int = 2, visit: float = 0.3, least: int = 2048, slot_rows: int = 8192, seed: int = 7) -> DataFrame:
+def search(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", tables: int = 3, hashes: int = 6, width: float = 2.6, reach: int = 2, visit: float = 0.3, least: int = 2048, slot_rows: int = 32_768, seed: int = 7) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest found of each row whose id is divisible by ``every``."""
     spark = vectors.sparkSession
     rows = usable(vectors, id_col, vec_col).withColumn("vid", F.xxhash64("v"))
@@ -180,27 +162,32 @@ def search(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_
     directory, shipped_tables, next_slot = [], [], 0
     for t in range(tables):
         own = [(r["bucket"], r["count"]) for r in counted if r["t"] == t]
-        slots, room = [], 0
-        for bucket, count in own:
+        pair_bucket, pair_slot, room = [], [], slot_rows
+        for i, (bucket, count) in enumerate(own):
             parts = -(-count // slot_rows)
             if parts > 1 or room < count:
                 next_slot, room = next_slot + 1, slot_rows
-            slots.append(np.arange(next_slot, next_slot + parts))
             directory.append((t, bucket, next_slot, parts))
+            pair_bucket += [i] * parts
+            pair_slot += range(next_slot, next_slot + parts)
             next_slot, room = next_slot + parts - 1, 0 if parts > 1 else room - count
-        shipped_tables.append((np.array([b for b, _ in own]), np.array([c for _, c in own]), slots))
+        shipped_tables.append((np.array([b for b, _ in own]), np.array([c for _, c in own]), np.array(pair_bucket), np.array(pair_slot)))
         next_slot += 1
     shipped = spark.sparkContext.broadcast(shipped_tables)
     where = spark.createDataFrame(directory, "t int, bucket long, slot long, parts int")
     placed = hashed.join(F.broadcast(where), ["t", "bucket"]).withColumn("slot", F.col("slot") + F.pmod(F.xxhash64("vid", F.lit(3)), F.col("parts")))
-    placed = placed.select("vid", "bucket", "slot").join(points, "vid").select("slot", "bucket", "vid", "v", "ids")
+    placed = placed.select("vid", "bucket", "slot").join(points.select("vid", "v", F.get("ids", F.lit(0)).alias("first")), "vid").select("slot", "bucket", "vid", "v", "first")
 
     queries = rows.filter(F.col("id") % every == 0).select(F.col("id").alias("query_id"), "v").dropDuplicates(["query_id"])
+    spread = int(spark.conf.get("spark.sql.shuffle.partitions"))
 
     def answer(asked: DataFrame, share: float) -> DataFrame:
-        routed = asked.mapInArrow(_route_queries(hashing, shipped, share, least), "query_id long, v array<double>, slot long, buckets array<long>")
-        found = placed.groupBy("slot").cogroup(routed.groupBy("slot")).applyInPandas(_slot_best(k), "query_id long, vid long, score double, ids array<long>")
-        each = found.dropDuplicates(["query_id", "vid"]).select("query_id", "score", F.explode("ids").alias("vec_id")).filter("vec_id <> query_id")
+        routed = asked.repartition(spread, "query_id").mapInArrow(_route_queries(hashing, shipped, share, least), "query_id long, v array<double>, slot long, t int, up_to double")
+        found = placed.groupBy("slot").cogroup(routed.groupBy("slot")).applyInPandas(_slot_best(hashing, k), "query_id long, vid long, score double, first long")
+        by_vector = Window.partitionBy("query_id").orderBy(F.desc("score"), "first")
+        # Ranks k + 1 vectors: one of them may be the query's own.
+        best = found.dropDuplicates(["query_id", "vid"]).withColumn("n", F.row_number().over(by_vector)).filter(F.col("n") <= k + 1)
+        each = best.join(points.select("vid", "ids"), "vid").select("query_id", "score", F.explode("ids").alias("vec_id")).filter("vec_id <> query_id")
         order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
         return each.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
