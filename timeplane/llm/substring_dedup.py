@@ -278,9 +278,10 @@ def _settle(files: SharedArrays, geo: Geometry, most: int = 20_000):
 
 
 def rank_positions(docs: DataFrame, geo: Geometry) -> Ranked:
-    """docs: doc_id, text. The driver gets one row a shard."""
+    """docs: doc_id, text. The driver gets one row a shard. A task takes its shards one after the other, so more of them
+    than partitions keep its memory low."""
     spark = docs.sparkSession
-    shards = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    shards = max(8, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
     files = SharedArrays.create(spark, "anchors")
     docs.select("text").mapInArrow(_count_anchors(shards, geo), BLOCK_SCHEMA).groupBy("shard").applyInPandas(_keep_repeated(files), "shard int, n long").agg(F.sum("n")).collect()
     ranked = Ranked(files, shards, geo)
