@@ -170,6 +170,34 @@ def test_language_id(small, awkward, spark):
     assert {r.lang_pred for r in langid.identify(no_labels).collect()} == {"und"}
 
 
+def test_every_learned_word_counts(spark):
+    """More words than any fixed table: the last ones by count and by alphabet are still told by their language."""
+    parts = lambda lang, mark: [(i, " ".join(f"{mark}{chr(97 + i % 26)}{''.join(chr(97 + int(c)) for c in str(j))}" for j in range(i * 500, i * 500 + 500)), lang) for i in range(70)]
+    rows = [(4 * i, t, lang) for i, t, lang in parts("aa", "z")] + [(4 * i + 1, t, lang) for i, t, lang in parts("bb", "z\u00e9")]
+    model = langid.learn(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    words = sorted({(w, lang == "bb") for _, t, lang in rows for w in t.split()})
+    assert len(words) == 70_000
+    known, logs = model.words.logs(langid.word_names([w for w, _ in words]))
+    assert known.all() and (logs.argmax(axis=1) == [b for _, b in words]).all()
+    assert np.allclose(np.exp(logs.min(axis=1)), 0.25 / (35_000 + 0.25 * 70_000))
+
+
+def test_unknown_words_take_the_longest_known_runs(spark):
+    rows = [(1, "abcd abce", "aa"), (2, "xyab \u6f22\u5b57", "bb"), (3, "abcd", "bb")]
+    model = langid.learn(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    runs = {lang: Counter() for lang in ("aa", "bb")}
+    for _, t, lang in rows:
+        for m in (f"^{w}$" for w in t.split()):
+            runs[lang].update(m[i : i + k] for i in range(len(m) - 1) for k in range(1, min(4, len(m) - i) + 1))
+    kinds = len(set(runs["aa"]) | set(runs["bb"]))
+    for word in ("abcx", "\u5b57ab", "qqq", "q"):
+        m, slots = f"^{word}$", []
+        for i in range(len(m) - 1):
+            k = next((k for k in range(min(4, len(m) - i), 0, -1) if any(m[i : i + k] in c for c in runs.values())), 0)
+            slots += [[math.log((c[m[i : i + k]] + 0.25) / (sum(c.values()) + 0.25 * kinds)) for c in runs.values()]] if k else []
+        assert np.allclose(model.score_words([word])[0], np.mean(slots, axis=0) if slots else 0)
+
+
 def test_pieces(small, awkward):
     import sentencepiece
     from sentencepiece import sentencepiece_model_pb2 as pb

@@ -1,10 +1,10 @@
 """Language identification by words first, then shorter and shorter character runs.
 
 Learning counts words and character runs per language over a sample of labelled documents of a stated size
-(``train_docs``, picked by a hash of the id, so the same rows at every run); ``most_words`` and ``most_runs`` bound
-the tables that are sent to the workers. A known word adds its log frequency in every language. In an unknown word
-each position takes the longest known run of at most ``longest`` characters that begins there, and falls back to
-shorter ones until a known run is found.
+(``train_docs``, picked by a hash of the id, so the same rows at every run). Every word and run of the sample is
+kept, by its 64-bit name, in sorted arrays in the shared folder that workers map; the driver gets a few sums. A known
+word adds its log frequency in every language. In an unknown word each position takes the longest known run of at most
+``longest`` characters that begins there, and falls back to shorter ones until a known run is found.
 
 Defined results: a null text, an empty text and a text without a letter are ``und`` with score 0, as is every text
 when nothing could be learned; ties go to the first language by name; the score is the share of the winner in the
@@ -15,15 +15,19 @@ from __future__ import annotations
 
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
+from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes
+from timeplane.plans.lineage import cut
 
+U64 = np.uint64
 UNKNOWN = "und"
 _SEPARATOR = np.ones(256, dtype=bool)
 _SEPARATOR[[*range(65, 91), *range(97, 123), *range(128, 256)]] = False
@@ -39,84 +43,155 @@ def letter_words(data: np.ndarray, off: np.ndarray):
     return ta.words(blank, off)
 
 
+def _encoded(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Bytes of the texts laid end to end, the place of each code point (and of the end), code points of each text."""
+    data = np.frombuffer("".join(texts).encode(), np.uint8)
+    return data, np.append(np.flatnonzero((data & 0xC0) != 0x80), len(data)), np.fromiter(map(len, texts), np.int64, len(texts))
+
+
+def word_names(texts: list[str]) -> np.ndarray:
+    data, places, sizes = _encoded(texts)
+    upto = places[np.concatenate([[0], np.cumsum(sizes)])]
+    return ta.span_names(ta.prefix_sums(data, False), upto[:-1], upto[1:])
+
+
+def run_names(texts: list[str], longest: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each length, longest first: the word each run of a marked word stands in, its place, and the run's name."""
+    data, places, sizes = _encoded([f"^{word}$" for word in texts])
+    sums = ta.prefix_sums(data, False)
+    word = np.repeat(np.arange(len(sizes)), sizes)
+    left = np.repeat(np.cumsum(sizes), sizes) - np.arange(len(word))
+    for n in range(longest, 0, -1):
+        at = np.flatnonzero(left >= max(n, 2))  # no run is the end mark alone
+        yield word[at], at, ta.span_names(sums, places[at], places[at + n])
+
+
+@dataclass
+class Table:
+    """Counts by language of named parts, in shards that are one sorted array laid end to end."""
+
+    files: SharedArrays
+    kind: str
+    shards: int
+    totals: np.ndarray
+
+    def logs(self, names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Which names are known, and their log frequencies (0 for unknown ones)."""
+        order = np.argsort(names)
+        wanted = names[order]
+        at = by_shard(shard_of(wanted, self.shards), self.shards)
+        known, out = np.zeros(len(names), bool), np.zeros((len(names), len(self.totals)))
+        for s in np.flatnonzero(np.diff(at)):
+            part = slice(at[s], at[s + 1])
+            place = look_up(self.files.read(f"{self.kind}-{s}", U64), wanted[part])
+            hit = place >= 0
+            if hit.any():
+                counts = self.files.read(f"{self.kind}_counts-{s}", np.int64).reshape(-1, len(self.totals))[place[hit]]
+                known[order[part][hit]] = True
+                out[order[part][hit]] = np.log((counts + 0.25) / self.totals)
+        return known, out
+
+
 @dataclass
 class Model:
     langs: list[str]
-    words: dict[str, int]
-    word_logs: np.ndarray
-    runs: dict[str, int]
-    run_logs: np.ndarray
+    words: Table
+    runs: Table
     longest: int
-    memo: dict[int, int] = field(default_factory=dict)
-
-    def unknown_word(self, word: str) -> np.ndarray:
-        marked = f"^{word}$"
-        slots = []
-        for i in range(len(marked) - 1):
-            for n in range(min(self.longest, len(marked) - i), 0, -1):
-                slot = self.runs.get(marked[i : i + n])
-                if slot is not None:
-                    slots.append(slot)
-                    break
-        return self.run_logs[slots].mean(axis=0) if slots else np.zeros(len(self.langs))
+
+    def unknown_words(self, words: list[str]) -> np.ndarray:
+        sums, slots, taken = np.zeros((len(words), len(self.langs))), np.zeros(len(words)), None
+        for word, at, names in run_names(words, self.longest):
+            if taken is None:
+                taken = np.zeros(sum(map(len, words)) + 2 * len(words), bool)
+            free = ~taken[at]
+            word, at = word[free], at[free]
+            known, logs = self.runs.logs(names[free])
+            taken[at[known]] = True
+            slots += np.bincount(word[known], minlength=len(words))
+            for k in range(len(self.langs)):
+                sums[:, k] += np.bincount(word[known], logs[known, k], len(words))
+        return sums / np.maximum(slots, 1)[:, None]
 
     def score_words(self, texts: list[str]) -> np.ndarray:
-        out = np.empty((len(texts), len(self.langs)))
-        for i, word in enumerate(texts):
-            word = word.lower()
-            slot = self.words.get(word)
-            out[i] = self.word_logs[slot] if slot is not None else self.unknown_word(word)
+        texts = [word.lower() for word in texts]
+        known, out = self.words.logs(word_names(texts))
+        rest = np.flatnonzero(~known)
+        if len(rest):
+            out[rest] = self.unknown_words([texts[i] for i in rest])
         return out
 
 
-def _count_parts(longest: int):
+def _count_parts(longest: int, shards: int):
+    def blocks(lang: str, kind: str, names: np.ndarray, counts: np.ndarray) -> Iterator[tuple]:
+        names, counts = sum_by_key(names, counts)
+        at = by_shard(shard_of(names, shards), shards)
+        for s in np.flatnonzero(np.diff(at)).tolist():
+            yield kind, s, lang, pack_sorted(names[at[s] : at[s + 1]]), planes(counts[at[s] : at[s + 1]])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, off in ta.slices(batches):
             langs = batch.column(batch.schema.names.index("lang")).to_pylist()
             starts, ends, first = letter_words(data, off)
             raw = data.tobytes()
-            words: Counter = Counter()
+            words: dict[str, Counter] = {}
             for d, lang in enumerate(langs):
                 own = slice(first[d], first[d + 1])
-                words.update((lang, raw[a:b].decode().lower()) for a, b in zip(starts[own].tolist(), ends[own].tolist(), strict=True))
-            runs: Counter = Counter()
-            for (lang, word), n in words.items():
-                marked = f"^{word[:64]}$"
-                for i in range(len(marked) - 1):
-                    for k in range(1, min(longest, len(marked) - i) + 1):
-                        runs[lang, marked[i : i + k]] += n
-            for kind, found in (("w", words), ("r", runs)):
-                rows = [(lang, kind, part, n) for (lang, part), n in found.items()]
-                if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.string(), pa.string(), pa.string(), pa.int64()), strict=True)], ["lang", "kind", "part", "n"])
+                words.setdefault(lang, Counter()).update(raw[a:b].decode().lower() for a, b in zip(starts[own].tolist(), ends[own].tolist(), strict=True))
+            rows = []
+            for lang, found in words.items():
+                if not found:
+                    continue
+                counts = np.fromiter(found.values(), np.int64, len(found))
+                rows.extend(blocks(lang, "w", word_names(list(found)), counts))
+                # Runs are counted in the first 64 characters of a word.
+                each = list(run_names([word[:64] for word in found], longest))
+                rows.extend(blocks(lang, "r", np.concatenate([names for _, _, names in each]), np.concatenate([counts[word] for word, _, _ in each])))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.string(), pa.int32(), pa.string(), pa.binary(), pa.binary()), strict=True)], PART_COLUMNS)
+
+    return run
+
+
+PART_COLUMNS = ["kind", "shard", "lang", "names", "counts"]
+
+
+def _write_parts(files: SharedArrays, langs: list[str]):
+    def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
+        by_lang = {}
+        for lang, own in blocks.groupby("lang"):
+            by_lang[lang] = sum_by_key(np.concatenate([unpack_sorted(b) for b in own["names"]]), np.concatenate([unplanes(b, np.int64) for b in own["counts"]]))
+        names = np.unique(np.concatenate([n for n, _ in by_lang.values()]))
+        grid = np.zeros((len(names), len(langs)), np.int64)
+        for lang, (own, counts) in by_lang.items():
+            grid[np.searchsorted(names, own), langs.index(lang)] = counts
+        files.write(f"{key[0]}-{key[1]}", names)
+        files.write(f"{key[0]}_counts-{key[1]}", grid)
+        return pd.DataFrame({"kind": [key[0]], "n": [len(names)], "totals": [grid.sum(axis=0).tolist()]})
 
     return run
 
 
-def learn(labelled: DataFrame, train_docs: int = 8000, most_words: int = 60_000, most_runs: int = 60_000, longest: int = 4) -> Model:
-    """labelled: doc_id, text, lang. The only thing that reaches the driver is the two bounded tables."""
+def learn(labelled: DataFrame, train_docs: int = 8000, longest: int = 4) -> Model:
+    """labelled: doc_id, text, lang. All that reaches the driver is the languages and a few sums for each shard."""
+    spark = labelled.sparkSession
     usable = labelled.filter("lang is not null and text is not null")
     n = usable.count()
     cells = 1 << 20
     share = min(cells, max(1, -(-train_docs * cells // max(n, 1))))
     sample = usable.filter(F.pmod(F.xxhash64("doc_id"), F.lit(cells)) < share).select("lang", "text")
-    parts = sample.mapInArrow(_count_parts(longest), "lang string, kind string, part string, n long")
-    counts = parts.groupBy("kind", "part", "lang").agg(F.sum("n").alias("n")).groupBy("kind", "part").agg(F.sum("n").alias("all"), F.collect_list(F.struct("lang", "n")).alias("by"))
-    ranked = lambda kind, most: counts.filter(F.col("kind") == kind).orderBy(F.desc("all"), "part").limit(most).collect()
-    tables = [ranked("w", most_words), ranked("r", most_runs)]
-    langs = sorted({x["lang"] for rows in tables for row in rows for x in row["by"]})
-    at = {lang: i for i, lang in enumerate(langs)}
-
-    def logs(rows):
-        grid = np.full((len(rows), len(langs)), 0.25)
-        for i, row in enumerate(rows):
-            for x in row["by"]:
-                grid[i, at[x["lang"]]] += x["n"]
-        return {row["part"]: i for i, row in enumerate(rows)}, np.log(grid / grid.sum(axis=0)) if len(rows) else grid
-
-    words, word_logs = logs(tables[0])
-    runs, run_logs = logs(tables[1])
-    return Model(langs, words, word_logs, runs, run_logs, longest)
+    files = SharedArrays.create(spark, "languages")
+    shards = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    parts = cut(sample.mapInArrow(_count_parts(longest, shards), "kind string, shard int, lang string, names binary, counts binary"))
+    langs = sorted(r["lang"] for r in parts.select("lang").distinct().collect())
+    sizes = parts.groupBy("kind", "shard").applyInPandas(_write_parts(files, langs), "kind string, n long, totals array<long>").collect()
+
+    def table(kind: str) -> Table:
+        own = [r for r in sizes if r["kind"] == kind]
+        totals = np.sum([r["totals"] for r in own], axis=0) if own else np.zeros(len(langs))
+        return Table(files, kind, shards, totals + 0.25 * sum(r["n"] for r in own))
+
+    return Model(langs, table("w"), table("r"), longest)
 
 
 def _predicted(model: Model, batches: Iterator[pa.RecordBatch], text_col: str, most: int = 300_000) -> Iterator[tuple[pa.RecordBatch, list[str], np.ndarray]]:
