@@ -158,6 +158,43 @@ def test_language_model(name, request):
         assert math.isclose(r.score, sum(math.log10(high(u, w)) for u, w in zip(["<s>", *t[:-1]], t, strict=True)), rel_tol=1e-9)
 
 
+@pytest.mark.parametrize("name", ["awkward", "small", "ends"])
+def test_language_model_of_three_words(name, request, spark):
+    ends = [(1, "a b"), (2, "a b"), (3, "b"), (4, "b"), (5, "c a b c a b c"), (6, None), (7, "b a a a a a b"), (8, "c c d")]
+    docs = spark.createDataFrame(ends, "doc_id long, text string") if name == "ends" else request.getfixturevalue(name)
+    tokens = [(i, [w.translate(LOWER) for w in re.findall(r"[^\x20\x09-\x0D]+", t)] + [None]) for i, t in pairs(docs)]
+    out = lambda i: i is not None and zlib.crc32(str(i).encode()) % 7 == 2
+    grams: list[Counter] = [Counter(), Counter(), Counter(), Counter()]
+    for i, t in tokens:
+        marked = ["<s>", *t]
+        for k in (1, 2, 3):
+            grams[k].update(tuple(marked[j : j + k]) for j in range(0 if k > 1 else 1, len(marked) - k + 1) if not out(i))
+    counts = {3: grams[3], 2: Counter(g[1:] for g in grams[3]) + Counter({g: n for g, n in grams[2].items() if g[0] == "<s>"}), 1: Counter(g[1:] for g in grams[2])}
+    total: dict = {}
+    kinds: dict = {}
+    for k, c in counts.items():
+        for g, n in c.items():
+            total[k, g[:-1]] = total.get((k, g[:-1]), 0) + n
+            kinds.setdefault((k, g[:-1]), [0, 0, 0])[min(n, 3) - 1] += 1
+    d = {k: ngram_lm.discounts(*[sum(n == m for n in c.values()) for m in (1, 2, 3, 4)]) for k, c in counts.items()}
+
+    def p(g):
+        low = p(g[1:]) if len(g) > 1 else 1 / (len(grams[1]) + 1)
+        k, n = len(g), counts[len(g)][g]
+        return (n - d[k][min(n, 3)] + float(np.dot(d[k][1:], kinds[k, g[:-1]])) * low) / total[k, g[:-1]] if (k, g[:-1]) in total else low
+
+    for given in [g[:2] for g in list(grams[3])[:3]]:
+        assert abs(sum(p((*given, *w)) for w in grams[1]) + p((*given, "unseen word")) - 1) < 1e-9
+    got = sorted(((r.doc_id is None, r.doc_id or 0, r.n_tokens, round(r.score, 6)), r.score) for r in ngram_lm.score(docs, order=3).collect())
+    want = []
+    for i, t in tokens:
+        marked = ["<s>", *t]
+        score = sum(math.log10(p(tuple(marked[max(0, j - 2) : j + 1]))) for j in range(1, len(marked)))
+        want.append(((i is None, i or 0, len(t), round(score, 6)), score))
+    for (_, a), (_, b) in zip(got, sorted(want), strict=True):
+        assert math.isclose(a, b, rel_tol=1e-9)
+
+
 def test_language_id(small, awkward, spark):
     got = {r.doc_id: r for r in langid.identify(small).collect()}
     truth = {r.doc_id: r.lang for r in small.collect()}

@@ -1,20 +1,28 @@
-"""Interpolated modified Kneser-Ney over word pairs, counted in Spark, looked up in memory-mapped arrays.
+"""Interpolated modified Kneser-Ney over two or three words, counted in Spark, looked up in memory-mapped arrays.
 
-Three reads of the text. The first counts words: tasks send the sorted 64-bit names of their distinct words with
+The first read of the text counts words: tasks send the sorted 64-bit names of their distinct words with
 counts, one block a shard, and each shard merges its blocks into a sorted array. A word's id is its place in the
 shards in order. The second counts word pairs, named by the two ids together, hence free of collisions; a shard has
 the pairs whose first word it owns, but the pairs of frequent first words are spread over all shards by the second
 word. Continuation counts and the numbers of successors seen once, twice and more often follow from the merged
-pairs. The third scores: a slice's words and pairs are sorted and looked up in the mapped arrays.
+pairs. With ``order`` 3 another read counts triples, named by the place of their first pair in its shard and the id of
+the third word, and kept in that shard. The last read scores: a slice's words, pairs and triples are sorted and looked
+up in the mapped arrays. What follows from a count of one is not stored: a pair seen once has one predecessor and one
+successor.
 
-Longest n-gram: two. Pairs already make the model grow nearly in proportion to the corpus; three words would about
-triple the arrays (see README for figures).
+With ``order`` 2:
 
     p(w)    = (max(N(w) - D(N(w)), 0) + sum of D / (V + 1) ) / sum of N        N(w): distinct predecessors of w
     p(w|u)  = (c(uw) - D(c(uw))) / c(u) + share(u) p(w)                        c(u): times u has a successor
 
-with the three discounts of each order from the counts of counts. Text starts with a begin mark that is never
-predicted and ends with one end token. An unknown word has N = 0; after an unknown word p(w) is used.
+With ``order`` 3 p(w|u) has N(uw), the distinct predecessors of the pair, in place of c(uw), and the sum of them over w
+in place of c(u); a pair that begins a text has no predecessor and keeps c(uw). On top of it
+
+    p(w|vu) = (c(vuw) - D(c(vuw))) / c(vu) + share(vu) p(w|u)
+
+with the three discounts of each order from the counts of counts. Text starts with one begin mark that is never
+predicted, so its first word has the pair alone, and ends with one end token. An unknown word has N = 0; where the words
+before were never seen together, the next shorter form is used.
 
 Defined results: a null or empty text has the end token alone; nothing to learn from leaves probability 1 / (V + 1)
 a token; texts of any length are scored whole; rows that repeat count and score each on their own.
@@ -23,12 +31,13 @@ a token; texts of any length are scored whole; rows that repeat count and score
 from __future__ import annotations
 
 from collections.abc import Iterator
+from contextlib import contextmanager
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
@@ -212,20 +221,21 @@ def _count_pairs(lexicon: Lexicon):
     return run
 
 
-def _write_pairs(lexicon: Lexicon):
+def _write_pairs(lexicon: Lexicon, order: int):
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         shard = int(key[0])
         keys, counts = _merged(blocks)
         lexicon.files.write(f"pairs-{shard}", keys)
-        lexicon.files.write(f"pair_counts-{shard}", np.minimum(counts, 0xFFFFFFFF).astype(np.uint32))
+        _write_often(lexicon, shard, "pairs", counts)
         u, w = (keys >> U64(ID_BITS)).astype(np.int64), (keys & U64(0xFFFFFFFF)).astype(np.int64)
         steps = [(counts == 1), (counts == 2), (counts >= 3)]
         base, size = lexicon.bases[shard], int(np.append(lexicon.bases, lexicon.n_words)[shard + 1] - lexicon.bases[shard])
         own = ~np.isin(u, lexicon.heavy) & (u < lexicon.n_words)
-        table = np.zeros((size, 3), np.uint32)
-        for k, step in enumerate(steps):
-            table[:, k] = np.bincount(u[own & step] - base, minlength=size)[:size] if size else 0
-        lexicon.files.write(f"successors-{shard}", table)
+        if order == 2:
+            table = np.zeros((size, 3), np.uint32)
+            for k, step in enumerate(steps):
+                table[:, k] = np.bincount(u[own & step] - base, minlength=size)[:size] if size else 0
+            lexicon.files.write(f"successors-{shard}", table)
         rows = []
         for word in np.unique(u[~own]).tolist():
             rows.append((-1, word, *[int(((u == word) & step).sum()) for step in steps], 0, None, None))
@@ -248,7 +258,7 @@ def _write_continuations(lexicon: Lexicon):
         shard = int(key[0])
         ids, n = _merged(blocks)
         size = int(np.append(lexicon.bases, lexicon.n_words)[shard + 1] - lexicon.bases[shard])
-        table = np.zeros(size, np.int64)
+        table = np.zeros(size, np.uint32)
         table[ids.astype(np.int64) - lexicon.bases[shard]] = n
         lexicon.files.write(f"predecessors-{shard}", table)
         return pd.DataFrame([[int((n == k).sum()) for k in (1, 2, 3, 4)] + [int((n >= 3).sum()), int(n.sum())]], columns=["n1", "n2", "n3", "n4", "more", "total"])
@@ -256,6 +266,157 @@ def _write_continuations(lexicon: Lexicon):
     return run
 
 
+def _once_or_more(lexicon: Lexicon, shard: int, name: str, places: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where places of a shard stand among those counted twice and more, and their counts; -1 and 1 for the others."""
+    often = look_up(lexicon.files.read(f"{name}_often-{shard}", np.uint32), places.astype(np.uint32))
+    counts = np.ones(len(places), np.int64)
+    hit = often >= 0
+    if hit.any():
+        counts[hit] = lexicon.files.read(f"{name}_often_counts-{shard}", np.uint32)[often[hit]]
+    return often, counts
+
+
+def _write_often(lexicon: Lexicon, shard: int, name: str, counts: np.ndarray) -> np.ndarray:
+    often = np.flatnonzero(counts >= 2)
+    lexicon.files.write(f"{name}_often-{shard}", often.astype(np.uint32))
+    lexicon.files.write(f"{name}_often_counts-{shard}", np.minimum(counts[often], 0xFFFFFFFF).astype(np.uint32))
+    return often
+
+
+@dataclass
+class PairFacts:
+    """By distinct pair: shard, place in it (-1: never seen), count, predecessors, successors seen once, twice, more."""
+
+    shard: np.ndarray
+    place: np.ndarray
+    count: np.ndarray
+    before: np.ndarray | None
+    after: np.ndarray | None
+
+
+def _pair_facts(lexicon: Lexicon, keys: np.ndarray, whole: bool) -> PairFacts:
+    """Keys ascend. Without ``whole`` places and counts alone."""
+    u, w = (keys >> U64(ID_BITS)).astype(np.int64), (keys & U64(0xFFFFFFFF)).astype(np.int64)
+    shards = lexicon.pair_shard(u, w)
+    order = np.argsort(shards, kind="stable")
+    at = by_shard(shards[order], lexicon.shards)
+    place, count = np.full(len(keys), -1, np.int64), np.zeros(len(keys), np.int64)
+    before, after = (np.zeros(len(keys), np.int64), np.zeros((len(keys), 3), np.int64)) if whole else (None, None)
+    for s in np.flatnonzero(np.diff(at)):
+        part = order[at[s] : at[s + 1]]
+        found = look_up(lexicon.files.read(f"pairs-{s}", U64), keys[part])
+        part, found = part[found >= 0], found[found >= 0]
+        place[part] = found
+        often, count[part] = _once_or_more(lexicon, s, "pairs", found)
+        if whole:
+            # A pair that ends a text has no successor, and is never asked for as words before.
+            before[part], after[part] = 1, (1, 0, 0)
+            hit = often >= 0
+            if hit.any():
+                before[part[hit]] = lexicon.files.read(f"pair_predecessors-{s}", np.uint32)[often[hit]]
+                after[part[hit]] = lexicon.files.read(f"pair_successors-{s}", np.uint32).reshape(-1, 3)[often[hit]]
+    return PairFacts(shards, place, count, before, after)
+
+
+def _triple_keys(place: np.ndarray, w: np.ndarray) -> np.ndarray:
+    return (place.astype(U64) << U64(ID_BITS)) | w.astype(U64)
+
+
+def _count_triples(lexicon: Lexicon):
+    def blocks(held: dict[int, list]) -> pa.RecordBatch:
+        rows = []
+        for s, parts in sorted(held.items()):
+            keys, counts = sum_by_key(np.concatenate([k for k, _ in parts]), np.concatenate([c for _, c in parts]))
+            rows.append((s, pack_sorted(keys), planes(counts.astype(np.uint32))))
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["shard", "keys", "counts"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = {}, 0
+        for _, data, off in ta.slices(batches):
+            ids, _, inverse, bounds = _token_ids(lexicon, data, off)
+            token = ids[inverse]
+            pairs, back = np.unique(_pair_keys(_previous(token, bounds, lexicon.begin_id), token), return_inverse=True)
+            facts = _pair_facts(lexicon, pairs, False)
+            inner = np.ones(len(token), bool)
+            inner[bounds[:-1]] = False
+            at = np.flatnonzero(inner)
+            shards, keys = facts.shard[back[at - 1]], _triple_keys(facts.place[back[at - 1]], token[at])
+            order = np.argsort(shards, kind="stable")
+            upto = by_shard(shards[order], lexicon.shards)
+            for s in np.flatnonzero(np.diff(upto)).tolist():
+                k, c = np.unique(keys[order[upto[s] : upto[s + 1]]], return_counts=True)
+                held.setdefault(s, []).append((k, c))
+                n += len(k)
+            if n > FLUSH:
+                yield blocks(held)
+                held, n = {}, 0
+        if held:
+            yield blocks(held)
+
+    return run
+
+
+def _write_triples(lexicon: Lexicon):
+    """Sends the number of predecessors of each repeated pair to the shard of the pair."""
+
+    def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
+        shard = int(key[0])
+        keys, counts = _merged(blocks)
+        lexicon.files.write(f"triples-{shard}", keys)
+        _write_often(lexicon, shard, "triples", counts)
+        pairs = lexicon.files.read(f"pairs-{shard}", U64)
+        place, w = (keys >> U64(ID_BITS)).astype(np.int64), keys & U64(0xFFFFFFFF)
+        often = lexicon.files.read(f"pairs_often-{shard}", np.uint32)
+        at = look_up(often, place.astype(np.uint32))
+        table = [np.bincount(at[(at >= 0) & step], minlength=len(often)) for step in (counts == 1, counts == 2, counts >= 3)]
+        lexicon.files.write(f"pair_successors-{shard}", np.stack(table, axis=1).astype(np.uint32))
+        rows = [(-2, *[int((counts == k).sum()) for k in (1, 2, 3, 4)], None, None)]
+        ends, n = np.unique((pairs[place] << U64(ID_BITS)) | w, return_counts=True)
+        facts = _pair_facts(lexicon, ends, False)
+        repeated = np.flatnonzero(facts.count >= 2)
+        order = repeated[np.argsort(facts.shard[repeated], kind="stable")]
+        at = by_shard(facts.shard[order], lexicon.shards)
+        for s in np.flatnonzero(np.diff(at)).tolist():
+            part = order[at[s] : at[s + 1]]
+            rows.append((s, 0, 0, 0, 0, pack_sorted(ends[part]), planes(n[part].astype(np.uint32))))
+        return pd.DataFrame(rows, columns=["shard", "n1", "n2", "n3", "n4", "keys", "counts"])
+
+    return run
+
+
+TRIPLE_FACTS = "shard int, n1 long, n2 long, n3 long, n4 long, keys binary, counts binary"
+
+
+def _write_predecessors(lexicon: Lexicon):
+    """Predecessors of the repeated pairs, and by first word their sum and how many are one, two and more."""
+
+    def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
+        shard = int(key[0])
+        ends, n = _merged(blocks)
+        pairs = lexicon.files.read(f"pairs-{shard}", U64)
+        u = (pairs >> U64(ID_BITS)).astype(np.int64)
+        often = lexicon.files.read(f"pairs_often-{shard}", np.uint32).astype(np.int64)
+        before = np.ones(len(pairs), np.int64)
+        before[often] = lexicon.files.read(f"pairs_often_counts-{shard}", np.uint32)  # stays where a text begins
+        inside = often[u[often] != lexicon.begin_id]
+        before[inside] = n[look_up(ends, pairs[inside])] if len(inside) else 0
+        lexicon.files.write(f"pair_predecessors-{shard}", np.minimum(before[often], 0xFFFFFFFF).astype(np.uint32))
+        steps = [before == 1, before == 2, before >= 3]
+        base, size = lexicon.bases[shard], int(np.append(lexicon.bases, lexicon.n_words)[shard + 1] - lexicon.bases[shard])
+        own = ~np.isin(u, lexicon.heavy) & (u < lexicon.n_words)
+        table = np.zeros((size, 4), np.uint32)  # words with larger sums are the frequent ones, which go to the driver
+        if size:
+            table[:, 0] = np.bincount(u[own] - base, before[own], size)
+            for k, step in enumerate(steps):
+                table[:, k + 1] = np.bincount(u[own & step] - base, minlength=size)
+        lexicon.files.write(f"words_before-{shard}", table)
+        rows = [(-1, word, int(before[u == word].sum()), *[int(((u == word) & step).sum()) for step in steps], 0) for word in np.unique(u[~own]).tolist()]
+        rows.append((-2, 0, 0, *[int((before == k).sum()) for k in (1, 2, 3, 4)]))
+        return pd.DataFrame(rows, columns=["shard", "word", "total", "n1", "n2", "n3", "n4"])
+
+    return run
+
+
 def discounts(n1: int, n2: int, n3: int, n4: int) -> np.ndarray:
     """Discounts of counts 0, 1, 2, 3 and more. Where counts of counts vanish, a half, one and one and a half."""
     if not (n1 and n2 and n3):
@@ -274,6 +435,10 @@ class Model:
     word_types: tuple[int, int, int]
     pair_total: int
     n_docs: int
+    #: With order 3: sum and kinds of the predecessors of pairs that begin with a frequent word, discounts of both orders.
+    heavy_before: dict[int, tuple[int, int, int, int]] | None = None
+    before_discounts: np.ndarray | None = None
+    triple_discounts: np.ndarray | None = None
 
     def word_probability(self, predecessors: np.ndarray) -> np.ndarray:
         uniform = 1.0 / (self.lexicon.n_words + 1)
@@ -289,49 +454,81 @@ class Model:
         ids, counts, inverse, bounds = _token_ids(lex, data, off)
         order = np.argsort(ids, kind="stable")
         pred = np.zeros(len(ids), np.int64)
-        pred[order] = lex.gather("predecessors", np.int64, ids[order])[:, 0]
+        pred[order] = lex.gather("predecessors", np.uint32, ids[order])[:, 0]
         low = self.word_probability(pred)
-        succ = np.zeros((len(ids), 3))
-        succ[order] = lex.gather("successors", np.uint32, ids[order], 3)
-        for word, n in self.heavy_successors.items():
-            succ[ids == word] = n
-        begin = np.array(self.heavy_successors.get(lex.begin_id, (0, 0, 0)), float)
         token = ids[inverse]
-        u = _previous(token, bounds, lex.begin_id)
-        at_u = np.empty(len(token), np.int64)
-        at_u[1:] = inverse[:-1]
         start = np.zeros(len(token), bool)
         start[bounds[:-1]] = True
+        at_u = np.zeros(len(token), np.int64)
+        at_u[1:] = inverse[:-1]
         at_u[start] = 0
-        total = np.where(start, self.n_docs, counts[at_u]).astype(float)
-        left = np.where(start, float(begin @ self.pair_discounts[1:]), (succ @ self.pair_discounts[1:])[at_u])
-        pairs, back = np.unique(_pair_keys(u, token), return_inverse=True)
-        found = self._pair_counts(pairs)[back]
-        high = found - self.pair_discounts[np.minimum(found, 3)]
-        safe = np.maximum(total, 1.0)
-        p = np.where(total > 0, high / safe + left / safe * low[inverse], low[inverse])
+        pairs, back = np.unique(_pair_keys(_previous(token, bounds, lex.begin_id), token), return_inverse=True)
+        facts = _pair_facts(lex, pairs, self.triple_discounts is not None)
+        if self.triple_discounts is None:
+            succ = np.zeros((len(ids), 3))
+            succ[order] = lex.gather("successors", np.uint32, ids[order], 3)
+            for word, n in self.heavy_successors.items():
+                succ[ids == word] = n
+            begin = np.array(self.heavy_successors.get(lex.begin_id, (0, 0, 0)), float)
+            p = self._step(facts.count[back], self.pair_discounts, np.where(start, self.n_docs, counts[at_u]), np.where(start[:, None], begin, succ[at_u]), low[inverse])
+        else:
+            table = np.zeros((len(ids), 4))
+            table[order] = lex.gather("words_before", np.uint32, ids[order], 4)
+            for word, n in self.heavy_before.items():
+                table[ids == word] = n
+            begin = np.array(self.heavy_before.get(lex.begin_id, (0, 0, 0, 0)), float)
+            given = np.where(start[:, None], begin, table[at_u])
+            p = self._step(facts.before[back], self.before_discounts, given[:, 0], given[:, 1:], low[inverse])
+            at = np.flatnonzero(~start)
+            ahead = back[at - 1]
+            p[at] = self._step(self._triple_counts(facts, ahead, token[at]), self.triple_discounts, facts.count[ahead], facts.after[ahead], p[at])
         known = counts[inverse] > 0
         base = np.log10((counts + 1.0) / (lex.n_tokens + lex.n_words + 1.0))[inverse]
         sums = [np.add.reduceat(x, bounds[:-1]) for x in (known.astype(np.int64), base, np.log10(p))]
         return np.diff(bounds), *sums
 
-    def _pair_counts(self, keys: np.ndarray) -> np.ndarray:
+    @staticmethod
+    def _step(found: np.ndarray, d: np.ndarray, total: np.ndarray, kinds: np.ndarray, low: np.ndarray) -> np.ndarray:
+        """One order over the next lower one; where the words before were never seen, the lower one."""
+        safe = np.maximum(total, 1.0)
+        return np.where(total > 0, (found - d[np.minimum(found, 3)]) / safe + kinds @ d[1:] / safe * low, low)
+
+    def _triple_counts(self, facts: PairFacts, ahead: np.ndarray, w: np.ndarray) -> np.ndarray:
         lex = self.lexicon
-        u, w = (keys >> U64(ID_BITS)).astype(np.int64), (keys & U64(0xFFFFFFFF)).astype(np.int64)
-        shards = lex.pair_shard(u, w)
-        order = np.argsort(shards, kind="stable")
+        out = np.zeros(len(w), np.int64)
+        seen = np.flatnonzero(facts.place[ahead] >= 0)
+        shards, keys = facts.shard[ahead[seen]], _triple_keys(facts.place[ahead[seen]], w[seen])
+        order = np.lexsort((keys, shards))
         at = by_shard(shards[order], lex.shards)
-        out = np.zeros(len(keys), np.int64)
         for s in np.flatnonzero(np.diff(at)):
             part = order[at[s] : at[s + 1]]
-            place = look_up(lex.files.read(f"pairs-{s}", U64), keys[part])
-            if (place >= 0).any():
-                out[part] = np.where(place >= 0, lex.files.read(f"pair_counts-{s}", np.uint32)[place], 0)
+            place = look_up(lex.files.read(f"triples-{s}", U64), keys[part])
+            part, place = part[place >= 0], place[place >= 0]
+            out[seen[part]] = _once_or_more(lex, s, "triples", place)[1]
         return out
 
 
-def train(texts: DataFrame) -> Model:
+@contextmanager
+def _short_shuffles(spark: SparkSession) -> Iterator[None]:
+    """Inside, the shuffle files of a step go when the step has ended: what follows reads the arrays alone."""
+    name = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, "true")
+    try:
+        yield
+    finally:
+        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
+
+
+def train(texts: DataFrame, order: int = 2) -> Model:
     """texts: one column ``text``. Counts every row; the driver gets a few numbers for each shard."""
+    if order not in (2, 3):
+        raise ValueError("the order is 2 or 3")
+    with _short_shuffles(texts.sparkSession):
+        return _train(texts, order)
+
+
+def _train(texts: DataFrame, order: int) -> Model:
     spark = texts.sparkSession
     files = SharedArrays.create(spark, "ngrams")
     shards = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
@@ -346,17 +543,35 @@ def train(texts: DataFrame) -> Model:
     listed = spark.createDataFrame([(s, int(bases[s])) for s in range(shards)], "shard int, base long")
     heavy = listed.mapInArrow(_heavy_words(files, max(64, n_tokens // (4 * shards))), "id long").collect()
     lexicon = Lexicon(files, shards, bases, sum(per), n_tokens, np.array(sorted([r["id"] for r in heavy] + [sum(per)]), np.int64))
-    pairs = texts.mapInArrow(_count_pairs(lexicon), BLOCK_SCHEMA).groupBy("shard").applyInPandas(_write_pairs(lexicon), PAIR_FACTS).transform(cut)
+    pairs = texts.mapInArrow(_count_pairs(lexicon), BLOCK_SCHEMA).groupBy("shard").applyInPandas(_write_pairs(lexicon, order), PAIR_FACTS).transform(cut)
     facts = pairs.filter("shard < 0").groupBy("shard", "word").agg(*[F.sum(f"n{k}").alias(f"n{k}") for k in (1, 2, 3, 4)]).collect()
     heavy_successors = {r["word"]: (r["n1"], r["n2"], r["n3"]) for r in facts if r["shard"] == -1}
     over = next((r for r in facts if r["shard"] == -2), None)
     cont = pairs.filter("shard >= 0").select("shard", "keys", "counts").groupBy("shard").applyInPandas(_write_continuations(lexicon), "n1 long, n2 long, n3 long, n4 long, more long, total long").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n1", "n2", "n3", "n4", "more", "total")]).first()
     n_docs = texts.count()
-    return Model(
+    model = Model(
         lexicon, heavy_successors,
         discounts(over["n1"], over["n2"], over["n3"], over["n4"]) if over else discounts(0, 0, 0, 0),
         discounts(cont["n1"], cont["n2"], cont["n3"], cont["n4"]), (cont["n1"], cont["n2"], cont["more"]), cont["total"], n_docs,
     )
+    return _with_triples(model, texts) if order == 3 else model
+
+
+def _with_triples(model: Model, texts: DataFrame) -> Model:
+    lexicon = model.lexicon
+    kinds = [F.coalesce(F.sum(f"n{k}"), F.lit(0)).alias(f"n{k}") for k in (1, 2, 3, 4)]
+    # Every shard is met, also one whose pairs all end their texts.
+    none = texts.sparkSession.createDataFrame([(s, bytearray(), bytearray()) for s in range(lexicon.shards)], BLOCK_SCHEMA)
+    triples = texts.mapInArrow(_count_triples(lexicon), BLOCK_SCHEMA).unionAll(none).groupBy("shard").applyInPandas(_write_triples(lexicon), TRIPLE_FACTS).transform(cut)
+    over = triples.filter("shard = -2").agg(*kinds).first()
+    ends = triples.filter("shard >= 0").select("shard", "keys", "counts").unionAll(none)
+    facts = ends.groupBy("shard").applyInPandas(_write_predecessors(lexicon), "shard int, word long, total long, n1 long, n2 long, n3 long, n4 long")
+    facts = facts.groupBy("shard", "word").agg(F.sum("total").alias("total"), *kinds).collect()
+    model.heavy_before = {r["word"]: (r["total"], r["n1"], r["n2"], r["n3"]) for r in facts if r["shard"] == -1}
+    before = next(r for r in facts if r["shard"] == -2)
+    model.before_discounts = discounts(before["n1"], before["n2"], before["n3"], before["n4"])
+    model.triple_discounts = discounts(over["n1"], over["n2"], over["n3"], over["n4"])
+    return model
 
 
 def _score(shipped):
@@ -371,10 +586,10 @@ def _score(shipped):
     return run
 
 
-def score(docs: DataFrame, parts: int = 7, part: int = 2) -> DataFrame:
-    """Learns from the documents outside the held-out part and scores all of them."""
+def score(docs: DataFrame, parts: int = 7, part: int = 2, order: int = 2) -> DataFrame:
+    """Learns n-grams of up to ``order`` words from the documents outside the held-out part and scores all of them."""
     out = F.coalesce(held_out("doc_id", parts, part), F.lit(False))
-    model = train(docs.filter(~out).select("text"))
+    model = train(docs.filter(~out).select("text"), order)
     shipped = docs.sparkSession.sparkContext.broadcast(model)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), out.alias("held_out"), "text")
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"

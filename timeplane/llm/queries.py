@@ -12,7 +12,7 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_kneser_ney(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ngram_lm.score(_table(spark, sf_dir, "documents"))
+    return ngram_lm.score(_table(spark, sf_dir, "documents"), order=3)
 
 
 def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
