@@ -430,6 +430,30 @@ def test_pages(spark, sf):
         assert r.text == " ".join(html.unescape(body).split())
 
 
+def test_pages_without_end_tags(spark):
+    said = lambda page: [b.text for b in html_mincut.blocks(page)]
+    cases = {
+        "<html><head><title>t</title><meta charset=utf-8><body><p>a</p><p>b</p>": ["a", "b"],
+        "<head><script>x</script><p>a</p>": ["a"],
+        "<head><title>t</title></head><p>a</p>": ["a"],
+        "<p>a</p><svg class=i /><p>b</p>": ["a", "b"],
+        "<p>a</p><svg class=i><path d=x/><p>b</p>": ["a", "b"],
+        "<p>a</p><svg><p>b</p><svg><text>x</text></svg><p>c</p>": ["a", "b", "c"],
+        "<p>a</p><svg><svg><text>x</text></svg><text>y</text></svg><p>b</p>": ["a", "b"],
+        "<head-line>a</head-line><p>b</p><title-bar>c</title-bar><p>d</p><svg-icon></svg-icon><p>e</p>": ["a", "b", "c", "d", "e"],
+        "<p>a<iframe src=x><p>b<noscript><p>c": ["a", "b", "c"],
+        "<p>a<script>var s = '<p>x</p>'": ["a"],
+        "<p>a<!-- <object> --><object>x</object><script>'<object>'</script>b": ["ab"],
+        "<p>a<script-note>b</script-note><TITLE\n>x</TITLE\n>c": ["a", "b", "c"],
+    }
+    for page, want in cases.items():
+        assert said(page) == want, page
+    story = "A long story that is told in full sentences, with commas, and goes on for a while. " * 5
+    rows = [(1, "u", f"<html><head><title>t</title><body><article><p>{story}</p></article>"), (2, "u", f"<article><svg class=i /><p>{story}</p></article>")]
+    got = {r.page_id: r.text for r in html_mincut.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {1: story.strip(), 2: story.strip()}
+
+
 def test_minimum_cut_against_all_labellings():
     r = random.Random(4)
     for _ in range(200):

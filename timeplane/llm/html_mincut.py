@@ -10,7 +10,8 @@ sample of ``train_pages`` pages, picked by a hash of the id, where blocks in an
 like serve as labelled rows. At most ``most_features`` features reach the workers.
 
 Defined results: a null or empty page, and a page without content blocks, give an empty text; pages may be of any
-length and need not be well formed; repeated rows are read each on its own; an empty table gives no rows.
+length and need not be well formed; where a skipped element has no end tag only its start tag is dropped, but a script,
+style or textarea without one reaches to the end of the page; repeated rows are read each on its own; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -26,12 +27,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|svg|iframe|object|textarea|select|title|head)\b[^>]*>.*?(?:</\1\s*>|\Z)|<(/?)([a-zA-Z][^\s>/]*)([^>]*)>|<[!?][^>]*>", re.S | re.I)
+TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|textarea)(?=[\s/>])[^>]*>.*?(?:</\1(?=[\s/>])[^>]*>|\Z)|<(/?)([a-zA-Z][^\s>/]*)([^>]*)>|<[!?][^>]*>", re.S | re.I)
 MARKS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
 
 # Names of HTML elements and of usual page regions.
 VOID = {"br", "img", "hr", "input", "meta", "link", "area", "base", "col", "embed", "source", "track", "wbr", "param"}
 INLINE = {"a", "abbr", "b", "bdi", "bdo", "big", "cite", "code", "data", "del", "dfn", "em", "font", "i", "img", "ins", "kbd", "label", "mark", "meter", "q", "s", "samp", "small", "span", "strike", "strong", "sub", "sup", "time", "tt", "u", "var", "wbr"}
+SKIPPED = {"noscript", "template", "svg", "iframe", "object", "select", "title"}
 REGIONS = {"article": "article", "main": "article", "nav": "menu", "menu": "menu", "footer": "footer", "header": "header", "aside": "aside", "form": "form", "button": "form", "fieldset": "form", "dialog": "notice"}
 WORDS = [
     ("comments", re.compile(r"comment|disqus|repl(y|ies)|discussion", re.I)),
@@ -76,6 +78,21 @@ def _region(tag: str, attributes: str, above: str) -> tuple[str, tuple[str, ...]
     return own, marks
 
 
+def _skipped_ends(tokens: list[re.Match]) -> dict[int, int]:
+    """Tokens that open an element without content, by the token that closes it; those never closed are left out."""
+    ends: dict[int, int] = {}
+    opened: dict[str, list[int]] = {}
+    for k, m in enumerate(tokens):
+        tag = m[3].lower() if m[3] else ""
+        if tag in SKIPPED:
+            if not m[2]:
+                if tag != "svg" or not m[4].endswith("/"):
+                    opened.setdefault(tag, []).append(k)
+            elif opened.get(tag):
+                ends[opened[tag].pop()] = k
+    return ends
+
+
 def blocks(page: str | None) -> list[Block]:
     out: list[Block] = []
     stack: list[tuple[str, str, int, tuple[str, ...], bool]] = [("html", "none", 0, (), False)]
@@ -96,7 +113,12 @@ def blocks(page: str | None) -> list[Block]:
         linked = 0
 
     at = 0
-    for m in TOKEN.finditer(page):
+    tokens = list(TOKEN.finditer(page))
+    ends = _skipped_ends(tokens)
+    last = -1
+    for k, m in enumerate(tokens):
+        if k <= last:
+            continue
         if m.start() > at:
             said = page[at : m.start()]
             parts.append(said)
@@ -107,6 +129,14 @@ def blocks(page: str | None) -> list[Block]:
         if not tag:
             continue
         tag = tag.lower()
+        if tag in SKIPPED:
+            last = ends.get(k, k)
+            at = tokens[last].end()
+            continue
+        if tag == "head":
+            # All that may stand in a head is void or skipped: other text and elements end it, with its end tag or without.
+            flush()
+            continue
         if tag in VOID:
             if tag == "br":
                 parts.append(" ")
@@ -115,21 +145,21 @@ def blocks(page: str | None) -> list[Block]:
             continue
         inline = tag in INLINE
         if m[2]:
-            k = next((k for k in range(len(stack) - 1, 0, -1) if stack[k][0] == tag), 0)
-            if k:
+            depth = next((d for d in range(len(stack) - 1, 0, -1) if stack[d][0] == tag), 0)
+            if depth:
                 if not inline:
                     flush()
-                del stack[k:]
+                del stack[depth:]
             continue
         if not inline:
             flush()
             if tag in ("p", "li", "dt", "dd", "tr", "td", "th", "option") or stack[-1][0] in INLINE:
                 closes = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr",), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}.get(tag, ("p",))
-                for k in range(len(stack) - 1, 0, -1):
-                    if stack[k][0] in closes:
-                        del stack[k:]
+                for depth in range(len(stack) - 1, 0, -1):
+                    if stack[depth][0] in closes:
+                        del stack[depth:]
                         break
-                    if stack[k][0] not in INLINE and stack[k][0] != "p":
+                    if stack[depth][0] not in INLINE and stack[depth][0] != "p":
                         break
         if m[4].endswith("/"):
             continue
