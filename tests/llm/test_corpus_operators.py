@@ -116,6 +116,21 @@ def test_randomness_finds_keys_and_leaves_words(spark):
     assert sum(got[100 + i] != "" for i in range(50)) <= 2
 
 
+def test_every_run_is_tested_for_randomness(spark):
+    """Keys of letters alone, with few digits at the end, or of digits alone are found; long words and names are left."""
+    r = random.Random(6)
+    lower, upper, digits = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
+    made = lambda letters, n: "".join(r.choice(letters) for _ in range(n))
+    keys = [made(lower, 24) for _ in range(40)] + [made(upper, 32) for _ in range(40)] + [made(upper + lower, 20) for _ in range(40)]
+    keys += [made(upper + lower, 20) + made(digits, 3) for _ in range(40)] + [made(digits, 22) for _ in range(40)]  # 24 digits are hex
+    words = ["internationalization_of_names", "some-long-hyphenated-name-of-a-thing", "StreamRequestHandlerFactory", "the/path/to/another/place/in/the/tree", "antidisestablishmentarianism"] * 40
+    rows = list(enumerate(keys)) + list(enumerate(words, 1000))
+    got = {x.doc_id for x in secret_scan.scan_digest(spark.createDataFrame(rows, "doc_id long, text string")).collect() if "random:" in x.spans}
+    for i in range(0, 200, 40):
+        assert len(got & set(range(i, i + 40))) >= 37, i
+    assert not [w for i, w in enumerate(words, 1000) if i in got]
+
+
 def test_redaction(spark, small):
     docs = spark.createDataFrame([(1, f"a token={SECRET} b {SECRET} c"), (2, "clean")], "doc_id long, text string")
     assert {r.doc_id: r.text for r in secret_scan.redact(docs).collect()} == {1: "a [secret] b [secret] c", 2: "clean"}

@@ -1,11 +1,13 @@
 """Secret scanning with DataFrame functions only: three fixed patterns and a randomness test battery.
 
-Battery. Candidates are runs of 20 or more characters of ``[A-Za-z0-9+/_=-]`` with at least two of lower case,
-upper case, digit, one of them a digit. The encoding is the smallest alphabet that holds the run: digits and one
-case of a-f (16), one case of base-32 style letters and digits (36), or base 64 (64 + url-safe forms). Under the
-hypothesis "each character is drawn uniformly and independently from that alphabet" three statistics are formed:
-chi-squared of the character counts, runs above and below the middle of the alphabet, and lag-one serial
-correlation. Their p-values are combined by the smallest, times three.
+Battery. Candidates are all runs of 20 or more characters of ``[A-Za-z0-9+/_=-]``. The encoding is the smallest
+alphabet that holds the run: digits (10), digits and one case of a-f (16), one case of letters (26), digits and one
+case of letters (36), letters (52), or base 64 (64 + url-safe forms). Under the
+hypothesis "each character is drawn uniformly and independently from that alphabet" five statistics are formed:
+chi-squared of the character counts, runs above and below the middle of the alphabet, lag-one serial correlation,
+neighbours of one class (upper case, lower case, digit, other), and the letters' frequency in ordinary text. The last
+two tell words and names, which chi-squared leaves in if they are short. The p-values are combined by the smallest,
+times five.
 
 A secret is a run that looks random, so what has to be controlled is the share of true secrets among those that
 are thrown out: Benjamini-Hochberg at level ``fdr`` inside each length class, because short runs carry less
@@ -20,6 +22,8 @@ scanned like any others; an empty table gives no rows.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -36,7 +40,26 @@ CANDIDATE = r"[A-Za-z0-9+/_=-]{20,}"
 LENGTH_CLASSES = [24, 32, 40, 48, 64, 96, 128]
 P_BINS = 240
 BINS_PER_DECADE = 20
-ALPHABETS = {16: "0123456789abcdef", 36: "0123456789abcdefghijklmnopqrstuvwxyz", 64: "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"}
+ALPHABETS = {
+    10: "0123456789", 16: "0123456789abcdef", 26: "abcdefghijklmnopqrstuvwxyz", 36: "0123456789abcdefghijklmnopqrstuvwxyz",
+    52: "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz", 64: "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/",
+}
+FORMS = {10: "[0-9]+", 16: "[0-9a-f]+|[0-9A-F]+", 26: "[a-z]+|[A-Z]+", 36: "[0-9a-z]+|[0-9A-Z]+", 52: "[A-Za-z]+"}
+
+CLASSES = {10: (10,), 16: (10, 6), 26: (26,), 36: (10, 26), 52: (26, 26), 64: (26, 26, 10, 2)}  # sizes, in the alphabet's order
+# Rough letter frequencies of ordinary text, a to z, in thousandths; rare letters are levelled, as they differ by language.
+LETTERS = [82, 15, 28, 43, 127, 22, 20, 61, 70, 5, 10, 40, 24, 67, 75, 19, 5, 60, 63, 91, 28, 10, 24, 5, 20, 5]
+
+
+def _weights(k: int) -> list[float]:
+    """Log frequencies by place in alphabet k, of mean 0 and variance 1; all 0 where letters say little."""
+    if k in (10, 16):
+        return [0.0] * k
+    logs = [math.log(LETTERS[ord(c) - 97]) if c.isalpha() else math.log(10) for c in ALPHABETS[k].lower()]
+    mean = sum(logs) / k
+    spread = math.sqrt(sum((x - mean) ** 2 for x in logs) / k)
+    return [(x - mean) / spread for x in logs]
+
 
 _SPAN = "array<struct<start:int,kind:int,end:int>>"
 
@@ -80,9 +103,11 @@ def normal_tail(z: Column) -> Column:
 def battery(run: Column) -> dict[str, Column]:
     """Encoding and combined p-value of a candidate run."""
     body = F.regexp_replace(run, "=+$", "")
-    base = F.when(body.rlike("^([0-9a-f]+|[0-9A-F]+)$"), 16).when(body.rlike("^([0-9a-z]+|[0-9A-Z]+)$"), 36).otherwise(64)
-    plain = F.when(base == 64, F.translate(body, "-_=", "+/A")).otherwise(F.lower(body))
-    alphabet = F.when(base == 16, ALPHABETS[16]).when(base == 36, ALPHABETS[36]).otherwise(ALPHABETS[64])
+    base, alphabet = F.lit(64), F.lit(ALPHABETS[64])
+    for k, form in reversed(FORMS.items()):
+        base = F.when(body.rlike(f"^({form})$"), k).otherwise(base)
+        alphabet = F.when(body.rlike(f"^({form})$"), ALPHABETS[k]).otherwise(alphabet)
+    plain = F.when(base >= 52, F.translate(body, "-_=", "+/A")).otherwise(F.lower(body))
     return {"base": base, "plain": plain, "alphabet": alphabet}
 
 
@@ -102,8 +127,19 @@ def _p_value(df: DataFrame) -> DataFrame:
     mid, spread = (k - 1) / 2, (k * k - 1) / 12
     lag = F.aggregate(F.sequence(F.lit(1), F.size("code") - 1), F.lit(0.0), lambda acc, i: acc + (F.get("code", i) - mid) * (F.get("code", i - 1) - mid))
     p_serial = 2 * normal_tail(F.abs(lag / (spread * F.sqrt(n - 1))))
-    least = F.least(p_chi, p_runs, p_serial)
-    return df.withColumn("p", F.greatest(F.least(3 * least, F.lit(1.0)), F.lit(1e-12))).drop("code", "high")
+    kind, q, cubes, weights = F.lit(None), F.lit(1.0), F.lit(1.0), F.lit(None)
+    for size, parts in CLASSES.items():
+        here = F.col("base") == size
+        kind = F.when(here, F.array(*[F.lit(i) for i, part in enumerate(parts) for _ in range(part)])).otherwise(kind)
+        q = F.when(here, sum((part / size) ** 2 for part in parts)).otherwise(q)
+        cubes = F.when(here, sum((part / size) ** 3 for part in parts)).otherwise(cubes)
+        weights = F.when(here, F.array(*map(F.lit, _weights(size)))).otherwise(weights)
+    df = df.withColumn("kinds", F.transform("code", lambda x: F.get(kind, x))).withColumn("common", F.transform("code", lambda x: F.get(weights, x)))
+    same = F.aggregate(F.sequence(F.lit(1), F.size("kinds") - 1), F.lit(0.0), lambda acc, i: acc + F.when(F.get("kinds", i) == F.get("kinds", i - 1), 1.0).otherwise(0.0))
+    p_class = F.when(q < 1, normal_tail((same - (n - 1) * q) / F.sqrt((n - 1) * q * (1 - q) + 2 * (n - 2) * (cubes - q * q)))).otherwise(1.0)
+    p_text = F.when(k > 16, normal_tail(F.aggregate("common", F.lit(0.0), lambda acc, x: acc + x) / F.sqrt(n))).otherwise(1.0)
+    least = F.least(p_chi, p_runs, p_serial, p_class, p_text)
+    return df.withColumn("p", F.greatest(F.least(5 * least, F.lit(1.0)), F.lit(1e-12))).drop("code", "high", "kinds", "common")
 
 
 def _length_class(n: Column) -> Column:
@@ -145,8 +181,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fdr: f
         _located(F.col("t"), CANDIDATE, 3).alias("runs"),
         F.regexp_extract_all("t", F.lit(CANDIDATE), F.lit(0)).alias("said"),
     )
-    mixed = lambda s: s.rlike("[0-9]") & s.rlike("[A-Za-z]") & ~s.rlike("(?i)^[a-z]*[0-9]{1,4}$")
-    runs = F.filter(F.arrays_zip(F.col("runs").alias("span"), F.col("said").alias("said")), lambda r: mixed(r["said"]))
+    runs = F.arrays_zip(F.col("runs").alias("span"), F.col("said").alias("said"))
     found = found.withColumn("runs", runs).drop("said").withColumn("key", F.monotonically_increasing_id()).transform(cut)
     tested = found.filter(F.size("runs") > 0).select("key", F.explode("runs").alias("r")).select("key", "r.span", "r.said")
     parts = battery(F.col("said"))
