@@ -250,6 +250,15 @@ def test_unknown_words_take_the_longest_known_runs(spark):
         assert np.allclose(model.score_words([word])[0], np.mean(slots, axis=0) if slots else 0)
 
 
+def test_runs_of_whole_words_are_learned(spark):
+    """Text without spaces is one word; what stands after its first 64 characters tells its language too."""
+    rows = [(1, "\u6f22" * 70 + "\u5b57\u4e2d", "aa"), (2, "\u6f22" * 70 + "\u3042\u3044", "bb")]
+    model = langid.learn(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    assert model.score_words(["\u4e2d\u5b57\u4e2d", "\u3044\u3042\u3044"]).argmax(axis=1).tolist() == [0, 1]
+    known, _ = model.runs.logs(langid.word_names(["\u5b57\u4e2d$", "\u6f22$"]))
+    assert known.tolist() == [True, False]
+
+
 def test_pieces(small, awkward):
     import sentencepiece
     from sentencepiece import sentencepiece_model_pb2 as pb

@@ -144,8 +144,7 @@ def _count_parts(longest: int, shards: int):
                     continue
                 counts = np.fromiter(found.values(), np.int64, len(found))
                 rows.extend(blocks(lang, "w", word_names(list(found)), counts))
-                # Runs are counted in the first 64 characters of a word.
-                each = list(run_names([word[:64] for word in found], longest))
+                each = list(run_names(list(found), longest))
                 rows.extend(blocks(lang, "r", np.concatenate([names for _, _, names in each]), np.concatenate([counts[word] for word, _, _ in each])))
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.string(), pa.int32(), pa.string(), pa.binary(), pa.binary()), strict=True)], PART_COLUMNS)
