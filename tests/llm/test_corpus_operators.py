@@ -13,7 +13,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from timeplane.llm import exact_dedup, html_mincut, jaccard_join, langid, ngram_lm, packing, piece_codec, secret_scan, substring_dedup
+from timeplane.llm import exact_dedup, html_mincut, jaccard_join, langid, ngram_lm, packing, piece_codec, secret_scan, store, substring_dedup
+from timeplane.llm import textarrays as ta
 from timeplane.llm.components import connected_components
 
 SPACE = r"[\x20\x09-\x0D]"
@@ -255,7 +256,8 @@ def test_runs_of_whole_words_are_learned(spark):
     rows = [(1, "\u6f22" * 70 + "\u5b57\u4e2d", "aa"), (2, "\u6f22" * 70 + "\u3042\u3044", "bb")]
     model = langid.learn(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
     assert model.score_words(["\u4e2d\u5b57\u4e2d", "\u3044\u3042\u3044"]).argmax(axis=1).tolist() == [0, 1]
-    known, _ = model.runs.logs(langid.word_names(["\u5b57\u4e2d$", "\u6f22$"]))
+    run = lambda t: ta.span_names(ta.prefix_sums(np.frombuffer(t.encode(), np.uint8), False), np.array([0]), np.array([len(t.encode())]))
+    known, _ = model.runs.logs(np.concatenate([run("\u5b57\u4e2d$"), run("\u6f22$")]))
     assert known.tolist() == [True, False]
 
 
@@ -487,3 +489,29 @@ def test_minimum_cut_against_all_labellings():
         value = lambda side: sum(sink[i] if side[i] else source[i] for i in range(n)) + sum(c for a, b, c in ties if side[a] != side[b])  # noqa: E731, B023
         got = html_mincut.max_flow_source_side(n, source, sink, ties)
         assert value(got) == min(value([bool(m >> i & 1) for i in range(n)]) for m in range(1 << n))
+
+
+def test_names_of_words_follow_content_alone():
+    """The two complementary strings below meet modulo 2**64 under any polynomial; a word's name is the same beside long ones."""
+    a, b = b"a", b"b"
+    for _ in range(11):
+        a, b = a + b, b + a
+    words = [a, b, a[:256], a[:257], b[:257], b"x", b"X", b"xy", b"yx"]
+
+    def names(parts, lower=False):
+        text = b" ".join(parts)
+        starts, ends, _ = ta.words(np.frombuffer(text, np.uint8), np.array([0, len(text)]))
+        return ta.word_names(np.frombuffer(text, np.uint8), starts, ends, lower).tolist()
+
+    together = names(words)
+    assert len(set(together)) == len(words)
+    assert together == [names([w])[0] for w in words]
+    assert names([b"x"], True) == names([b"X"], True) != names([b"y"], True)
+
+
+def test_a_lost_array_is_an_error_and_an_empty_one_is_not(spark):
+    files = store.SharedArrays.create(spark, "test")
+    files.write("here-0", np.zeros(0, np.uint64))
+    assert not len(files.read("here-0", np.uint64))
+    with pytest.raises(FileNotFoundError):
+        files.read("here-1", np.uint64)

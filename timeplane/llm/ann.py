@@ -29,6 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from timeplane.llm.workers import lean
 from timeplane.plans.lineage import cut
 
 
@@ -74,6 +75,7 @@ def _matrix(column: pa.Array) -> np.ndarray:
 
 
 def _hash_points(hashing: Hashing):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if not batch.num_rows:
@@ -88,6 +90,7 @@ def _hash_points(hashing: Hashing):
 def _route_queries(hashing: Hashing, shipped, visit: float, least: int):
     """Query rows -> one row for each slot to visit, with the squared distance up to which its buckets are visited."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo in range(0, batch.num_rows, 128):
@@ -111,6 +114,7 @@ def _route_queries(hashing: Hashing, shipped, visit: float, least: int):
 def _slot_best(hashing: Hashing, k: int):
     """All vectors of a slot against the queries that visit it; a query sees the buckets within its distance."""
 
+    @lean
     def run(key: tuple, points: pd.DataFrame, queries: pd.DataFrame) -> pd.DataFrame:
         names = ["query_id", "vid", "score", "first"]
         if not len(points) or not len(queries):

@@ -27,6 +27,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from timeplane.llm.workers import lean
+
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|textarea)(?=[\s/>])[^>]*>.*?(?:</\1(?=[\s/>])[^>]*>|\Z)|<(/?)([a-zA-Z][^\s>/]*)([^>]*)>|<[!?][^>]*>", re.S | re.I)
 MARKS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
 
@@ -300,6 +302,7 @@ def learn(pages: DataFrame, train_pages: int = 2000, most_features: int = 5000)
 
 
 def _extract(odds: dict[str, float], prior: float):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = [content_text(page, odds, prior) for page in batch.column(2).to_pylist()]

@@ -31,7 +31,8 @@ from pyspark.sql import functions as F
 from timeplane.llm import textarrays as ta
 from timeplane.llm.components import connected_components
 from timeplane.llm.ngram_lm import BLOCK_SCHEMA, _blocks, _merged
-from timeplane.llm.store import SharedArrays, by_shard, look_up, shard_of, sum_by_key
+from timeplane.llm.store import SharedArrays, by_shard, look_up, shard_of, sum_by_key, with_every_shard
+from timeplane.llm.workers import lean
 from timeplane.plans.lineage import cut
 
 U64 = np.uint64
@@ -53,6 +54,7 @@ def _sets(data: np.ndarray, off: np.ndarray, width: int) -> tuple[np.ndarray, np
 
 
 def _count_shingles(shards: int, width: int):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts, held = [], [], 0
         for _, data, off in ta.slices(batches, limit=SLICE):
@@ -71,6 +73,7 @@ def _count_shingles(shards: int, width: int):
 
 
 def _keep_shared(files: SharedArrays):
+    @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         names, counts = _merged(blocks)
         shared = counts >= 2
@@ -85,11 +88,12 @@ def shared_shingles(texts: DataFrame, width: int) -> tuple[SharedArrays, int]:
     spark = texts.sparkSession
     shards = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
     files = SharedArrays.create(spark, "shingles")
-    texts.mapInArrow(_count_shingles(shards, width), BLOCK_SCHEMA).groupBy("shard").applyInPandas(_keep_shared(files), "shard int, n long").agg(F.sum("n")).collect()
+    with_every_shard(texts.mapInArrow(_count_shingles(shards, width), BLOCK_SCHEMA), shards).groupBy("shard").applyInPandas(_keep_shared(files), "shard int, n long").agg(F.sum("n")).collect()
     return files, shards
 
 
 def _documents(files: SharedArrays, shards: int, width: int, percent: int):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, off in ta.slices(batches, limit=SLICE):
             names, bounds = _sets(data, off, width)
@@ -164,6 +168,7 @@ def links_within(tokens: list[np.ndarray], sizes: np.ndarray, copies: np.ndarray
 
 
 def _open_pair(percent: int):
+    @lean
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         tokens = [np.frombuffer(t, U64) for t in rows["tokens"]]
         cid = rows["cid"].to_numpy()

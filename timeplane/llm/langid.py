@@ -24,7 +24,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
-from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes
+from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes, with_every_shard
+from timeplane.llm.wordcodes import Slots, grown
+from timeplane.llm.workers import lean
 from timeplane.plans.lineage import cut
 
 U64 = np.uint64
@@ -52,7 +54,7 @@ def _encoded(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 def word_names(texts: list[str]) -> np.ndarray:
     data, places, sizes = _encoded(texts)
     upto = places[np.concatenate([[0], np.cumsum(sizes)])]
-    return ta.span_names(ta.prefix_sums(data, False), upto[:-1], upto[1:])
+    return ta.word_names(data, upto[:-1], upto[1:], False)
 
 
 def run_names(texts: list[str], longest: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -129,6 +131,7 @@ def _count_parts(longest: int, shards: int):
         for s in np.flatnonzero(np.diff(at)).tolist():
             yield kind, s, lang, pack_sorted(names[at[s] : at[s + 1]]), planes(counts[at[s] : at[s + 1]])
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, off in ta.slices(batches):
             langs = batch.column(batch.schema.names.index("lang")).to_pylist()
@@ -156,17 +159,24 @@ PART_COLUMNS = ["kind", "shard", "lang", "names", "counts"]
 
 
 def _write_parts(files: SharedArrays, langs: list[str]):
-    def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
+    """A shard's words and its runs, one after the other; either may be empty."""
+
+    def write(shard: int, kind: str, blocks: pd.DataFrame) -> tuple:
         by_lang = {}
         for lang, own in blocks.groupby("lang"):
             by_lang[lang] = sum_by_key(np.concatenate([unpack_sorted(b) for b in own["names"]]), np.concatenate([unplanes(b, np.int64) for b in own["counts"]]))
-        names = np.unique(np.concatenate([n for n, _ in by_lang.values()]))
+        names = np.unique(np.concatenate([np.zeros(0, U64), *[n for n, _ in by_lang.values()]]))
         grid = np.zeros((len(names), len(langs)), np.int64)
         for lang, (own, counts) in by_lang.items():
             grid[np.searchsorted(names, own), langs.index(lang)] = counts
-        files.write(f"{key[0]}-{key[1]}", names)
-        files.write(f"{key[0]}_counts-{key[1]}", grid)
-        return pd.DataFrame({"kind": [key[0]], "n": [len(names)], "totals": [grid.sum(axis=0).tolist()]})
+        files.write(f"{kind}-{shard}", names)
+        files.write(f"{kind}_counts-{shard}", grid)
+        return kind, len(names), grid.sum(axis=0).tolist()
+
+    @lean
+    def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
+        rows = [write(int(key[0]), kind, blocks[blocks["kind"] == kind]) for kind in ("w", "r")]
+        return pd.DataFrame(rows, columns=["kind", "n", "totals"])
 
     return run
 
@@ -183,7 +193,7 @@ def learn(labelled: DataFrame, train_docs: int = 8000, longest: int = 4) -> Mode
     shards = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
     parts = cut(sample.mapInArrow(_count_parts(longest, shards), "kind string, shard int, lang string, names binary, counts binary"))
     langs = sorted(r["lang"] for r in parts.select("lang").distinct().collect())
-    sizes = parts.groupBy("kind", "shard").applyInPandas(_write_parts(files, langs), "kind string, n long, totals array<long>").collect()
+    sizes = with_every_shard(parts, shards).groupBy("shard").applyInPandas(_write_parts(files, langs), "kind string, n long, totals array<long>").collect()
 
     def table(kind: str) -> Table:
         own = [r for r in sizes if r["kind"] == kind]
@@ -196,28 +206,24 @@ def learn(labelled: DataFrame, train_docs: int = 8000, longest: int = 4) -> Mode
 def _predicted(model: Model, batches: Iterator[pa.RecordBatch], text_col: str, most: int = 300_000) -> Iterator[tuple[pa.RecordBatch, list[str], np.ndarray]]:
     """Slices of the batches with each row's language and score."""
     n_langs = len(model.langs)
-    slot: dict[int, int] = {}
-    grid = np.zeros((1 << 12, n_langs))
+    slots, grid = Slots(), np.zeros((1 << 12, n_langs))
     for batch, data, off in ta.slices(batches, text_col):
         rows = batch.num_rows
         starts, ends, first = letter_words(data, off)
         sums = np.zeros((rows, n_langs))
         if len(starts) and n_langs:
-            if len(slot) > most:
-                slot, grid = {}, np.zeros((1 << 12, n_langs))
+            if len(slots) > most:
+                slots, grid = Slots(), np.zeros((1 << 12, n_langs))
             names, at, inverse = np.unique(ta.word_names(data, starts, ends, lower=True), return_index=True, return_inverse=True)
-            keys = names.tolist()
-            new = [i for i, k in enumerate(keys) if k not in slot]
-            if new:
+            where, place = slots.find(names)
+            new = np.flatnonzero(where < 0)
+            if len(new):
                 raw = data.tobytes()
                 scores = model.score_words([raw[a:b].decode() for a, b in zip(starts[at[new]].tolist(), ends[at[new]].tolist(), strict=True)])
-                while len(slot) + len(new) > len(grid):
-                    grid = np.concatenate([grid, np.zeros_like(grid)])
-                grid[len(slot) : len(slot) + len(new)] = scores
-                slot.update(zip([keys[i] for i in new], range(len(slot), len(slot) + len(new)), strict=True))
-            where = np.fromiter(map(slot.__getitem__, keys), np.int64, len(keys))[inverse]
-            upto = np.concatenate([np.zeros((1, n_langs)), np.cumsum(grid[where], axis=0)])
-            sums = upto[first[1:]] - upto[first[:-1]]
+                where[new] = slots.add(names[new], place[new])
+                grid = grown(grid, len(slots))
+                grid[where[new]] = scores
+            sums = ta.sums_by_document(grid[where[inverse]], first)
         ascii_letter = np.concatenate([[0], np.cumsum((data | 32) - 97 < 26)])
         has = ascii_letter[off[1:]] > ascii_letter[off[:-1]]
         for d in np.flatnonzero(~has & (np.diff(first) > 0)):
@@ -233,6 +239,7 @@ def _predicted(model: Model, batches: Iterator[pa.RecordBatch], text_col: str, m
 
 
 def _predict(shipped):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, pred, score in _predicted(shipped.value, batches, "text"):
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(pred, pa.string()), pa.array(score, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
@@ -248,6 +255,7 @@ def keep_identified(docs: DataFrame, model: Model, text_col: str = "text", above
     least = min(1.0, above / max(1, len(model.langs)))
     shipped = docs.sparkSession.sparkContext.broadcast(model)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, pred, score in _predicted(shipped.value, batches, text_col):
             yield batch.filter(pa.array([p != UNKNOWN and s >= least for p, s in zip(pred, score.tolist(), strict=True)], pa.bool_()))

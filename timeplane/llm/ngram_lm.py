@@ -42,7 +42,8 @@ from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.langid import held_out
-from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes
+from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes, with_every_shard
+from timeplane.llm.workers import lean
 from timeplane.plans.lineage import cut
 
 U64 = np.uint64
@@ -83,6 +84,7 @@ BLOCK_SCHEMA = "shard int, keys binary, counts binary"
 
 
 def _count_words(shards: int):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts = [], []
         held = 0
@@ -108,6 +110,7 @@ def _merged(blocks: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _write_words(files: SharedArrays):
+    @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         names, counts = _merged(blocks)
         files.write(f"names-{key[0]}", names)
@@ -118,6 +121,7 @@ def _write_words(files: SharedArrays):
 
 
 def _heavy_words(files: SharedArrays, least: int):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for shard, base in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
@@ -204,6 +208,7 @@ def _pair_blocks(lexicon: Lexicon, keys: np.ndarray, counts: np.ndarray) -> pa.R
 
 
 def _count_pairs(lexicon: Lexicon):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts, held = [], [], 0
         for _, data, off in ta.slices(batches):
@@ -222,6 +227,7 @@ def _count_pairs(lexicon: Lexicon):
 
 
 def _write_pairs(lexicon: Lexicon, order: int):
+    @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         shard = int(key[0])
         keys, counts = _merged(blocks)
@@ -237,8 +243,9 @@ def _write_pairs(lexicon: Lexicon, order: int):
                 table[:, k] = np.bincount(u[own & step] - base, minlength=size)[:size] if size else 0
             lexicon.files.write(f"successors-{shard}", table)
         rows = []
-        for word in np.unique(u[~own]).tolist():
-            rows.append((-1, word, *[int(((u == word) & step).sum()) for step in steps], 0, None, None))
+        words, which = np.unique(u[~own], return_inverse=True)
+        kinds = [np.bincount(which, weights=step[~own], minlength=len(words)).astype(np.int64).tolist() for step in steps]
+        rows += [(-1, word, *n, 0, None, None) for word, *n in zip(words.tolist(), *kinds, strict=True)]
         rows.append((-2, 0, *[int((counts == k).sum()) for k in (1, 2, 3)], int((counts == 4).sum()), None, None))
         seen, n = np.unique(w, return_counts=True)
         owners = lexicon.owner(seen)
@@ -254,6 +261,7 @@ PAIR_FACTS = "shard int, word long, n1 long, n2 long, n3 long, n4 long, keys bin
 
 
 def _write_continuations(lexicon: Lexicon):
+    @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         shard = int(key[0])
         ids, n = _merged(blocks)
@@ -330,6 +338,7 @@ def _count_triples(lexicon: Lexicon):
             rows.append((s, pack_sorted(keys), planes(counts.astype(np.uint32))))
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["shard", "keys", "counts"])
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = {}, 0
         for _, data, off in ta.slices(batches):
@@ -359,6 +368,7 @@ def _count_triples(lexicon: Lexicon):
 def _write_triples(lexicon: Lexicon):
     """Sends the number of predecessors of each repeated pair to the shard of the pair."""
 
+    @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         shard = int(key[0])
         keys, counts = _merged(blocks)
@@ -390,6 +400,7 @@ TRIPLE_FACTS = "shard int, n1 long, n2 long, n3 long, n4 long, keys binary, coun
 def _write_predecessors(lexicon: Lexicon):
     """Predecessors of the repeated pairs, and by first word their sum and how many are one, two and more."""
 
+    @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         shard = int(key[0])
         ends, n = _merged(blocks)
@@ -410,7 +421,9 @@ def _write_predecessors(lexicon: Lexicon):
             for k, step in enumerate(steps):
                 table[:, k + 1] = np.bincount(u[own & step] - base, minlength=size)
         lexicon.files.write(f"words_before-{shard}", table)
-        rows = [(-1, word, int(before[u == word].sum()), *[int(((u == word) & step).sum()) for step in steps], 0) for word in np.unique(u[~own]).tolist()]
+        words, which = np.unique(u[~own], return_inverse=True)
+        kinds = [np.bincount(which, weights=x[~own], minlength=len(words)).astype(np.int64).tolist() for x in (before, *steps)]
+        rows = [(-1, word, *n, 0) for word, *n in zip(words.tolist(), *kinds, strict=True)]
         rows.append((-2, 0, 0, *[int((before == k).sum()) for k in (1, 2, 3, 4)]))
         return pd.DataFrame(rows, columns=["shard", "word", "total", "n1", "n2", "n3", "n4"])
 
@@ -532,7 +545,7 @@ def _train(texts: DataFrame, order: int) -> Model:
     spark = texts.sparkSession
     files = SharedArrays.create(spark, "ngrams")
     shards = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    words = texts.mapInArrow(_count_words(shards), BLOCK_SCHEMA).groupBy("shard").applyInPandas(_write_words(files), "shard int, n_words long, n_tokens long")
+    words = with_every_shard(texts.mapInArrow(_count_words(shards), BLOCK_SCHEMA), shards).groupBy("shard").applyInPandas(_write_words(files), "shard int, n_words long, n_tokens long")
     sizes = {r["shard"]: r for r in words.collect()}
     per = [sizes[s]["n_words"] if s in sizes else 0 for s in range(shards)]
     n_tokens = sum(r["n_tokens"] for r in sizes.values())
@@ -543,11 +556,11 @@ def _train(texts: DataFrame, order: int) -> Model:
     listed = spark.createDataFrame([(s, int(bases[s])) for s in range(shards)], "shard int, base long")
     heavy = listed.mapInArrow(_heavy_words(files, max(64, n_tokens // (4 * shards))), "id long").collect()
     lexicon = Lexicon(files, shards, bases, sum(per), n_tokens, np.array(sorted([r["id"] for r in heavy] + [sum(per)]), np.int64))
-    pairs = texts.mapInArrow(_count_pairs(lexicon), BLOCK_SCHEMA).groupBy("shard").applyInPandas(_write_pairs(lexicon, order), PAIR_FACTS).transform(cut)
+    pairs = with_every_shard(texts.mapInArrow(_count_pairs(lexicon), BLOCK_SCHEMA), shards).groupBy("shard").applyInPandas(_write_pairs(lexicon, order), PAIR_FACTS).transform(cut)
     facts = pairs.filter("shard < 0").groupBy("shard", "word").agg(*[F.sum(f"n{k}").alias(f"n{k}") for k in (1, 2, 3, 4)]).collect()
     heavy_successors = {r["word"]: (r["n1"], r["n2"], r["n3"]) for r in facts if r["shard"] == -1}
     over = next((r for r in facts if r["shard"] == -2), None)
-    cont = pairs.filter("shard >= 0").select("shard", "keys", "counts").groupBy("shard").applyInPandas(_write_continuations(lexicon), "n1 long, n2 long, n3 long, n4 long, more long, total long").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n1", "n2", "n3", "n4", "more", "total")]).first()
+    cont = with_every_shard(pairs.filter("shard >= 0").select("shard", "keys", "counts"), shards).groupBy("shard").applyInPandas(_write_continuations(lexicon), "n1 long, n2 long, n3 long, n4 long, more long, total long").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n1", "n2", "n3", "n4", "more", "total")]).first()
     n_docs = texts.count()
     model = Model(
         lexicon, heavy_successors,
@@ -560,11 +573,9 @@ def _train(texts: DataFrame, order: int) -> Model:
 def _with_triples(model: Model, texts: DataFrame) -> Model:
     lexicon = model.lexicon
     kinds = [F.coalesce(F.sum(f"n{k}"), F.lit(0)).alias(f"n{k}") for k in (1, 2, 3, 4)]
-    # Every shard is met, also one whose pairs all end their texts.
-    none = texts.sparkSession.createDataFrame([(s, bytearray(), bytearray()) for s in range(lexicon.shards)], BLOCK_SCHEMA)
-    triples = texts.mapInArrow(_count_triples(lexicon), BLOCK_SCHEMA).unionAll(none).groupBy("shard").applyInPandas(_write_triples(lexicon), TRIPLE_FACTS).transform(cut)
+    triples = with_every_shard(texts.mapInArrow(_count_triples(lexicon), BLOCK_SCHEMA), lexicon.shards).groupBy("shard").applyInPandas(_write_triples(lexicon), TRIPLE_FACTS).transform(cut)
     over = triples.filter("shard = -2").agg(*kinds).first()
-    ends = triples.filter("shard >= 0").select("shard", "keys", "counts").unionAll(none)
+    ends = with_every_shard(triples.filter("shard >= 0").select("shard", "keys", "counts"), lexicon.shards)
     facts = ends.groupBy("shard").applyInPandas(_write_predecessors(lexicon), "shard int, word long, total long, n1 long, n2 long, n3 long, n4 long")
     facts = facts.groupBy("shard", "word").agg(F.sum("total").alias("total"), *kinds).collect()
     model.heavy_before = {r["word"]: (r["total"], r["n1"], r["n2"], r["n3"]) for r in facts if r["shard"] == -1}
@@ -575,6 +586,7 @@ def _with_triples(model: Model, texts: DataFrame) -> Model:
 
 
 def _score(shipped):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shipped.value
         for batch, data, off in ta.slices(batches):

@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.wordcodes import worker_memo
+from timeplane.llm.workers import lean
 from timeplane.plans.lineage import cut
 
 WINDOW = 4096
@@ -50,6 +51,7 @@ def _word_coder(path: str):
 
 
 def _piece_rows(path: str, id_col: str, text_col: str, window: int, piece: int, end_id: int):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo = worker_memo(("tokenizer", path), lambda: _word_coder(path))
         for batch, data, off in ta.slices(batches, text_col):
@@ -123,6 +125,7 @@ def pack_lot(sizes: np.ndarray, capacity: int) -> np.ndarray:
 
 
 def _pack(window: int):
+    @lean
     def run(key: tuple, lot: pd.DataFrame) -> pd.DataFrame:
         lot = lot.sort_values("row").reset_index(drop=True)
         sizes = lot["length"].to_numpy()

@@ -27,6 +27,7 @@ from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.wordcodes import worker_memo
+from timeplane.llm.workers import lean
 
 MARK = "▁"
 
@@ -177,6 +178,7 @@ def _stretch_coder(vocab: Vocabulary):
 
 
 def _encode(path: str):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = Vocabulary.read(path)
         memo = worker_memo(("pieces", path), lambda: _stretch_coder(vocab))
@@ -188,10 +190,10 @@ def _encode(path: str):
             ids = ids.astype(np.int32)
             text = decode_bytes(vocab, ids)
             text_upto = np.concatenate([[0], np.cumsum(vocab.text_len[ids])])[upto]
-            total = np.concatenate([[0.0], np.cumsum(vocab.scores[ids])])[upto]
+            total = ta.sums_by_document(vocab.scores[ids], upto)
             same = [np.array_equal(text[text_upto[d] : text_upto[d + 1]], data[off[d] : off[d + 1]]) for d in range(batch.num_rows)]
             lists = pa.ListArray.from_arrays(pa.array(upto, pa.int32()), pa.array(ids, pa.int32()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), lists, pa.array(np.diff(upto), pa.int64()), pa.array(np.diff(total), pa.float64()), pa.array(same, pa.bool_())], ["doc_id", "ids", "n_ids", "score", "round_trip"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), lists, pa.array(np.diff(upto), pa.int64()), pa.array(total, pa.float64()), pa.array(same, pa.bool_())], ["doc_id", "ids", "n_ids", "score", "round_trip"])
 
     return run
 
@@ -207,6 +209,7 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path
 
 
 def _decode(path: str):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab = Vocabulary.read(path)
         for batch in batches:

@@ -1,7 +1,8 @@
 """Sorted arrays in the shared folder, written once by tasks and memory-mapped by workers.
 
 Files are written under another name and moved into place, so a task that runs twice leaves the same file. Where the
-shared folder is no mounted one, readers fetch a file through pyarrow's file systems into their own temporary folder.
+shared folder is no mounted one, readers fetch a file through pyarrow's file systems into their own temporary folder,
+where it has a name only until it is mapped.
 """
 
 from __future__ import annotations
@@ -14,7 +15,7 @@ import uuid
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 from timeplane.plans.lineage import shared_folder
 
@@ -40,8 +41,17 @@ class SharedArrays:
         if (folder := _local(made.uri)) is not None:
             os.makedirs(folder, exist_ok=True)
             atexit.register(shutil.rmtree, folder, ignore_errors=True)
+        else:
+            atexit.register(made._remove)
         return made
 
+    def _remove(self) -> None:
+        from pyarrow import fs
+
+        system, path = fs.FileSystem.from_uri(self.uri)
+        if system.get_file_info(path).type == fs.FileType.Directory:
+            system.delete_dir(path)
+
     def __getstate__(self):
         return {"uri": self.uri, "mapped": {}}
 
@@ -59,26 +69,31 @@ class SharedArrays:
             out.write(np.ascontiguousarray(array).view(np.uint8))
 
     def read(self, name: str, dtype) -> np.ndarray:
-        """The array, mapped; empty if it was never written or has no items."""
-        if name in self.mapped:
-            return self.mapped[name]
-        path = f"{folder}/{name}" if (folder := _local(self.uri)) is not None else self._fetch(name)
-        empty = path is None or not os.path.exists(path) or not os.path.getsize(path)
-        self.mapped[name] = got = np.zeros(0, dtype) if empty else np.memmap(path, dtype=dtype, mode="r")
-        return got
-
-    def _fetch(self, name: str) -> str | None:
+        """The array, mapped. A file that is missing is an error: every shard is written, be it empty."""
+        if name not in self.mapped:
+            folder = _local(self.uri)
+            path = f"{folder}/{name}" if folder is not None else self._fetch(name)
+            self.mapped[name] = np.memmap(path, dtype=dtype, mode="r") if os.path.getsize(path) else np.zeros(0, dtype)
+            if folder is None:
+                os.unlink(path)  # its bytes stay for as long as they are mapped
+        return self.mapped[name]
+
+    def _fetch(self, name: str) -> str:
         from pyarrow import fs
 
         system, path = fs.FileSystem.from_uri(f"{self.uri}/{name}")
-        if system.get_file_info(path).type == fs.FileType.NotFound:
-            return None
         handle, here = tempfile.mkstemp(prefix="arrays-")
         with system.open_input_file(path) as source, os.fdopen(handle, "wb") as out:
             shutil.copyfileobj(source, out)
         return here
 
 
+def with_every_shard(blocks: DataFrame, shards: int) -> DataFrame:
+    """One empty block more for each shard, so that its arrays are written even if no row falls into it."""
+    empty = [tuple(s if f.name == "shard" else bytearray() for f in blocks.schema.fields) for s in range(shards)]
+    return blocks.unionAll(blocks.sparkSession.createDataFrame(empty, blocks.schema))
+
+
 def shard_of(names: np.ndarray, shards: int) -> np.ndarray:
     """Equal ranges of the 64-bit space, so that shards in order are one sorted array."""
     return ((names >> U64(32)) * U64(shards) >> U64(32)).astype(np.int64)

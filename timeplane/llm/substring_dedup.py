@@ -33,7 +33,8 @@ from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.ngram_lm import BLOCK_SCHEMA, _blocks, _merged
-from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes
+from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes, with_every_shard
+from timeplane.llm.workers import lean
 
 U64 = np.uint64
 SLICE = 1 << 20
@@ -86,6 +87,7 @@ def anchors(sums: np.ndarray, off: np.ndarray, geo: Geometry) -> tuple[np.ndarra
 
 
 def _count_anchors(shards: int, geo: Geometry):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts, held = [], [], 0
         for _, data, off in ta.slices(batches, limit=SLICE):
@@ -109,6 +111,7 @@ def _count_anchors(shards: int, geo: Geometry):
 
 
 def _keep_repeated(files: SharedArrays):
+    @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         names, counts = _merged(blocks)
         files.write(f"anchors-{key[0]}", names[counts >= 2])
@@ -147,6 +150,7 @@ def _ids(batch: pa.RecordBatch) -> np.ndarray:
 def _surroundings(ranked: Ranked):
     geo = ranked.geo
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, off in ta.slices(batches, limit=SLICE):
             sums = ta.prefix_sums(data, False)
@@ -229,6 +233,7 @@ def leaves_document(text: np.ndarray, geo: Geometry) -> np.ndarray:
 
 
 def _settle(files: SharedArrays, geo: Geometry, most: int = 20_000):
+    @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         names = np.concatenate([unpack_sorted(b) for b in blocks["names"]])
         around = np.concatenate([unplanes(b, U64) for b in blocks["around"]])
@@ -283,9 +288,9 @@ def rank_positions(docs: DataFrame, geo: Geometry) -> Ranked:
     spark = docs.sparkSession
     shards = max(8, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
     files = SharedArrays.create(spark, "anchors")
-    docs.select("text").mapInArrow(_count_anchors(shards, geo), BLOCK_SCHEMA).groupBy("shard").applyInPandas(_keep_repeated(files), "shard int, n long").agg(F.sum("n")).collect()
+    with_every_shard(docs.select("text").mapInArrow(_count_anchors(shards, geo), BLOCK_SCHEMA), shards).groupBy("shard").applyInPandas(_keep_repeated(files), "shard int, n long").agg(F.sum("n")).collect()
     ranked = Ranked(files, shards, geo)
-    docs.mapInArrow(_surroundings(ranked), SURROUNDING_SCHEMA).groupBy("shard").applyInPandas(_settle(files, geo), "shard int, n long").agg(F.sum("n")).collect()
+    with_every_shard(docs.mapInArrow(_surroundings(ranked), SURROUNDING_SCHEMA), shards).groupBy("shard").applyInPandas(_settle(files, geo), "shard int, n long").agg(F.sum("n")).collect()
     return ranked
 
 
@@ -317,6 +322,7 @@ def removed_bytes(ranked: Ranked, ids: np.ndarray, data: np.ndarray, off: np.nda
 
 
 def _strip(ranked: Ranked, with_text: bool):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, off in ta.slices(batches, limit=SLICE):
             gone = removed_bytes(ranked, _ids(batch), data, off)

@@ -6,13 +6,14 @@ document, never the partition.
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 U64 = np.uint64
 
 _MULT = 0x9E3779B97F4A7C15
@@ -37,6 +38,7 @@ _TABLES = {True: _byte_table(True), False: _byte_table(False)}
 _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
 _powers: dict[int, np.ndarray] = {}
+PLACES = 256
 
 
 def powers(base: int, n: int) -> np.ndarray:
@@ -51,8 +53,15 @@ def powers(base: int, n: int) -> np.ndarray:
     return have[:n]
 
 
+def forget_powers() -> None:
+    """Drops what is beyond a usual slice."""
+    for base in [b for b, kept in _powers.items() if len(kept) > SLICE_BYTES + (SLICE_BYTES >> 2)]:
+        del _powers[base]
+
+
 def prefix_sums(data: np.ndarray, lower: bool) -> np.ndarray:
-    """Running polynomial sums: a substring's name is a difference of two, scaled back to its start."""
+    """Running polynomial sums: a substring's name is a difference of two, scaled back to its start. For short substrings
+    only: over a thousand letters and more, regular patterns could meet modulo 2**64."""
     n = len(data)
     out = np.zeros(n + 1, dtype=U64)
     np.cumsum(_TABLES[lower][data] * powers(_MULT, n), out=out[1:])
@@ -121,8 +130,37 @@ def words(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
     return starts, ends, np.searchsorted(starts, off)
 
 
+@functools.cache
+def _placed(lower: bool) -> np.ndarray:
+    """A number for each place (modulo PLACES) and byte."""
+    codes = np.arange(256, dtype=U64)
+    if lower:
+        codes[65:91] += U64(32)
+    places = mix64(np.arange(1, PLACES + 1, dtype=U64) * U64(0x9E3779B97F4A7C15))
+    return mix64(places[:, None] + mix64(codes * U64(0xD1342543DE82EF95) + U64(1))).ravel()
+
+
 def word_names(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool) -> np.ndarray:
-    return span_names(prefix_sums(data, lower), starts, ends)
+    """64-bit names of spans that don't overlap, in order, none of them empty.
+
+    A name is a sum of numbers picked by byte and place, so no regular pattern in long spans makes two sums equal;
+    different spans share a name with the chance of random 64-bit numbers.
+    """
+    if not len(starts):
+        return np.zeros(0, U64)
+    lengths = ends - starts
+    total = int(lengths.sum())
+    kind = np.int32 if max(total, len(data)) < 1 << 31 else np.int64
+    heads = np.cumsum(lengths) - lengths
+    at = np.arange(total, dtype=kind)
+    bytes_ = data if total == len(data) else data[at + np.repeat((starts - heads).astype(kind), lengths)]
+    at -= np.repeat(heads.astype(kind), lengths)
+    values = _placed(lower)[((at & (PLACES - 1)) << 8) | bytes_]
+    if int(lengths.max()) > PLACES:
+        rounds = mix64(np.arange(int(lengths.max()) // PLACES + 1, dtype=U64) + U64(0x632BE59BD9B4E019)) | U64(1)
+        rounds[0] = 1  # words of up to PLACES bytes have one name, whatever else is in the slice
+        values *= rounds[at >> 8]
+    return mix64(np.add.reduceat(values, heads) + lengths.astype(U64) * U64(0xA24BAED4963EE407))
 
 
 def shingle_names(names: np.ndarray, first: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -143,6 +181,15 @@ def shingle_names(names: np.ndarray, first: np.ndarray, width: int) -> tuple[np.
     return mix64(np.concatenate([total, np.array(extra, dtype=U64)])), np.concatenate([doc, short])
 
 
+def sums_by_document(values: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """Sums of the values (rows of numbers) of each document; they don't depend on how documents are sliced."""
+    out = np.zeros((len(first) - 1, *values.shape[1:]), values.dtype)
+    full = np.flatnonzero(np.diff(first) > 0)
+    if len(full):
+        out[full] = np.add.reduceat(values, first[full], axis=0)
+    return out
+
+
 def take_ranges(flat: np.ndarray, begins: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """flat[begins[0]:begins[0]+lengths[0]], then the next range, and so on, as one array."""
     total = int(lengths.sum())

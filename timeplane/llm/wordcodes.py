@@ -7,6 +7,7 @@ words by 64 bits, codes only names that the worker has not met, and gathers the
 from __future__ import annotations
 
 from collections.abc import Callable
+from itertools import chain
 
 import numpy as np
 
@@ -24,47 +25,74 @@ def worker_memo(key: tuple, make: Callable[[], Callable[[list[str]], list]]) ->
     return _memos[key]
 
 
+class Slots:
+    """Numbers of 64-bit names in the order of their first coming, in sorted arrays: 12 bytes a name."""
+
+    def __init__(self):
+        self.names, self.slots = np.zeros(0, np.uint64), np.zeros(0, np.int32)
+
+    def __len__(self) -> int:
+        return len(self.names)
+
+    def find(self, names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Slots of ascending distinct names, -1 for new ones, and where these belong."""
+        if not len(self.names):
+            return np.full(len(names), -1, np.int64), np.zeros(len(names), np.int64)
+        at = np.searchsorted(self.names, names)
+        inside = np.minimum(at, len(self.names) - 1)
+        return np.where(self.names[inside] == names, self.slots[inside], -1).astype(np.int64), at
+
+    def add(self, names: np.ndarray, at: np.ndarray) -> np.ndarray:
+        new = np.arange(len(self.names), len(self.names) + len(names))
+        self.slots = np.insert(self.slots, at, new.astype(np.int32))
+        self.names = np.insert(self.names, at, names)
+        return new
+
+
+def grown(array: np.ndarray, n: int) -> np.ndarray:
+    """The array with room for n items and a half more, if it has less."""
+    if n <= len(array):
+        return array
+    out = np.zeros((n + n // 2, *array.shape[1:]), array.dtype)
+    out[: len(array)] = array
+    return out
+
+
 class WordMemo:
     """Flat ids of the words met so far, forgotten as a whole when it holds ``most`` words or 8 times as many ids."""
 
-    def __init__(self, code: Callable[[list[str]], list], most: int = 1_200_000):
+    def __init__(self, code: Callable[[list[str]], list], most: int = 1_000_000):
         self.code, self.most = code, most
         self._clear()
 
     def _clear(self) -> None:
-        self.slot: dict[int, int] = {}
-        self.flat = np.zeros(1 << 16, dtype=np.uint32)
-        self.begin = np.zeros(1 << 14, dtype=np.int64)
-        self.length = np.zeros(1 << 14, dtype=np.int64)
-        self.n, self.used = 0, 0
-
-    def _grow(self, words: int, ids: int) -> None:
-        while self.n + words > len(self.begin):
-            self.begin, self.length = np.concatenate([self.begin, np.zeros_like(self.begin)]), np.concatenate([self.length, np.zeros_like(self.length)])
-        while self.used + ids > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-
-    def _learn(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, at: np.ndarray, keys: list[int], new: list[int]) -> None:
-        spans = at[new]
-        coded = self.code([data[a:b].tobytes().decode("utf-8") for a, b in zip(starts[spans].tolist(), ends[spans].tolist(), strict=True)])
-        lengths = np.fromiter(map(len, coded), np.int64, len(coded))
-        self._grow(len(new), total := int(lengths.sum()))
-        self.flat[self.used : self.used + total] = np.fromiter((i for ids in coded for i in ids), np.uint32, total)
-        self.begin[self.n : self.n + len(new)] = self.used + np.cumsum(lengths) - lengths
-        self.length[self.n : self.n + len(new)] = lengths
-        self.slot.update(zip([keys[i] for i in new], range(self.n, self.n + len(new)), strict=True))
-        self.n, self.used = self.n + len(new), self.used + total
+        self.slots, self.used = Slots(), 0
+        self.flat, self.begin, self.length = np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int32)
+
+    def _learn(self, raw: bytes, starts: list[int], ends: list[int]) -> None:
+        """Codes the words that take the next slots."""
+        n = len(self.slots) - len(starts)
+        self.begin, self.length = grown(self.begin, len(self.slots)), grown(self.length, len(self.slots))
+        for lo in range(0, len(starts), PORTION):
+            coded = self.code([raw[a:b].decode("utf-8") for a, b in zip(starts[lo : lo + PORTION], ends[lo : lo + PORTION], strict=True)])
+            lengths = np.fromiter(map(len, coded), np.int64, len(coded))
+            total = int(lengths.sum())
+            self.flat = grown(self.flat, self.used + total)
+            self.flat[self.used : self.used + total] = np.fromiter(chain.from_iterable(coded), np.uint32, total)
+            here = slice(n + lo, n + lo + len(coded))
+            self.begin[here], self.length[here] = self.used + np.cumsum(lengths) - lengths, lengths
+            self.used += total
 
     def ids(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all words in order, and how many each word has."""
-        if self.n > self.most or self.used > 8 * self.most:
+        if len(self.slots) > self.most or self.used > 8 * self.most:
             self._clear()
-        distinct, at, inverse = np.unique(names, return_index=True, return_inverse=True)
-        keys = distinct.tolist()
-        new = [i for i, k in enumerate(keys) if k not in self.slot]
-        if new:
-            for i in range(0, len(new), PORTION):
-                self._learn(data, starts, ends, at, keys, new[i : i + PORTION])
-        slots = np.fromiter(map(self.slot.__getitem__, keys), np.int64, len(keys))[inverse]
-        lengths = self.length[slots]
+        distinct, first, inverse = np.unique(names, return_index=True, return_inverse=True)
+        slots, at = self.slots.find(distinct)
+        new = np.flatnonzero(slots < 0)
+        if len(new):
+            slots[new] = self.slots.add(distinct[new], at[new])
+            self._learn(data.tobytes(), starts[first[new]].tolist(), ends[first[new]].tolist())
+        slots = slots[inverse]
+        lengths = self.length[slots].astype(np.int64)
         return ta.take_ranges(self.flat, self.begin[slots], lengths), lengths
