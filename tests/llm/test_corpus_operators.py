@@ -341,8 +341,10 @@ def test_repeats_of_mixed_surroundings(spark):
     parts = ["".join(r.choice("abcdé ") for _ in range(n)) for n in (49, 50, 51, 73, 74, 75, 120, 400)]
     rows = [(i, "".join(r.choice(parts) if r.random() < 0.7 else "".join(r.choice("xyz") for _ in range(r.randrange(40))) for _ in range(r.randrange(6)))) for i in range(120)]
     docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
-    got = Counter((x.doc_id, x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in substring_dedup.strip_repeats(docs).collect())
-    assert got == brute_repeats(rows)
+    want = brute_repeats(rows)
+    for crowd in (substring_dedup.CROWD, 5, 0):  # also with some and with all strings dealt one by one
+        got = Counter((x.doc_id, x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in substring_dedup.strip_repeats(docs, crowd=crowd).collect())
+        assert got == want
 
 
 @pytest.mark.parametrize("name", ["awkward", "small"])

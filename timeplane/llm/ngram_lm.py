@@ -522,7 +522,7 @@ class Model:
 
 
 @contextmanager
-def _short_shuffles(spark: SparkSession) -> Iterator[None]:
+def short_shuffles(spark: SparkSession) -> Iterator[None]:
     """Inside, the shuffle files of a step go when the step has ended: what follows reads the arrays alone."""
     name = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
     before = spark.conf.get(name, None)
@@ -537,7 +537,7 @@ def train(texts: DataFrame, order: int = 2) -> Model:
     """texts: one column ``text``. Counts every row; the driver gets a few numbers for each shard."""
     if order not in (2, 3):
         raise ValueError("the order is 2 or 3")
-    with _short_shuffles(texts.sparkSession):
+    with short_shuffles(texts.sparkSession):
         return _train(texts, order)
 
 

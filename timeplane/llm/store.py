@@ -15,6 +15,7 @@ import uuid
 from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 from timeplane.plans.lineage import shared_folder
@@ -115,6 +116,16 @@ def unplanes(data: bytes, dtype) -> np.ndarray:
     return np.ascontiguousarray(flat.T).view(dtype).ravel()
 
 
+def squeeze(data: bytes) -> bytes:
+    """Compressed more closely than shuffles do it by themselves."""
+    return len(data).to_bytes(8, "little") + (pa.compress(data, codec="zstd", asbytes=True) if data else b"")
+
+
+def unsqueeze(data: bytes) -> bytes:
+    size = int.from_bytes(data[:8], "little")
+    return pa.decompress(memoryview(data)[8:], decompressed_size=size, codec="zstd", asbytes=True) if size else b""
+
+
 def pack_sorted(keys: np.ndarray) -> bytes:
     return planes(np.diff(keys, prepend=U64(0)))
 

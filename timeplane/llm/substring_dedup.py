@@ -11,8 +11,14 @@ alone. Only these positions ("anchors", about one in thirteen) are ranked, since
    once per distinct surrounding with its smallest document. Where an anchor has one surrounding only, all its strings
    are settled. The others are ranked on by doubling: 8 bytes, then pairs of ranks at offset 8, 16 and 18 give the
    ranks of 16, 32 and 50 bytes; positions drop out as soon as their rank is unique. A shard's sorts see whole
-   surroundings, so pairs of ranks are local to it, and ranks compare content and can't collide.
-3. A third read looks its surroundings up and marks bytes.
+   surroundings, so pairs of ranks are local to it, and ranks compare content.
+   An anchor of more than ``crowd`` occurrences would gather in one shard: its strings are sent one by one instead, dealt
+   by string, and ranked by doubling there.
+3. A third read looks its surroundings (or strings) up and marks bytes.
+
+Ranks compare bytes; what is counted in step 1 and looked up in step 3 are 64-bit names of byte strings. Among n distinct
+strings the chance that any two share a name is about n * n / 2**65: one in a thousand for 2 * 10**8, and to be expected
+beyond 6 * 10**9, where a wrongly found name removes a string of 50 bytes.
 
 Defined results: a null text counts as empty; texts shorter than 50 bytes lose nothing; rows with the same id don't
 remove each other; null ids count as larger than all others; what is left may end inside a character, hence bytes;
@@ -32,14 +38,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
-from timeplane.llm.ngram_lm import BLOCK_SCHEMA, _blocks, _merged
-from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes, with_every_shard
+from timeplane.llm.ngram_lm import BLOCK_SCHEMA, _blocks, _merged, short_shuffles
+from timeplane.llm.store import SharedArrays, by_shard, look_up, planes, shard_of, squeeze, sum_by_key, unplanes, unsqueeze, with_every_shard
 from timeplane.llm.workers import lean
 
 U64 = np.uint64
 SLICE = 1 << 20
-HELD = 1_000_000
+HELD = 500_000
 PAD = 255  # no byte of UTF-8
+AHEAD = U64(0xB5297A4D3F84D5B5)
+CROWD = 20_000
 LAST = np.iinfo(np.int64).max
 
 
@@ -83,7 +91,8 @@ def anchors(sums: np.ndarray, off: np.ndarray, geo: Geometry) -> tuple[np.ndarra
     edge = np.zeros(geo.starts - 1, U64)
     high = _sliding(np.concatenate([edge, low, edge]), geo.starts, np.maximum)
     pos = np.flatnonzero((high[: len(names)] == names) & (names > 0))
-    return pos, names[pos], np.searchsorted(off, pos, side="right") - 1
+    # Anchors have small names; mixed once more (one to one), they spread evenly over the shards.
+    return pos, ta.mix64(names[pos]), np.searchsorted(off, pos, side="right") - 1
 
 
 def _count_anchors(shards: int, geo: Geometry):
@@ -101,20 +110,21 @@ def _count_anchors(shards: int, geo: Geometry):
             held += len(k)
             if held > HELD:
                 k, c = sum_by_key(np.concatenate(keys), np.concatenate(counts))
-                yield _blocks(k, np.minimum(c, 2), shard_of(k, shards), shards)
+                yield _blocks(k, c, shard_of(k, shards), shards)
                 keys, counts, held = [], [], 0
         if held:
             k, c = sum_by_key(np.concatenate(keys), np.concatenate(counts))
-            yield _blocks(k, np.minimum(c, 2), shard_of(k, shards), shards)
+            yield _blocks(k, c, shard_of(k, shards), shards)
 
     return run
 
 
-def _keep_repeated(files: SharedArrays):
+def _keep_repeated(files: SharedArrays, crowd: int):
     @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         names, counts = _merged(blocks)
-        files.write(f"anchors-{key[0]}", names[counts >= 2])
+        files.write(f"anchors-{key[0]}", names[(counts >= 2) & (counts <= crowd)])
+        files.write(f"crowded-{key[0]}", names[counts > crowd])
         return pd.DataFrame({"shard": [key[0]], "n": [int((counts >= 2).sum())]})
 
     return run
@@ -127,58 +137,82 @@ class Ranked:
     geo: Geometry
 
     def repeated(self, sums: np.ndarray, off: np.ndarray):
-        """Anchors of a slice that are not unique: position, name, document, name of the surrounding bytes."""
+        """Anchors of a slice that are not unique, without the crowded ones: position, name, document, name of the
+        surrounding bytes. And the strings over crowded anchors: where they begin, document, name."""
         geo = self.geo
         pos, names, doc = anchors(sums, off, geo)
         order = np.argsort(names, kind="stable")
         at = by_shard(shard_of(names[order], self.shards), self.shards)
-        keep = np.zeros(len(names), bool)
+        keep, crowded = np.zeros(len(names), bool), np.zeros(len(names), bool)
         for s in np.flatnonzero(np.diff(at)):
             part = order[at[s] : at[s + 1]]
             keep[part] = look_up(self.files.read(f"anchors-{s}", U64), names[part]) >= 0
+            crowded[part] = look_up(self.files.read(f"crowded-{s}", U64), names[part]) >= 0
+        starts = (pos[crowded][:, None] - np.arange(geo.starts)).ravel()
+        owners = np.repeat(doc[crowded], geo.starts)
+        inside = (starts >= off[owners]) & (starts + geo.span <= off[owners + 1])
+        starts, fresh = np.unique(starts[inside], return_index=True)
+        strings = starts, owners[inside][fresh], ta.span_names(sums, starts, starts + geo.span)
         pos, names, doc = pos[keep], names[keep], doc[keep]
         begin = pos - geo.starts + 1
         lo, hi = np.maximum(begin, off[doc]), np.minimum(begin + geo.around, off[doc + 1])
-        around = ta.mix64(ta.span_names(sums, lo, hi) + (lo - begin).astype(U64) * U64(0xB5297A4D3F84D5B5))
-        return pos, names, doc, around
+        around = ta.mix64(ta.span_names(sums, lo, hi) + (lo - begin).astype(U64) * AHEAD)
+        return pos, names, doc, around, strings
+
+
+def row_names(text: np.ndarray, geo: Geometry) -> tuple[np.ndarray, np.ndarray]:
+    """The names of the anchors and of the surroundings, from rows of surrounding bytes."""
+    inside = text != PAD
+    upto = np.cumsum(np.where(inside, ta.byte_numbers(text), U64(0)) * ta.powers(ta.MULTIPLIER, geo.around), axis=1, dtype=U64)
+    back, at, lead = ta.powers(ta.INVERSE, geo.around), geo.starts - 1, inside.argmax(axis=1)
+    run = upto[:, at + geo.run - 1] - (upto[:, at - 1] if at else U64(0))
+    names = ta.mix64(ta.finished(run * back[at], geo.run))
+    return names, ta.mix64(ta.finished(upto[:, -1] * back[lead], inside.sum(axis=1)) + lead.astype(U64) * AHEAD)
 
 
 def _ids(batch: pa.RecordBatch) -> np.ndarray:
     return np.array([LAST if i is None else i for i in batch.column(0).to_pylist()], np.int64)
 
 
+def _first_of_equals(ids: np.ndarray, last: np.ndarray, *keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The row of smallest id of each group of equal keys, in order of the keys, and the group's largest ``last``."""
+    order = np.lexsort((ids, *keys))
+    fresh = np.zeros(len(order), bool)
+    fresh[:1] = True
+    for key in keys:
+        fresh[1:] |= key[order][1:] != key[order][:-1]
+    return order[fresh], np.maximum.reduceat(last[order], np.flatnonzero(fresh)) if len(order) else last
+
+
 def _surroundings(ranked: Ranked):
-    geo = ranked.geo
+    """Shards from ``ranked.shards`` on hold the strings over crowded anchors, dealt by string."""
+    geo, shards = ranked.geo, ranked.shards
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, data, off in ta.slices(batches, limit=SLICE):
             sums = ta.prefix_sums(data, False)
-            pos, names, doc, around = ranked.repeated(sums, off)
+            pos, names, doc, around, (starts, owner, strings) = ranked.repeated(sums, off)
             del sums
-            ids = _ids(batch)[doc]
-            order = np.lexsort((ids, around, names))
-            pos, names, doc, around, ids = (x[order] for x in (pos, names, doc, around, ids))
-            fresh = np.ones(len(names), bool)
-            fresh[1:] = (names[1:] != names[:-1]) | (around[1:] != around[:-1])
-            last = np.maximum.reduceat(ids, np.flatnonzero(fresh)) if len(ids) else ids
-            pos, names, doc, around, ids = (x[fresh] for x in (pos, names, doc, around, ids))
-            at = by_shard(shard_of(names, ranked.shards), ranked.shards)
-            cols: list[list] = [[], [], [], [], [], []]
-            for s in np.flatnonzero(np.diff(at)).tolist():
-                part = slice(at[s], at[s + 1])
-                place = (pos[part] - geo.starts + 1)[:, None] + np.arange(geo.around)
-                within = (place >= off[doc[part]][:, None]) & (place < off[doc[part] + 1][:, None])
-                text = np.where(within, data[np.clip(place, 0, len(data) - 1)], np.uint8(PAD))
-                for col, x in zip(cols, (s, pack_sorted(names[part]), planes(around[part]), planes(ids[part]), planes(last[part]), text.tobytes()), strict=True):
-                    col.append(x)
-            kinds = [pa.int32(), *[pa.binary()] * 5]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["shard", "names", "around", "ids", "last", "text"])
+            every = _ids(batch)
+            rows = []
+            for base, begin, width, d, keys in ((0, pos - geo.starts + 1, geo.around, doc, (around, names)), (shards, starts, geo.span, owner, (strings,))):
+                first, last = _first_of_equals(every[d], every[d], *keys)
+                begin, d, ids = begin[first].astype(np.int32), d[first], every[d[first]]
+                at = by_shard(shard_of(keys[-1][first], shards), shards)
+                for s in np.flatnonzero(np.diff(at)).tolist():
+                    part = slice(at[s], at[s + 1])
+                    place = begin[part, None] + np.arange(width, dtype=np.int32)
+                    within = (place >= off[d[part]][:, None]) & (place < off[d[part] + 1][:, None])
+                    text = np.where(within, data[np.clip(place, 0, len(data) - 1)], np.uint8(PAD))
+                    rows.append((base + s, squeeze(text.tobytes()), squeeze(planes(ids[part])), squeeze(planes(last[part] - ids[part]))))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), [pa.int32(), *[pa.binary()] * 3], strict=True)], ["shard", "text", "ids", "more"])
 
     return run
 
 
-SURROUNDING_SCHEMA = "shard int, names binary, around binary, ids binary, last binary, text binary"
+SURROUNDING_SCHEMA = "shard int, text binary, ids binary, more binary"
 
 
 def _next_rank(left: np.ndarray, right: np.ndarray) -> np.ndarray:
@@ -232,36 +266,72 @@ def leaves_document(text: np.ndarray, geo: Geometry) -> np.ndarray:
     return padded[:, geo.span :] > padded[:, : -geo.span]
 
 
-def _settle(files: SharedArrays, geo: Geometry, most: int = 20_000):
+def _portions(keys: np.ndarray, most: int) -> Iterator[slice]:
+    """Runs of ascending keys of about ``most`` items, and always all items of a key."""
+    i = 0
+    while i < len(keys):
+        j = min(i + most, len(keys))
+        if j < len(keys):
+            first = int(np.searchsorted(keys, keys[j]))
+            j = first if first > i else int(np.searchsorted(keys, keys[j], side="right"))
+        yield slice(i, j)
+        i = j
+
+
+def _gathered(blocks: pd.DataFrame, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    text = np.frombuffer(b"".join(unsqueeze(b) for b in blocks["text"] if len(b)), np.uint8).reshape(-1, width)
+    ids, more = (np.frombuffer(b"".join(unplanes(unsqueeze(b), np.int64).tobytes() for b in blocks[c] if len(b)), np.int64) for c in ("ids", "more"))
+    return text, ids, ids + more
+
+
+def _settle_strings(files: SharedArrays, geo: Geometry, shard: int, blocks: pd.DataFrame, most: int) -> int:
+    """Strings over crowded anchors: the name of each that two documents have, and the smaller document."""
+    whole = Geometry(geo.span, geo.span)
+    text, ids, last = _gathered(blocks, geo.span)
+    names = np.concatenate([np.zeros(0, U64), *[ta.finished_rows(text[i : i + most]) for i in range(0, len(text), most)]])
+    order = np.argsort(names, kind="stable")
+    kept, least = [np.zeros(0, U64)], [np.zeros(0, np.int64)]
+    for part in _portions(names[order], most):
+        here = order[part]
+        rank = ranks_by_doubling(text[here], whole)[:, 0]
+        rank = np.where(rank >= 0, rank, len(here) + np.arange(len(here)))
+        _, group = np.unique(rank, return_inverse=True)
+        low, high = np.full(len(here), LAST), np.full(len(here), np.iinfo(np.int64).min)
+        np.minimum.at(low, group, ids[here])
+        np.maximum.at(high, group, last[here])
+        _, first = np.unique(group, return_index=True)
+        first = np.sort(first[high[group[first]] > low[group[first]]])
+        kept.append(names[here[first]])
+        least.append(low[group[first]])
+    files.write(f"strings-{shard}", np.concatenate(kept))
+    files.write(f"string_ids-{shard}", np.concatenate(least))
+    return len(names)
+
+
+def _settle(files: SharedArrays, geo: Geometry, shards: int, most: int = 8_000):
     @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
-        names = np.concatenate([unpack_sorted(b) for b in blocks["names"]])
-        around = np.concatenate([unplanes(b, U64) for b in blocks["around"]])
-        ids = np.concatenate([unplanes(b, np.int64) for b in blocks["ids"]])
-        last = np.concatenate([unplanes(b, np.int64) for b in blocks["last"]])
-        text = np.concatenate([np.frombuffer(b, np.uint8).reshape(-1, geo.around) for b in blocks["text"]])
-        order = np.lexsort((ids, around, names))
-        names, around, ids, last = names[order], around[order], ids[order], last[order]
-        fresh = np.ones(len(names), bool)
-        fresh[1:] = (names[1:] != names[:-1]) | (around[1:] != around[:-1])
-        shared = np.maximum.reduceat(last, np.flatnonzero(fresh)) > ids[fresh]
-        names, around, ids, order = names[fresh], around[fresh], ids[fresh], order[fresh]
-        head = np.flatnonzero(np.concatenate([[True], names[1:] != names[:-1]]))
-        size = np.diff(np.append(head, len(names)))
+        shard = int(key[0])
+        if shard >= shards:
+            return pd.DataFrame({"shard": [shard], "n": [_settle_strings(files, geo, shard - shards, blocks, most)]})
+        text, ids, last = _gathered(blocks, geo.around)
+        del blocks
+        found = [row_names(text[i : i + most], geo) for i in range(0, len(text), most)]
+        names, around = (np.concatenate([np.zeros(0, U64), *x]) for x in zip(*found, strict=True)) if found else (np.zeros(0, U64),) * 2
+        first, high = _first_of_equals(ids, last, around, names)
+        shared = high > ids[first]
+        names, around, ids, order = names[first], around[first], ids[first], first
+        begin = np.flatnonzero(np.concatenate([np.ones(min(1, len(names)), bool), names[1:] != names[:-1]]))
+        size = np.diff(np.append(begin, len(names)))
         single = np.repeat(size == 1, size)
         up = np.argsort(around[single], kind="stable")
-        files.write(f"single-{key[0]}", around[single][up])
-        files.write(f"single_ids-{key[0]}", ids[single][up])
+        files.write(f"single-{shard}", around[single][up])
+        files.write(f"single_ids-{shard}", ids[single][up])
         many = np.flatnonzero(~single)
-        group = np.repeat(np.arange(len(head)), size)[many]
+        group = np.repeat(np.arange(len(begin)), size)[many]
         settled, least = [], []
-        i = 0
-        while i < len(many):
-            j = min(i + most, len(many))
-            if j < len(many):  # whole anchors only
-                first = int(np.searchsorted(group, group[j]))
-                j = first if first > i else int(np.searchsorted(group, group[j], side="right"))
-            part = many[i:j]
+        for piece in _portions(group, most):
+            part = many[piece]
             rank = (ranks_by_doubling if len(part) <= most else ranks_by_offset)(text[order[part]], geo)
             hit = rank >= 0
             low = np.full(int(rank.max(initial=-1)) + 1, LAST)
@@ -271,33 +341,36 @@ def _settle(files: SharedArrays, geo: Geometry, most: int = 20_000):
             out[hit] = low[rank[hit]]
             some = hit.any(axis=1) | shared[part]
             settled.append(around[part][some]), least.append(out[some])
-            i = j
         keys = np.concatenate([np.zeros(0, U64), *settled])
         values = np.concatenate([np.zeros((0, geo.starts), np.int64), *least])
+        del text, settled, least
         up = np.argsort(keys, kind="stable")
-        files.write(f"many-{key[0]}", keys[up])
-        files.write(f"many_ids-{key[0]}", values[up])
-        return pd.DataFrame({"shard": [key[0]], "n": [len(names)]})
+        files.write(f"many-{shard}", keys[up])
+        files.write(f"many_ids-{shard}", values[up])
+        return pd.DataFrame({"shard": [shard], "n": [len(names)]})
 
     return run
 
 
-def rank_positions(docs: DataFrame, geo: Geometry) -> Ranked:
+def rank_positions(docs: DataFrame, geo: Geometry, crowd: int = CROWD) -> Ranked:
     """docs: doc_id, text. The driver gets one row a shard. A task takes its shards one after the other, so more of them
-    than partitions keep its memory low."""
+    than partitions keep its memory low. Anchors of more than ``crowd`` occurrences are dealt by string."""
     spark = docs.sparkSession
-    shards = max(8, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
+    shards = max(8, 2 * int(spark.conf.get("spark.sql.shuffle.partitions")))
     files = SharedArrays.create(spark, "anchors")
-    with_every_shard(docs.select("text").mapInArrow(_count_anchors(shards, geo), BLOCK_SCHEMA), shards).groupBy("shard").applyInPandas(_keep_repeated(files), "shard int, n long").agg(F.sum("n")).collect()
-    ranked = Ranked(files, shards, geo)
-    with_every_shard(docs.mapInArrow(_surroundings(ranked), SURROUNDING_SCHEMA), shards).groupBy("shard").applyInPandas(_settle(files, geo), "shard int, n long").agg(F.sum("n")).collect()
+    with short_shuffles(spark):
+        counted = with_every_shard(docs.select("text").mapInArrow(_count_anchors(shards, geo), BLOCK_SCHEMA), shards)
+        counted.groupBy("shard").applyInPandas(_keep_repeated(files, crowd), "shard int, n long").agg(F.sum("n")).collect()
+        ranked = Ranked(files, shards, geo)
+        around = with_every_shard(docs.mapInArrow(_surroundings(ranked), SURROUNDING_SCHEMA), 2 * shards)
+        around.groupBy("shard").applyInPandas(_settle(files, geo, shards), "shard int, n long").agg(F.sum("n")).collect()
     return ranked
 
 
 def removed_bytes(ranked: Ranked, ids: np.ndarray, data: np.ndarray, off: np.ndarray) -> np.ndarray:
     """True for each byte of the slice that goes."""
     geo = ranked.geo
-    pos, names, doc, around = ranked.repeated(ta.prefix_sums(data, False), off)
+    pos, names, doc, around, (starts, owner, strings) = ranked.repeated(ta.prefix_sums(data, False), off)
     change = np.zeros(len(data) + 1, np.int64)
     order = np.lexsort((around, shard_of(names, ranked.shards)))
     pos, names, doc, around = (x[order] for x in (pos, names, doc, around))
@@ -318,6 +391,16 @@ def removed_bytes(ranked: Ranked, ids: np.ndarray, data: np.ndarray, off: np.nda
             row, k = np.nonzero(least < ids[doc[here]][:, None])
             np.add.at(change, begin[here[row]] + k, 1)
             np.add.at(change, begin[here[row]] + k + geo.span, -1)
+    order = np.argsort(strings, kind="stable")
+    at = by_shard(shard_of(strings[order], ranked.shards), ranked.shards)
+    for s in np.flatnonzero(np.diff(at)).tolist():
+        part = order[at[s] : at[s + 1]]
+        place = look_up(ranked.files.read(f"strings-{s}", U64), strings[part])
+        here = part[place >= 0]
+        if len(here):
+            later = here[ranked.files.read(f"string_ids-{s}", np.int64)[place[place >= 0]] < ids[owner[here]]]
+            np.add.at(change, starts[later], 1)
+            np.add.at(change, starts[later] + geo.span, -1)
     return np.cumsum(change)[:-1] > 0
 
 
@@ -339,9 +422,9 @@ def _strip(ranked: Ranked, with_text: bool):
     return run
 
 
-def strip_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", geo: Geometry | None = None, with_text: bool = False) -> DataFrame:
+def strip_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", geo: Geometry | None = None, with_text: bool = False, crowd: int = CROWD) -> DataFrame:
     """One row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, the kept bytes."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    ranked = rank_positions(rows, geo or Geometry())
+    ranked = rank_positions(rows, geo or Geometry(), crowd)
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
     return rows.mapInArrow(_strip(ranked, with_text), schema + (", kept binary" if with_text else ""))

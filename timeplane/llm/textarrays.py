@@ -16,8 +16,8 @@ import pyarrow.compute as pc
 SLICE_BYTES = 2 << 20
 U64 = np.uint64
 
-_MULT = 0x9E3779B97F4A7C15
-_INV = pow(_MULT, -1, 1 << 64)
+MULTIPLIER = 0x9E3779B97F4A7C15
+INVERSE = pow(MULTIPLIER, -1, 1 << 64)
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -64,20 +64,34 @@ def prefix_sums(data: np.ndarray, lower: bool) -> np.ndarray:
     only: over a thousand letters and more, regular patterns could meet modulo 2**64."""
     n = len(data)
     out = np.zeros(n + 1, dtype=U64)
-    np.cumsum(_TABLES[lower][data] * powers(_MULT, n), out=out[1:])
+    np.cumsum(_TABLES[lower][data] * powers(MULTIPLIER, n), out=out[1:])
     return out
 
 
+def byte_numbers(data: np.ndarray) -> np.ndarray:
+    return _TABLES[False][data]
+
+
+def finished(scaled: np.ndarray, lengths) -> np.ndarray:
+    """Names from sums that are scaled to begin at place 0, and lengths."""
+    return mix64(scaled + np.asarray(lengths).astype(U64) * U64(0xA24BAED4963EE407))
+
+
+def finished_rows(rows: np.ndarray) -> np.ndarray:
+    """span_names of whole rows of bytes."""
+    return finished((byte_numbers(rows) * powers(MULTIPLIER, rows.shape[1])).sum(axis=1, dtype=U64), rows.shape[1])
+
+
 def span_names(sums: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """64-bit names of the byte spans [starts, ends)."""
-    inverse = powers(_INV, len(sums))
-    return mix64((sums[ends] - sums[starts]) * inverse[starts] + (ends - starts).astype(U64) * U64(0xA24BAED4963EE407))
+    inverse = powers(INVERSE, len(sums))
+    return finished((sums[ends] - sums[starts]) * inverse[starts], ends - starts)
 
 
 def run_names(sums: np.ndarray, width: int) -> np.ndarray:
     """span_names of all spans of ``width`` bytes, in order, with fewer copies."""
     out = sums[width:] - sums[:-width]
-    out *= powers(_INV, len(sums))[: len(out)]
+    out *= powers(INVERSE, len(sums))[: len(out)]
     out += U64(width * 0xA24BAED4963EE407 % (1 << 64))
     return mix64(out)
 
