@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import os
+import shutil
 import subprocess
 import sys
+from pathlib import Path
 
 import duckdb
 import pytest
@@ -43,16 +46,30 @@ def test_flagship(spark):
     assert entry_point.entry(spark).count() > 0
 
 
-def test_entry_without_the_optional_parts(tmp_path):
+@pytest.mark.parametrize("left", [(), ("corpus_pipeline.py",)])
+def test_entry_without_the_optional_parts(left, tmp_path):
+    """In a copy without the subpackage, its tests and, or not, the pipeline: the rest imports, registers and has a catalogue."""
+    home = Path(__file__).resolve().parents[1]
+    for part in ("timeplane", "tests", "__spark_entry__.py", "bench.py", "corpus_pipeline.py"):
+        if (home / part).is_dir():
+            shutil.copytree(home / part, tmp_path / part, ignore=shutil.ignore_patterns("__pycache__"))
+        elif (home / part).exists():
+            shutil.copy(home / part, tmp_path / part)
+    for folder in ("timeplane/llm", "tests/llm"):
+        shutil.rmtree(tmp_path / folder, ignore_errors=True)
+    if not left:
+        (tmp_path / "corpus_pipeline.py").unlink(missing_ok=True)
     code = """
-import importlib.util, sys
-find = importlib.util.find_spec
-importlib.util.find_spec = lambda name, *a: None if name.startswith(("timeplane.llm", "corpus_pipeline")) else find(name, *a)
-import __spark_entry__ as e
+import sys
+import __spark_entry__ as e, bench
+from timeplane import sqlapi, catalogue_relational
+from timeplane.streaming import joins
 names = e.queries()
-assert "join_slab_split" in names and not any(n.startswith("op") or n == "pipeline" for n in names), list(names)
+assert set(catalogue_relational.QUERIES) == set(names) and "join_slab_split" in names
 assert set(e.oracle_sql()) <= set(names)
-assert not any(m.startswith("timeplane.llm") for m in sys.modules)
+assert not any(m.startswith("timeplane.llm") or m == "corpus_pipeline" for m in sys.modules)
 """
-    done = subprocess.run([sys.executable, "-c", code], cwd=__file__.rsplit("/tests", 1)[0], capture_output=True, text=True, timeout=120)
+    done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path, capture_output=True, text=True, timeout=120, env={**os.environ, "PYTHONPATH": str(tmp_path)})
     assert done.returncode == 0, done.stderr
+    found = subprocess.run([sys.executable, "-m", "pytest", "tests", "-q", "--collect-only", "-p", "no:cacheprovider"], cwd=tmp_path, capture_output=True, text=True, timeout=120, env={**os.environ, "PYTHONPATH": str(tmp_path)})
+    assert found.returncode == 0, found.stdout + found.stderr

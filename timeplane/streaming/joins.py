@@ -12,15 +12,17 @@ from timeplane.joins.slab_split import branches
 from timeplane.sources.layout import append_clustered, write_clustered
 
 
-def slab_join(left: DataFrame, right: DataFrame, grid: Grid, moment: str, delay: str, longest: str) -> DataFrame:
+def slab_join(left: DataFrame, right: DataFrame, grid: Grid, moment: str, delay: str, longest: str, tick: str = "1 second") -> DataFrame:
     """Streams with long ``ts`` and ``te`` (closed rows only) and an event-time column ``moment`` for the watermark.
 
-    ``longest`` bounds the length of a row (an interval such as '600 seconds'), which lets state be dropped.
+    ``longest`` bounds the length of a row (an interval such as '600 seconds'), which lets state be dropped. Ticks are
+    floored, so two rows that meet may begin up to one ``tick`` further apart than that.
     """
     late = lambda d: d.withWatermark(moment, delay)
     pair = Pair.of(late(left), late(right), closure=grid.closure)
     a, b = F.col(f"{moment}_l"), F.col(f"{moment}_r")
-    near = (a >= b - F.expr(f"interval {longest}")) & (a <= b + F.expr(f"interval {longest}"))
+    apart = F.expr(f"interval {longest} + interval {tick}")
+    near = (a >= b - apart) & (a <= b + apart)
     out = None
     for l, r in branches(pair, grid):
         l, r = l.withColumnRenamed("slab", "slab_l"), r.withColumnRenamed("slab", "slab_r")
