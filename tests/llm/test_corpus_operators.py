@@ -517,3 +517,27 @@ def test_a_lost_array_is_an_error_and_an_empty_one_is_not(spark):
     assert not len(files.read("here-0", np.uint64))
     with pytest.raises(FileNotFoundError):
         files.read("here-1", np.uint64)
+
+
+def test_one_row_of_each_copy_stays(spark):
+    rows = [(1, "a b", "x"), (1, "a b", "y"), (1, "ab ", "z"), (2, "ab", "x"), (3, None, "x"), (None, "c", "x"), (None, "c", "y"), (4, "d", "x")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, __exact_n string")
+    got = exact_dedup.drop_copies(docs)
+    assert got.columns == docs.columns
+    assert sorted((str(r.doc_id), re.sub(r"\s", "", r.text or "")) for r in got.collect()) == [("1", "ab"), ("3", ""), ("4", "d"), ("None", "c")]
+
+
+def test_languages_that_were_not_learned_go(spark, small):
+    model = langid.learn(small)
+    rows = [
+        (1, "\u0412\u0441\u0435 \u043b\u044e\u0434\u0438 \u0440\u043e\u0436\u0434\u0430\u044e\u0442\u0441\u044f \u0441\u0432\u043e\u0431\u043e\u0434\u043d\u044b\u043c\u0438 \u0438 \u0440\u0430\u0432\u043d\u044b\u043c\u0438", "xx"),
+        (2, "Kaikki ihmiset syntyv\u00e4t vapaina ja tasavertaisina arvoltaan", None), (3, "12 34", "en"), (4, None, "en"), (5, "", None),
+        (6, "The of and to in that is for the and", None), (7, "x", "yy"), (8, "der die und das ist nicht ein zu", "de"),
+    ]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = {r.doc_id: r.lang for r in langid.keep_identified(docs, model).collect()}
+    assert got == {6: "en", 7: "yy", 8: "de"}
+    nothing = langid.learn(small.withColumn("lang", F.lit(None).cast("string")))
+    assert {r.doc_id for r in langid.keep_identified(docs, nothing).collect()} == {1, 2, 6, 7, 8}
+    clean = small.filter(F.col("text").rlike("[a-z]"))
+    assert langid.keep_identified(clean, model).count() == clean.count()

@@ -91,6 +91,11 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block: int = 4096) -> DataFrame:
-    """The documents that stay, with all their columns. Rows that repeat both id and text are one document and stay together."""
-    kept = exact_groups(docs, id_col, text_col, block).filter("kept").select(F.col(id_col).alias("_id"), F.col("text_sha256").alias("_sha")).distinct()
-    return docs.join(kept, docs[id_col].eqNullSafe(kept["_id"]) & (F.sha2(normal_form(docs[text_col]), 256) == kept["_sha"]), "left_semi")
+    """The documents that stay, with all their columns. Of rows that repeat both id and text any one stays."""
+    kept = exact_groups(docs, id_col, text_col, block).filter("kept").groupBy(F.col(id_col).alias("__exact_id"), F.col("text_sha256").alias("__exact_sha")).agg(F.count(F.lit(1)).alias("__exact_n")).transform(cut)
+    same = docs[id_col].eqNullSafe(kept["__exact_id"]) & (F.sha2(normal_form(docs[text_col]), 256) == kept["__exact_sha"])
+    if kept.filter("__exact_n > 1").isEmpty():
+        return docs.join(kept, same, "left_semi")
+    one = docs.join(kept.filter("__exact_n = 1"), same, "left_semi")
+    several = docs.join(kept.filter("__exact_n > 1"), same).dropDuplicates(["__exact_id", "__exact_sha"]).select(*[docs[c] for c in docs.columns])
+    return one.unionByName(several)

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from timeplane.llm.workers import lean
+from timeplane.llm.workers import lean, small_batches
 
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|textarea)(?=[\s/>])[^>]*>.*?(?:</\1(?=[\s/>])[^>]*>|\Z)|<(/?)([a-zA-Z][^\s>/]*)([^>]*)>|<[!?][^>]*>", re.S | re.I)
 MARKS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
@@ -313,6 +313,7 @@ def _extract(odds: dict[str, float], prior: float):
 
 def extract(pages: DataFrame, id_col: str = "page_id", **bounds) -> DataFrame:
     """page_id, url, text, n_chars for every page."""
+    small_batches(pages.sparkSession)
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), "url", "html")
     odds, prior = learn(rows, **bounds)
     return rows.mapInArrow(_extract(odds, prior), "page_id long, url string, text string, n_chars long")

@@ -32,7 +32,7 @@ from timeplane.llm import textarrays as ta
 from timeplane.llm.components import connected_components
 from timeplane.llm.ngram_lm import BLOCK_SCHEMA, _blocks, _merged
 from timeplane.llm.store import SharedArrays, by_shard, look_up, shard_of, sum_by_key, with_every_shard
-from timeplane.llm.workers import lean
+from timeplane.llm.workers import lean, small_batches
 from timeplane.plans.lineage import cut
 
 U64 = np.uint64
@@ -181,6 +181,7 @@ def _open_pair(percent: int):
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, percent: int = 75, group_size: int = 128, group_shingles: int = 1_000_000) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, n_links (documents it is linked with)."""
+    small_batches(docs.sparkSession)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     files, shards = shared_shingles(rows.select("text"), width)
     schema = "doc_id long, n_shingles long, k1 long, k2 long, tokens binary, prefix array<long>, least long"

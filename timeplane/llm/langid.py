@@ -20,17 +20,20 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes, with_every_shard
 from timeplane.llm.wordcodes import Slots, grown
-from timeplane.llm.workers import lean
+from timeplane.llm.workers import lean, small_batches
 from timeplane.plans.lineage import cut
 
 U64 = np.uint64
 UNKNOWN = "und"
+# When a text counts as written in one of the learned languages, see keep_identified.
+FEW_WORDS, KNOWN_SHARE, CLEAR_LEAD = 5, 0.25, 2.0
 _SEPARATOR = np.ones(256, dtype=bool)
 _SEPARATOR[[*range(65, 91), *range(97, 123), *range(128, 256)]] = False
 
@@ -116,12 +119,16 @@ class Model:
         return sums / np.maximum(slots, 1)[:, None]
 
     def score_words(self, texts: list[str]) -> np.ndarray:
+        return self.scores_and_known(texts)[0]
+
+    def scores_and_known(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """A row of scores for each word, and whether the word itself was learned."""
         texts = [word.lower() for word in texts]
         known, out = self.words.logs(word_names(texts))
         rest = np.flatnonzero(~known)
         if len(rest):
             out[rest] = self.unknown_words([texts[i] for i in rest])
-        return out
+        return out, known
 
 
 def _count_parts(longest: int, shards: int):
@@ -184,6 +191,7 @@ def _write_parts(files: SharedArrays, langs: list[str]):
 def learn(labelled: DataFrame, train_docs: int = 8000, longest: int = 4) -> Model:
     """labelled: doc_id, text, lang. All that reaches the driver is the languages and a few sums for each shard."""
     spark = labelled.sparkSession
+    small_batches(spark)
     usable = labelled.filter("lang is not null and text is not null")
     n = usable.count()
     cells = 1 << 20
@@ -203,27 +211,28 @@ def learn(labelled: DataFrame, train_docs: int = 8000, longest: int = 4) -> Mode
     return Model(langs, table("w"), table("r"), longest)
 
 
-def _predicted(model: Model, batches: Iterator[pa.RecordBatch], text_col: str, most: int = 300_000) -> Iterator[tuple[pa.RecordBatch, list[str], np.ndarray]]:
-    """Slices of the batches with each row's language and score."""
+def _predicted(model: Model, batches: Iterator[pa.RecordBatch], text_col: str, most: int = 300_000) -> Iterator[tuple[pa.RecordBatch, list[str], np.ndarray, np.ndarray]]:
+    """Slices of the batches with each row's language and score, and whether these can be relied on."""
     n_langs = len(model.langs)
-    slots, grid = Slots(), np.zeros((1 << 12, n_langs))
+    slots, grid = Slots(), np.zeros((1 << 12, n_langs + 1))  # the last column: is the word a learned one
     for batch, data, off in ta.slices(batches, text_col):
         rows = batch.num_rows
         starts, ends, first = letter_words(data, off)
-        sums = np.zeros((rows, n_langs))
+        sums = np.zeros((rows, n_langs + 1))
         if len(starts) and n_langs:
             if len(slots) > most:
-                slots, grid = Slots(), np.zeros((1 << 12, n_langs))
+                slots, grid = Slots(), np.zeros((1 << 12, n_langs + 1))
             names, at, inverse = np.unique(ta.word_names(data, starts, ends, lower=True), return_index=True, return_inverse=True)
             where, place = slots.find(names)
             new = np.flatnonzero(where < 0)
             if len(new):
                 raw = data.tobytes()
-                scores = model.score_words([raw[a:b].decode() for a, b in zip(starts[at[new]].tolist(), ends[at[new]].tolist(), strict=True)])
+                scores, known = model.scores_and_known([raw[a:b].decode() for a, b in zip(starts[at[new]].tolist(), ends[at[new]].tolist(), strict=True)])
                 where[new] = slots.add(names[new], place[new])
                 grid = grown(grid, len(slots))
-                grid[where[new]] = scores
+                grid[where[new], :-1], grid[where[new], -1] = scores, known
             sums = ta.sums_by_document(grid[where[inverse]], first)
+        sums, n_known, n_words = sums[:, :-1], sums[:, -1], np.diff(first)
         ascii_letter = np.concatenate([[0], np.cumsum((data | 32) - 97 < 26)])
         has = ascii_letter[off[1:]] > ascii_letter[off[:-1]]
         for d in np.flatnonzero(~has & (np.diff(first) > 0)):
@@ -233,32 +242,42 @@ def _predicted(model: Model, batches: Iterator[pa.RecordBatch], text_col: str, m
             share = 1 / np.exp(np.minimum(sums - sums[np.arange(rows), best][:, None], 0)).sum(axis=1)
             pred = [model.langs[b] if h else UNKNOWN for b, h in zip(best.tolist(), has.tolist(), strict=True)]
             score = np.where(has, share, 0.0)
+            ahead = np.diff(np.sort(sums, axis=1)[:, -2:], axis=1)[:, 0] if n_langs > 1 else np.full(rows, np.inf)
+            sure = has & ((n_words < FEW_WORDS) | (n_known >= KNOWN_SHARE * n_words) | (ahead >= CLEAR_LEAD * n_words))
         else:
-            pred, score = [UNKNOWN] * rows, np.zeros(rows)
-        yield batch, pred, score
+            pred, score, sure = [UNKNOWN] * rows, np.zeros(rows), has
+        yield batch, pred, score, sure
 
 
 def _predict(shipped):
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, pred, score in _predicted(shipped.value, batches, "text"):
+        for batch, pred, score, _ in _predicted(shipped.value, batches, "text"):
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(pred, pa.string()), pa.array(score, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     return run
 
 
-def keep_identified(docs: DataFrame, model: Model, text_col: str = "text", above: float = 1.05) -> DataFrame:
-    """The rows, whole and unchanged, whose language can be told; no join and no shuffle.
+def keep_identified(docs: DataFrame, model: Model, text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+    """The rows whose language can be told; no join and no shuffle. Where the language column is null, the prediction
+    takes its place; all else stays as it is.
 
-    Rejected are ``und`` and texts for which the best language scores less than ``above`` times an even share.
+    Rejected are texts without a letter, and texts of ``FEW_WORDS`` words or more in none of the learned languages: less
+    than ``KNOWN_SHARE`` of their words were learned, and the best language is less than ``CLEAR_LEAD`` nats a word
+    ahead of the next (which languages written without spaces are). Where nothing could be learned, every text with a
+    letter stays.
     """
-    least = min(1.0, above / max(1, len(model.langs)))
+    small_batches(docs.sparkSession)
     shipped = docs.sparkSession.sparkContext.broadcast(model)
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, pred, score in _predicted(shipped.value, batches, text_col):
-            yield batch.filter(pa.array([p != UNKNOWN and s >= least for p, s in zip(pred, score.tolist(), strict=True)], pa.bool_()))
+        for batch, pred, _, sure in _predicted(shipped.value, batches, text_col):
+            if lang_col in batch.schema.names:
+                at = batch.schema.names.index(lang_col)
+                told = pa.array([None if p == UNKNOWN else p for p in pred], pa.string()).cast(batch.column(at).type)
+                batch = batch.set_column(at, batch.schema.field(at), pc.if_else(pc.is_null(batch.column(at)), told, batch.column(at)))
+            yield batch.filter(pa.array(sure, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
 
@@ -266,6 +285,7 @@ def keep_identified(docs: DataFrame, model: Model, text_col: str = "text", above
 def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", parts: int = 4, part: int = 2) -> DataFrame:
     """doc_id, held_out, lang_pred, score for every row; only the text is an input of the prediction."""
     shipped = docs.sparkSession.sparkContext.broadcast(model)
+    small_batches(docs.sparkSession)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(held_out(id_col, parts, part), F.lit(False)).alias("held_out"), F.col("text"))
     return rows.mapInArrow(_predict(shipped), "doc_id long, held_out boolean, lang_pred string, score double")
 

@@ -43,7 +43,7 @@ from pyspark.sql import functions as F
 from timeplane.llm import textarrays as ta
 from timeplane.llm.langid import held_out
 from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes, with_every_shard
-from timeplane.llm.workers import lean
+from timeplane.llm.workers import lean, small_batches
 from timeplane.plans.lineage import cut
 
 U64 = np.uint64
@@ -600,6 +600,7 @@ def _score(shipped):
 
 def score(docs: DataFrame, parts: int = 7, part: int = 2, order: int = 2) -> DataFrame:
     """Learns n-grams of up to ``order`` words from the documents outside the held-out part and scores all of them."""
+    small_batches(docs.sparkSession)
     out = F.coalesce(held_out("doc_id", parts, part), F.lit(False))
     model = train(docs.filter(~out).select("text"), order)
     shipped = docs.sparkSession.sparkContext.broadcast(model)

@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.wordcodes import worker_memo
-from timeplane.llm.workers import lean
+from timeplane.llm.workers import lean, small_batches
 from timeplane.plans.lineage import cut
 
 WINDOW = 4096
@@ -147,6 +147,7 @@ def _pack(window: int):
 
 def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, piece: int = 1024, lot: int = 2048, path: str | None = None, end_id: int = END_ID) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
+    small_batches(docs.sparkSession)
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     pieces = rows.mapInArrow(_piece_rows(path or tokenizer_path(), "doc_id", "text", window, piece, end_id), schema)

@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.wordcodes import worker_memo
-from timeplane.llm.workers import lean
+from timeplane.llm.workers import lean, small_batches
 
 MARK = "▁"
 
@@ -204,6 +204,7 @@ def decode_bytes(vocab: Vocabulary, ids: np.ndarray) -> np.ndarray:
 
 def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None) -> DataFrame:
     """doc_id, ids, n_ids, score (sum of piece scores), round_trip (decoding gave the same bytes)."""
+    small_batches(docs.sparkSession)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     return rows.mapInArrow(_encode(path or model_path()), "doc_id long, ids array<int>, n_ids long, score double, round_trip boolean")
 

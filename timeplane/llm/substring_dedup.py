@@ -40,7 +40,7 @@ from pyspark.sql import functions as F
 from timeplane.llm import textarrays as ta
 from timeplane.llm.ngram_lm import BLOCK_SCHEMA, _blocks, _merged, short_shuffles
 from timeplane.llm.store import SharedArrays, by_shard, look_up, planes, shard_of, squeeze, sum_by_key, unplanes, unsqueeze, with_every_shard
-from timeplane.llm.workers import lean
+from timeplane.llm.workers import lean, small_batches
 
 U64 = np.uint64
 SLICE = 1 << 20
@@ -424,6 +424,7 @@ def _strip(ranked: Ranked, with_text: bool):
 
 def strip_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", geo: Geometry | None = None, with_text: bool = False, crowd: int = CROWD) -> DataFrame:
     """One row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, the kept bytes."""
+    small_batches(docs.sparkSession)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     ranked = rank_positions(rows, geo or Geometry(), crowd)
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"

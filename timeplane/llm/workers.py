@@ -7,6 +7,7 @@ import inspect
 import time
 
 import pyarrow as pa
+from pyspark.sql import SparkSession
 
 from timeplane.llm import textarrays as ta
 
@@ -15,6 +16,16 @@ PAUSE = 0.5
 _last = 0.0
 
 
+def small_batches(spark: SparkSession, most: int = 8 << 20) -> None:
+    """Texts travel to the workers in batches of a few megabytes, where the session has not set a bound below that.
+
+    A batch is held several times over, by executor and worker. The setting is one that a running session may change.
+    """
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if int(spark.conf.get(name).rstrip("bB")) > most:
+        spark.conf.set(name, str(most))
+
+
 def give_back() -> None:
     """Tables that grow with slices go, and memory that is free inside the process returns to the system."""
     global _last
