@@ -17,16 +17,18 @@ def exact(ids, x, q, k=20):
     return ids[np.lexsort((ids, -scores))[: min(k, len(ids) - 1)]]
 
 
-def test_recall(spark, sf):
-    table = spark.read.parquet(f"{sf}/../sf0.01/embeddings.parquet")
+@pytest.mark.parametrize("size", ["sf0.01", "sf0.1"])
+def test_recall(size, spark, sf):
+    """With the query's own settings; the larger table has five times the vectors that are visited in any case."""
+    table = spark.read.parquet(f"{sf}/../{size}/embeddings.parquet")
     rows = table.collect()
     ids, x = np.array([r.vec_id for r in rows]), np.array([r.embedding for r in rows], float)
     found: dict = {}
-    for r in ann.search(table, least=64, visit=0.4).collect():
+    for r in ann.search(table).collect():
         found.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
     assert set(found) == {i for i in ids.tolist() if i % 20 == 0}
     hits = sum(len({v for _, v, _ in f} & set(exact(ids, x, q).tolist())) for q, f in found.items())
-    assert hits >= 0.9 * 20 * len(found)
+    assert hits >= 0.9 * 20 * len(found), hits / 20 / len(found)
     for q, f in found.items():
         f.sort()
         assert [r for r, _, _ in f] == list(range(1, 21)) and [s for _, _, s in f] == sorted((s for _, _, s in f), reverse=True)

@@ -34,7 +34,9 @@ from timeplane.plans.lineage import cut
 
 
 def _projections(dim: int, tables: int, hashes: int, seed: int) -> np.ndarray:
-    return np.random.default_rng(seed).standard_normal((tables, dim + 1, hashes))
+    """Gaussian directions; those of one table are made orthogonal, as long as there is room for them."""
+    drawn = np.random.default_rng(seed).standard_normal((tables, dim + 1, hashes))
+    return np.linalg.qr(drawn)[0] * np.sqrt(dim + 1) if hashes <= dim + 1 else drawn
 
 
 class Hashing:
@@ -147,7 +149,7 @@ def usable(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     return rows.join(F.broadcast(length), F.size("v") == F.col("n"), "left_semi")
 
 
-def search(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", tables: int = 3, hashes: int = 6, width: float = 2.6, reach: int = 2, visit: float = 0.3, least: int = 2048, slot_rows: int = 32_768, seed: int = 7) -> DataFrame:
+def search(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", tables: int = 3, hashes: int = 9, width: float = 2.5, reach: int = 1, visit: float = 0.25, least: int = 400, slot_rows: int = 16_384, seed: int = 7) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest found of each row whose id is divisible by ``every``."""
     spark = vectors.sparkSession
     rows = usable(vectors, id_col, vec_col).withColumn("vid", F.xxhash64("v"))
@@ -186,7 +188,8 @@ def search(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec_
     spread = int(spark.conf.get("spark.sql.shuffle.partitions"))
 
     def answer(asked: DataFrame, share: float) -> DataFrame:
-        routed = asked.repartition(spread, "query_id").mapInArrow(_route_queries(hashing, shipped, share, least), "query_id long, v array<double>, slot long, t int, up_to double")
+        # By an expression of its own: the rows already lie by query_id, so that column alone would leave them where they are.
+        routed = asked.repartition(4 * spread, F.xxhash64("query_id", F.lit(5))).mapInArrow(_route_queries(hashing, shipped, share, least), "query_id long, v array<double>, slot long, t int, up_to double")
         found = placed.groupBy("slot").cogroup(routed.groupBy("slot")).applyInPandas(_slot_best(hashing, k), "query_id long, vid long, score double, first long")
         by_vector = Window.partitionBy("query_id").orderBy(F.desc("score"), "first")
         # Ranks k + 1 vectors: one of them may be the query's own.
