@@ -84,8 +84,18 @@ def test_clustered_layout(spark, sf, tmp_path):
     assert lost.isEmpty() and clustered.batches(pages, 500).count() == pages.count()
     s = tables.ship_span(spark, sf)
     layout.write_clustered(s.df, f"{path}s", grid, files=6)
-    for outer in ("left", "right"):
-        assert clustered.clustered_join(spark, path, f"{path}s", 4000, outer=outer).count() == 915_670
+    for outer, send in (("left", "left"), ("right", "auto"), ("left", "right")):
+        assert clustered.clustered_join(spark, path, f"{path}s", 4000, outer=outer, send=send, memory_rows=300).count() == 915_670
+    assert "Scan parquet" not in index.zone_map(spark, path, 4000)._jdf.queryExecution().executedPlan().toString() or f"{tmp_path}/c/pages" in str(index.zone_map(spark, path, 4000).inputFiles())
+    inner = index.zone_map(spark, f"{path}s", 4000)
+    pairs, sets, nodes = clustered.match_sets(pages, inner, 300, fanout=3)
+    rows_l, rows_r = pages.collect(), inner.collect()
+    meet = {(a.page, b.page) for a in rows_l for b in rows_r if a.min_ts <= b.max_te and a.max_te >= b.min_ts}
+    found = pairs.collect()
+    assert {(p.page, p.target) for p in found} == meet and len(found) == len(meet)
+    batch = {p.page: p.batch for p in found}
+    assert {tuple(x) for x in sets.collect()} == {(batch[a], b) for a, b in meet}
+    assert all(r.nodes >= 1 for r in nodes.collect())
     ends = c.df.filter("te is null").select("tid", F.lit(3999).cast("long").alias("te"))
     layout.close_rows(ends.filter("tid % 2 = 0"), path)
     rows = layout.read_clustered(spark, path)

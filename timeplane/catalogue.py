@@ -265,7 +265,8 @@ _STRATEGIES: dict[str, tuple[dict, str]] = {
     "join_dyadic": ({"strategy": "dyadic", "interval": 600}, _CLOSED_SQL),
     "join_unequal": ({"strategy": "cell_pair", "interval": 21_600, "interval_right": 14_400}, _CLOSED_SQL),
     "join_nested_loop": ({"strategy": "broadcast_loop"}, _CLOSED_SQL),
-    "join_sort_merge": ({"strategy": "sort_merge", "interval": 1800}, _CLOSED_SQL),
+    "join_sort_merge": ({"strategy": "sort_merge", "ranges": 64}, _CLOSED_SQL),
+    "join_sort_merge_half_open": ({"strategy": "sort_merge", "ranges": 64, "closure": HALF_OPEN}, _HALF_SQL),
     "join_static": ({"strategy": "static", "ranges": 32}, _CLOSED_SQL),
     "join_carry": ({"strategy": "carry", "ranges": 64}, _CLOSED_SQL),
     "join_auto": ({"strategy": "auto", "interval": 1800}, _CLOSED_SQL),

@@ -1,4 +1,5 @@
-"""The methods to compare with: nested loops, sort-merge, hash partitions, static and carry-over range partitions."""
+"""The methods to compare with: nested loops, hash partitions, static and carry-over range partitions (sort-merge has a
+module of its own), and what they copy and carry."""
 
 from __future__ import annotations
 
@@ -7,7 +8,6 @@ from pyspark.sql import functions as F
 
 from timeplane.grid import Grid
 from timeplane.joins.common import Pair
-from timeplane.joins.slab_split import slab_split_join
 from timeplane.stats import boundaries
 
 #: Estimated bytes of a side that may be broadcast.
@@ -43,11 +43,6 @@ def nested_loop_join(pair: Pair, mode: str = "auto") -> DataFrame:
     return pair.result(left.join(right, pair.condition()))
 
 
-def sort_merge_join(pair: Pair, grid: Grid) -> DataFrame:
-    """Both sides sorted on slab and start and merged; the overlap test is the residual."""
-    return slab_split_join(pair, grid, method="merge")
-
-
 def hash_partition_equijoin(left: DataFrame, right: DataFrame, key: str, n: int) -> DataFrame:
     """The one-to-one partition join that equality allows: partition i meets partition i only."""
     return left.repartition(n, key).hint("shuffle_hash").join(right.repartition(n, key), key)

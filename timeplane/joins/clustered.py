@@ -8,10 +8,12 @@ from pyspark.sql import functions as F
 from timeplane.domain import CLOSED
 from timeplane.grid import Grid
 from timeplane.joins.common import Pair
-from timeplane.sources.index import zone_map
+from timeplane.plans.lineage import cut
+from timeplane.sources.index import build_index, index_probe, zone_map
+from timeplane.stats import MOST_SMALL_ROWS, small
 
-#: Page pairs that may be broadcast; the page tables themselves have one row a file.
-MOST_PAIRS = 2_000_000
+#: Names of files that may pass through the driver; a join of more of them reads whole relations.
+MOST_NAMES = 20_000
 
 
 def page_pairs(left: DataFrame, right: DataFrame, closure: str = CLOSED) -> DataFrame:
@@ -21,7 +23,7 @@ def page_pairs(left: DataFrame, right: DataFrame, closure: str = CLOSED) -> Data
     near = (F.col("min_ts_l") <= F.col("max_te_r")) & (F.col("max_te_l") >= F.col("min_ts_r"))
     if closure != CLOSED:
         near = (F.col("min_ts_l") < F.col("max_te_r")) & (F.col("max_te_l") > F.col("min_ts_r"))
-    return l.join(F.broadcast(r), near).select("page_l", "page_r").distinct()
+    return l.join(small(r, what="a page table"), near).select("page_l", "page_r").distinct()
 
 
 def batches(pages: DataFrame, memory_rows: int) -> DataFrame:
@@ -41,27 +43,50 @@ def pages_of_cell(pages: DataFrame, grid: Grid, strip: int, col: int) -> DataFra
     return cells_of_pages(pages, grid).filter((F.col("strip") == strip) & (F.col("col") == col)).select("page")
 
 
-def clustered_join(spark: SparkSession, left_path: str, right_path: str, now: int, on=(), closure: str = CLOSED, outer: str = "auto") -> DataFrame:
-    """Only files that occur in a page pair are read. ``outer`` names the side whose rows are sent to the pages of the
-    other: the one with fewer rows unless said."""
-    zl, zr = zone_map(spark, left_path, now), zone_map(spark, right_path, now)
-    pairs = page_pairs(zl, zr, closure).cache()
-    if pairs.count() > MOST_PAIRS:
-        raise ValueError("too many page pairs; write larger files or join with slab_split")
-    if outer == "auto":
-        counts = [z.agg(F.coalesce(F.sum("rows"), F.lit(0))).first()[0] for z in (zl, zr)]
-        outer = "left" if counts[0] <= counts[1] else "right"
+def match_sets(outer: DataFrame, inner: DataFrame, memory_rows: int, fanout: int = 64, closure: str = CLOSED) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """What the join by pages reads, from two page tables.
+
+    (page, batch, target): pages of the outer side in batches that fit in memory, each with the inner pages that the
+    index finds for its bounds; a pair of pages occurs once. (batch, target): each batch's match set, made anew for it.
+    (batch, level, nodes): nodes of the index touched by a batch.
+    """
+    placed = batches(outer, memory_rows)
+    regions = outer.select(F.col("page").alias("key"), F.col("min_ts").alias("lo"), F.col("max_te").alias("hi"))
+    found, touched = index_probe(build_index(inner, fanout), regions, closure)
+    pairs = found.select(F.col("key").alias("page"), F.col("page").alias("target")).join(placed, "page")
+    nodes = touched.withColumnRenamed("key", "page").join(placed, "page").groupBy("batch", "level").agg(F.countDistinct("node").alias("nodes"))
+    return pairs, pairs.select("batch", "target").distinct(), nodes
+
+
+def clustered_join(spark: SparkSession, left_path: str, right_path: str, now: int, on=(), closure: str = CLOSED, outer: str = "left", memory_rows: int = 1_000_000, send: str = "auto") -> DataFrame:
+    """The outer side's pages are read in batches, the pages to meet are found through a tree over the inner side's page
+    table, and only files that occur in a pair of pages are read.
+
+    On one machine the batches follow one another; here they are tasks side by side, and a batch bounds what one of them
+    probes. Rows of one side go to the pages of the other (``send``: the side that is copied less, unless said).
+    """
+    zones = {"l": zone_map(spark, left_path, now), "r": zone_map(spark, right_path, now)}
+    o, i = ("l", "r") if outer == "left" else ("r", "l")
+    pairs = match_sets(zones[o], zones[i], memory_rows, closure=closure)[0]
+    pairs = cut(pairs.select(F.col("page").alias(f"page_{o}"), F.col("target").alias(f"page_{i}")))
+    rows_of = {s: zones[s].select(F.col("page").alias(f"page_{s}"), F.col("rows").alias(f"rows_{s}")) for s in "lr"}
+    n, copies_l, copies_r = pairs.join(rows_of["l"], "page_l").join(rows_of["r"], "page_r").agg(F.count(F.lit(1)), F.sum("rows_l"), F.sum("rows_r")).first()
+    if send == "auto":
+        send = "left" if (copies_l or 0) <= (copies_r or 0) else "right"
 
     def rows(path: str, side: str) -> DataFrame:
-        files = [r[0] for r in pairs.select(f"page_{side}").distinct().collect()]  # at most one name a file
-        base = spark.read.option("basePath", f"{path}/data").parquet(*files) if files else spark.read.parquet(f"{path}/data").limit(0)
-        return base.withColumn("te", F.coalesce("te", F.lit(now).cast("long"))).withColumn("page", F.col("_metadata.file_path") if files else F.lit("")).drop("strip", "col", "strip_group")
+        names = [r[0] for r in pairs.select(f"page_{side}").distinct().limit(MOST_NAMES + 1).collect()]
+        base = spark.read.option("basePath", f"{path}/data").parquet(*(names if 0 < len(names) <= MOST_NAMES else [f"{path}/data"]))
+        if not names:
+            base = base.limit(0)
+        return base.withColumn("te", F.coalesce("te", F.lit(now).cast("long"))).withColumn("page", F.col("_metadata.file_path") if names else F.lit("")).drop("strip", "col", "strip_group")
 
     pair = Pair.of(rows(left_path, "l"), rows(right_path, "r"), on, closure)
-    if outer == "left":
-        sent = pair.left.join(F.broadcast(pairs.withColumnRenamed("page_r", "target")), "page_l")
+    near = F.broadcast(pairs) if n <= MOST_SMALL_ROWS else pairs  # else a shuffle by page
+    if send == "left":
+        sent = pair.left.join(near.withColumnRenamed("page_r", "target"), "page_l")
         met = sent.join(pair.right, pair.condition(F.col("target") == F.col("page_r")))
     else:
-        sent = pair.right.join(F.broadcast(pairs.withColumnRenamed("page_l", "target")), "page_r")
+        sent = pair.right.join(near.withColumnRenamed("page_l", "target"), "page_r")
         met = pair.left.join(sent, pair.condition(F.col("target") == F.col("page_l")))
     return pair.result(met).drop("page_l", "page_r")

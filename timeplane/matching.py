@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
 from timeplane.grid import Grid, joinable_columns, joinable_unequal
+from timeplane.stats import MOST_CELLS, small
 
 
 def full_grid(spark: SparkSession, grid: Grid) -> DataFrame:
@@ -24,7 +26,7 @@ def _sides(left: DataFrame, right: DataFrame) -> tuple[DataFrame, DataFrame]:
 def match_table(left: DataFrame, right: DataFrame) -> DataFrame:
     """Joinable pairs of occupied cells of two histograms over one grid (their rows are bounded by the grid)."""
     l, r = _sides(left, right)
-    return l.join(F.broadcast(r), joinable_columns((F.col("strip_l"), F.col("col_l")), (F.col("strip_r"), F.col("col_r"))))
+    return l.join(small(r, MOST_CELLS, "a histogram"), joinable_columns((F.col("strip_l"), F.col("col_l")), (F.col("strip_r"), F.col("col_r"))))
 
 
 def match_table_unequal(left: DataFrame, t1: int, right: DataFrame, t2: int, via: str = "direct") -> DataFrame:
@@ -36,7 +38,16 @@ def match_table_unequal(left: DataFrame, t1: int, right: DataFrame, t2: int, via
         first = F.expr(f"col_l * {t1} div {t2}")
         end = F.expr(f"(strip_l * {t1} + {t2 - 1}) div {t2}")
         near = (F.col("strip_r") > first) & (end > F.col("col_r"))
-    return l.join(F.broadcast(r), near)
+    return l.join(small(r, MOST_CELLS, "a histogram"), near)
+
+
+def match_count(left: tuple[np.ndarray, np.ndarray], t1: int, right: tuple[np.ndarray, np.ndarray], t2: int) -> int:
+    """How many pairs of cells (strips, columns) are joinable, by sorting alone: a cell that ends too early and one that
+    begins too late are never the same."""
+    ends, begins = np.sort(right[0] * t2), np.sort(right[1] * t2)
+    early = np.searchsorted(ends, left[1] * t1, side="right")
+    late = len(begins) - np.searchsorted(begins, left[0] * t1, side="left")
+    return int((len(ends) - early - late).sum())
 
 
 @udtf(returnType="match long")

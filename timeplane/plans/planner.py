@@ -15,8 +15,9 @@ from timeplane.joins.common import Pair
 from timeplane.joins.dyadic import dyadic_join, levels
 from timeplane.joins.outer import joined
 from timeplane.joins.slab_split import slab_split_join
+from timeplane.joins.sort_merge import sort_merge_join
 from timeplane.relation import TemporalRelation
-from timeplane.stats import MOST_CELLS, Profile, cell_histogram
+from timeplane.stats import Profile, cell_histogram, choose_interval
 
 #: Pairs up to which comparing all of them is cheaper than any shuffle.
 NESTED_LOOP_PAIRS = 2_000_000_000
@@ -41,13 +42,12 @@ def line_end(*relations: TemporalRelation) -> int:
 
 def choose(left: TemporalRelation, right: TemporalRelation, grid: Grid, block_rows: int = 1_000_000) -> Choice:
     """From two histograms of at most the grid's cells; rows are not looked at again."""
-    pl, pr = (Profile.of(cell_histogram(r.resolved(), grid)) for r in (left, right))
+    pl, pr = (Profile.of(cell_histogram(r.resolved(), grid), grid.closure) for r in (left, right))
     sizes = pl.rows * baselines.row_width(left.df), pr.rows * baselines.row_width(right.df)
     if min(sizes) <= baselines.BROADCAST_BYTES and pl.rows * pr.rows <= NESTED_LOOP_PAIRS:
         return Choice("broadcast_loop", grid.t, f"{pl.rows} x {pr.rows} pairs and a side of {min(sizes)} bytes")
     steps = max(pl.steps / max(pl.rows, 1), pr.steps / max(pr.rows, 1))
-    per_slab = max(pl.rows, pr.rows) // max(grid.n, 1)
-    blocks = block_rows if per_slab > block_rows else None
+    blocks = block_rows if max(pl.busiest, pr.busiest) > block_rows else None
     if steps > 2 * levels(grid):
         return Choice("dyadic", grid.t, f"rows cover {steps:.1f} slabs beyond the first on average")
     return Choice("slab_split", grid.t, f"rows cover {steps:.1f} slabs beyond the first on average", blocks)
@@ -57,26 +57,35 @@ def default_interval(now: int) -> int:
     return max(1, now // 100)
 
 
+def best_interval(left: TemporalRelation, right: TemporalRelation, now: int, closure: str, finest: int = 4096) -> int:
+    """The cell length of least estimated cost, from one scan of either side; the line is cut in ``finest`` cells at most."""
+    return choose_interval(left.resolved().select("ts", "te"), right.resolved().select("ts", "te"), max(1, -(-now // finest)), now, closure)[0]
+
+
 def time_join(left: TemporalRelation, right: TemporalRelation, on: Sequence[str | tuple[str, str]] = (), how: str = "inner", strategy: str = "auto", interval: int | None = None, interval_right: int | None = None, closure: str | None = None, ranges: int = 8) -> DataFrame:
-    """Pairs of rows that are valid at one time: all columns with suffix _l or _r, and the shared interval ts, te."""
+    """Pairs of rows that are valid at one time: all columns with suffix _l or _r, and the shared interval ts, te.
+
+    With strategy ``auto`` a cell length that is not given follows from histograms of both sides; other strategies take a
+    hundredth of the line.
+    """
     if strategy not in STRATEGIES:
         raise ValueError(f"strategy is one of {STRATEGIES}")
     closure = closure or left.domain.closure
     now = line_end(left, right)
-    grid = Grid(interval or default_interval(now), now, closure)
+    if interval is None:
+        interval = best_interval(left, right, now, closure) if strategy == "auto" else default_interval(now)
+    grid = Grid(interval, now, closure)
     pair = Pair.of(left.resolved(), right.resolved(), on, closure)
     block_rows = None
     if strategy == "auto":
         choice = choose(left, right, grid)
         strategy, block_rows = choice.strategy, choice.block_rows
-    if strategy == "cell_pair" and grid.cell_count > MOST_CELLS:
-        strategy = "slab_split"
     inner = {
         "cell_pair": lambda p: cell_pair_join(p, grid, Grid(interval_right, now, closure) if interval_right else None),
         "slab_split": lambda p: slab_split_join(p, grid, block_rows),
         "dyadic": lambda p: dyadic_join(p, grid),
         "broadcast_loop": lambda p: baselines.nested_loop_join(p, "broadcast"),
-        "sort_merge": lambda p: baselines.sort_merge_join(p, grid),
+        "sort_merge": lambda p: sort_merge_join(p, ranges),
         "static": lambda p: baselines.static_partition_join(p, ranges),
         "carry": lambda p: baselines.carry_partition_join(p, ranges),
     }[strategy]

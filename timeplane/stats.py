@@ -15,6 +15,18 @@ from timeplane.grid import Grid, _div, cell_id
 MOST_CELLS = 100_000
 
 
+#: Rows of side tables (pages, match tables) that may be broadcast: 2 million rows of a few longs are some 64 MB.
+MOST_SMALL_ROWS = 2_000_000
+
+
+def small(df: DataFrame, most: int = MOST_SMALL_ROWS, what: str = "a side table") -> DataFrame:
+    """df, marked for broadcast after its rows have been counted."""
+    n = df.count()
+    if n > most:
+        raise ValueError(f"{what} has {n} rows, over the bound of {most} for a broadcast")
+    return F.broadcast(df)
+
+
 def cell_histogram(rel: DataFrame, grid: Grid) -> DataFrame:
     """(strip, col, cell, rows) of the occupied cells; at most n (n + 1) / 2 rows."""
     return grid.with_cells(rel).groupBy("strip", "col", "cell").agg(F.count(F.lit(1)).alias("rows"))
@@ -36,7 +48,7 @@ def pair_bounds(left: DataFrame, right: DataFrame) -> DataFrame:
     near = (F.col("strip_r") > F.col("col_l")) & (F.col("strip_l") > F.col("col_r"))
     sure = (F.col("strip_r") - F.col("col_l") >= 2) & (F.col("strip_l") - F.col("col_r") >= 2)
     product = F.col("rows_l") * F.col("rows_r")
-    pairs = l.join(F.broadcast(r), near)
+    pairs = l.join(small(r, MOST_CELLS, "a histogram"), near)
     return pairs.agg(F.coalesce(F.sum(F.when(sure, product).otherwise(0)), F.lit(0)).alias("certain"), F.coalesce(F.sum(product), F.lit(0)).alias("possible"))
 
 
@@ -55,12 +67,31 @@ class Profile:
     rows: int
     steps: int  # slabs covered beyond the first, over all rows
     longest: int
+    busiest: int  # most rows that start in or cover one slab
 
     @classmethod
-    def of(cls, hist: DataFrame) -> Profile:
-        steps = F.col("strip") - F.col("col") - 1
-        r = hist.agg(F.sum("rows"), F.sum(steps * F.col("rows")), F.max(steps)).first()
-        return cls(r[0] or 0, r[1] or 0, r[2] or 0)
+    def of(cls, hist: DataFrame, closure: str = CLOSED) -> Profile:
+        strip, col, rows, factor = collected(hist, closure)
+        if not len(rows):
+            return cls(0, 0, 0, 0)
+        steps = np.maximum(strip - col - 1, 0)
+        change = np.zeros(int(strip.max()) + 2)
+        np.add.at(change, col, rows)
+        np.add.at(change, np.maximum(strip, col + 1), -rows)
+        return cls(int(rows.sum()), int((steps * rows).sum()) * factor, int(steps.max()) * factor, int(np.cumsum(change).max()))
+
+
+def collected(hist: DataFrame, closure: str = CLOSED) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
+    """Strips, columns and rows of a histogram's cells on the driver, and by how much cells were folded so that at most
+    ``MOST_CELLS`` of them come."""
+    factor, folded = 1, hist
+    while True:
+        cells = folded.select("strip", "col", "rows").limit(MOST_CELLS + 1).collect()
+        if len(cells) <= MOST_CELLS:
+            a = np.array([tuple(c) for c in cells], dtype=np.int64).reshape(-1, 3)
+            return a[:, 0], a[:, 1], a[:, 2], factor
+        factor *= 2
+        folded = fold_histogram(hist, factor, closure)
 
 
 def choose_interval(left: DataFrame, right: DataFrame, finest: int, now: int, closure: str = CLOSED, copy_cost: float = 4.0, compare_cost: float = 1.0) -> tuple[int, list[tuple[int, float]]]:

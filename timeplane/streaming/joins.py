@@ -9,7 +9,7 @@ from pyspark.sql.streaming import StreamingQuery
 from timeplane.grid import Grid
 from timeplane.joins.common import Pair
 from timeplane.joins.slab_split import branches
-from timeplane.sources.layout import append_clustered, write_clustered
+from timeplane.sources.layout import _exists, append_clustered, write_clustered
 
 
 def slab_join(left: DataFrame, right: DataFrame, grid: Grid, moment: str, delay: str, longest: str, tick: str = "1 second") -> DataFrame:
@@ -46,11 +46,6 @@ def cluster_sink(stream: DataFrame, path: str, grid: Grid, checkpoint: str, stri
     return stream.writeStream.foreachBatch(append).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def _exists(spark, path: str) -> bool:
-    place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    return place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(place)
-
-
 def windowed_depth(events: DataFrame, moment: str, delay: str, width: str) -> DataFrame:
     """Events by tumbling window and type, late ones beyond the watermark left out."""
     return events.withWatermark(moment, delay).groupBy(F.window(moment, width), "event_type").agg(F.count(F.lit(1)).alias("n"))
