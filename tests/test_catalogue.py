@@ -15,7 +15,7 @@ import __spark_entry__ as entry_point
 from timeplane.catalogue_relational import ORACLES, QUERIES
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"cost_memory_sweep", "cost_lifespan_sweep", "cost_bucket_sweep", "cost_unequal_sweep", "index_nodes_touched", "interval_choice", "generated_versions"}
+SLOW = {"generated_versions"}  # random numbers that SQL has not
 
 
 @pytest.fixture(scope="module")
@@ -32,7 +32,7 @@ def test_query(spark, sf, duck, name):
     cols = sorted(df.columns)
     got = [tuple(r[c] for c in cols) for r in df.collect()]
     if name not in ORACLES:
-        assert got and (name in SLOW or name == "cost_sm")
+        assert got and name in SLOW
         return
     found = duck.execute(ORACLES[name])
     names = [d[0] for d in found.description]

@@ -182,6 +182,16 @@ def test_streams(spark, sf, tmp_path):
     got = spark.read.parquet(f"{tmp_path}/out").count()
     want = e.alias("a").join(e.alias("b"), F.expr("a.ts <= b.te and a.te >= b.ts")).count()
     assert got == want
+    part = [spark.createDataFrame([(t, t, t + 600, m) for t, m in rows], "tid long, ts long, te long, m double").withColumn("moment", F.timestamp_seconds("m")).drop("m") for rows in ([(0, 0.2)], [(600, 600.9), (601, 601.1)])]
+    for name, rows in zip("ab", part, strict=True):
+        rows.coalesce(1).write.parquet(f"{tmp_path}/{name}")
+    far = streams.slab_join(*[spark.readStream.schema(part[0].schema).parquet(f"{tmp_path}/{x}") for x in "ab"], Grid(300, 2000), "moment", "1 hour", "600 seconds")
+    got = streams.written(far.select("tid_l", "tid_r"), spark, "append")  # both begin 600 ticks apart, and a part of a second more
+    assert [tuple(r) for r in got.collect()] == [(0, 600)]
+    states = streams.close_open_rows(read().select((F.col("tid") % 7).alias("user"), "event_type", "ts", "moment", "tid"), "user")
+    found = streams.written(states, spark, "append")  # three batches in order of time
+    rows = sorted((r.tid % 7, r.ts, r.tid) for r in e.collect())
+    assert sorted((r.user, r.ts, r.te) for r in found.collect()) == sorted((a[0], a[1], b[1]) for a, b in zip(rows, rows[1:], strict=False) if a[0] == b[0])
     sink = streams.cluster_sink(read().select("tid", "event_type", "ts", "te"), f"file://{tmp_path}/clustered", Grid(86_400, 2_700_000), f"{tmp_path}/ck2")
     sink.awaitTermination(240)
     assert layout.read_clustered(spark, f"file://{tmp_path}/clustered").count() == e.count()

@@ -12,13 +12,14 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from timeplane import cost, matching
+from timeplane import cost, matching, work
 from timeplane.domain import CLOSED, HALF_OPEN
 from timeplane.functions.plane import plane_points
 from timeplane.functions.predicates import allen_relation, contains
 from timeplane.grid import Grid, cell_coords_columns, cell_id
 from timeplane.joins import baselines, clustered
 from timeplane.joins.common import Pair
+from timeplane.joins.outer import count_pairs
 from timeplane.joins.slab_split import slab_split_join
 from timeplane.operators import temporal
 from timeplane.plans.lineage import shared_folder
@@ -244,16 +245,16 @@ def now_cells(spark, sf):
 
 
 def _calls(spark, sf) -> tuple[TemporalRelation, TemporalRelation]:
-    """All events as spans of ten minutes, and those of them that are no views."""
+    """All events as spans of ten minutes, against themselves."""
     e = tables.event_span(spark, sf, 600)
-    return e, replace(e, df=e.df.filter("event_type <> 'view'"))
+    return e, e
 
 
 def _by_type(joined: DataFrame) -> DataFrame:
     return joined.groupBy("event_type_l", "event_type_r").agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("te") - F.col("ts")).alias("shared"))
 
 
-_JOIN = "select a.event_type as event_type_l, b.event_type as event_type_r, count(*) as pairs, sum(least(a.te, b.te) - greatest(a.ts, b.ts))::bigint as shared from event_span a join event_span b on {on} where b.event_type <> 'view' group by all"
+_JOIN = "select a.event_type as event_type_l, b.event_type as event_type_r, count(*) as pairs, sum(least(a.te, b.te) - greatest(a.ts, b.ts))::bigint as shared from event_span a join event_span b on {on} group by all"
 _CLOSED_SQL = with_("event_span") + _JOIN.format(on="a.ts <= b.te and a.te >= b.ts")
 _HALF_SQL = with_("event_span") + _JOIN.format(on="a.ts < b.te and a.te > b.ts")
 
@@ -290,14 +291,32 @@ def join_salted(spark, sf):
     return _by_type(slab_split_join(Pair.of(l.resolved(), r.resolved()), Grid(86_400, NOW_SECOND + 600), block_rows=200))
 
 
+_kept: dict[tuple, str] = {}
+
+
+def clustered_copy(spark, sf, name: str, rel: TemporalRelation, grid: Grid) -> str:
+    """Where a relation stands clustered; it is loaded once for a session, as rows are when they are inserted."""
+    key = (spark.sparkContext.applicationId, sf, name, grid)
+    if key not in _kept:
+        home = f"{shared_folder(spark).rstrip('/')}/clustered-{uuid.uuid4().hex}"
+        layout.write_clustered(rel.df, home, grid, strips_per_group=16, files=24)
+        _kept[key] = home
+    return _kept[key]
+
+
+_EVENT_GRID = Grid(21_600, NOW_SECOND + 600)
+
+
 @query(_CLOSED_SQL)
 def join_clustered(spark, sf):
-    l, r = _calls(spark, sf)
-    grid = Grid(21_600, NOW_SECOND + 600)
-    home = f"{shared_folder(spark).rstrip('/')}/clustered-{uuid.uuid4().hex}"
-    for side, rel in (("l", l), ("r", r)):
-        layout.write_clustered(rel.df, f"{home}/{side}", grid, strips_per_group=16, files=24)
-    return _by_type(clustered.clustered_join(spark, f"{home}/l", f"{home}/r", NOW_SECOND))
+    l, r = (clustered_copy(spark, sf, side, rel, _EVENT_GRID) for side, rel in zip("lr", _calls(spark, sf), strict=True))
+    return _by_type(clustered.clustered_join(spark, l, r, NOW_SECOND))
+
+
+@query(_CLOSED_SQL)
+def join_clustered_outer_right(spark, sf):
+    l, r = (clustered_copy(spark, sf, side, rel, _EVENT_GRID) for side, rel in zip("lr", _calls(spark, sf), strict=True))
+    return _by_type(clustered.clustered_join(spark, l, r, NOW_SECOND, outer="right", memory_rows=500))
 
 
 @query("select c_custkey, o_orderkey from customer join orders on c_custkey = o_custkey")
@@ -349,6 +368,43 @@ def join_error_purchase(spark, sf):
     return j.agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("te") - F.col("ts")).alias("shared"))
 
 
+_MET_SQL = ORACLES["join_error_purchase"]
+
+
+def _met(joined: DataFrame) -> DataFrame:
+    return joined.agg(F.count(F.lit(1)).alias("pairs"), F.sum(F.col("te") - F.col("ts")).alias("shared"))
+
+
+def _two_states(spark, sf) -> list[TemporalRelation]:
+    """States of users after errors and after purchases: spans of hours, the last one of a user still open."""
+    u = tables.user_state(spark, sf)
+    return [replace(u, df=u.df.filter(F.col("event_type") == k)) for k in ("error", "purchase")]
+
+
+for _name, _settings in {
+    "cell_pair": {"interval": 86_400}, "unequal": {"strategy": "cell_pair", "interval": 129_600, "interval_right": 86_400}, "dyadic": {"interval": 3600}, "broadcast_loop": {},
+    "sort_merge": {"ranges": 24}, "static": {"ranges": 24}, "carry": {"ranges": 24}, "auto": {},
+}.items():
+
+    @query(_MET_SQL, name=f"states_{_name}")
+    def _states(spark, sf, settings={"strategy": _name} | _settings):  # noqa: B006
+        return _met(time_join(*_two_states(spark, sf), **settings))
+
+
+@query(_MET_SQL)
+def states_clustered(spark, sf):
+    grid = Grid(43_200, NOW_SECOND)
+    l, r = (clustered_copy(spark, sf, f"state {side}", rel, grid) for side, rel in zip("lr", _two_states(spark, sf), strict=True))
+    return _met(clustered.clustered_join(spark, l, r, NOW_SECOND))
+
+
+@query(with_("user_state") + f"select count(*)::bigint as pairs from user_state a join user_state b on a.ts <= coalesce(b.te, {NOW_SECOND}) and coalesce(a.te, {NOW_SECOND}) >= b.ts where a.event_type = 'error' and b.event_type = 'purchase'")
+def count_certain_cells(spark, sf):
+    """Pairs counted by cells where they are certain, by rows elsewhere."""
+    l, r = _two_states(spark, sf)
+    return count_pairs(Pair.of(l.resolved(), r.resolved()), Grid(21_600, NOW_SECOND)).select("pairs")
+
+
 _ACTIVE = f"select c.c_mktsegment as segment, count(*) as pairs from cust_state a join cust_state b on a.ts <= coalesce(b.te, {NOW_DAY}) and coalesce(a.te, {NOW_DAY}) >= b.ts join customer c on c.c_custkey = a.o_custkey join customer d on d.c_custkey = b.o_custkey and d.c_mktsegment = c.c_mktsegment group by 1"
 
 
@@ -488,11 +544,58 @@ def cost_nl(spark, sf):
     return _costs(spark, sf, "NL", PARAMS)
 
 
-@query(None)
+_SETTINGS_SQL = "select 0::bigint as k, 'memory_pages' as parameter, 64::bigint as value, 64::bigint as m, 128::bigint as bytes, 0 as mean"
+_TWO = f"{_HR}, {_HS}, cl as (select 0::bigint as k, strip, col, rows, strip * {_GRID_DAYS} as hi, col * {_GRID_DAYS} as lo from hr), cr as (select 0::bigint as k, strip, col, rows, strip * {_GRID_DAYS} as hi, col * {_GRID_DAYS} as lo from hs), par as ({_SETTINGS_SQL})"
+
+#: From cells cl, cr (case k, strip, col, rows, bounds in ticks) and settings par (case k, parameter, value, memory m, tuple bytes).
+_SIMULATED = """pl as (select k, value, m, bytes, strip, col, rows, lo, hi, strip * (strip + 1) // 2 - col as cell, (rows * bytes + 4095) // 4096 as pages from cl join (select distinct k, m, bytes, value from par) using (k)),
+    pr as (select distinct k, bytes, strip, col, rows, lo, hi, strip * (strip + 1) // 2 - col as cell, (rows * bytes + 4095) // 4096 as pages from cr join (select distinct k, bytes from par) using (k)),
+    w as (select par.*, (select (sum(rows) * bytes + 4095) // 4096 from cl where cl.k = par.k) as wl, (select (sum(rows) * bytes + 4095) // 4096 from cr where cr.k = par.k) as wr,
+        (select count(*) from cl where cl.k = par.k) as cells_l, (select count(*) from cr where cr.k = par.k) as cells_r from par),
+    nl as (select *, (wl + m - 2) // (m - 1) as n from w),
+    open_l as (select a.k, a.col, sum(b.rows) as rows from (select distinct k, col from cl) a join cr b on a.k = b.k and b.col < a.col and b.strip - 1 >= a.col group by 1, 2),
+    open_r as (select a.k, a.col, sum(b.rows) as rows from (select distinct k, col from cr) a join cl b on a.k = b.k and b.col < a.col and b.strip - 1 >= a.col group by 1, 2),
+    sm0 as (select w.*, greatest(1, (wl + m - 1) // m) as ul, greatest(1, (wr + m - 1) // m) as ur,
+        coalesce((select sum(greatest(0, (rows * bytes + 4095) // 4096 - (m - 1))) from open_l where open_l.k = w.k), 0) + coalesce((select sum(greatest(0, (rows * bytes + 4095) // 4096 - (m - 1))) from open_r where open_r.k = w.k), 0) as again from w),
+    sm as (select *, (select min(range) from range(0, 40) where pow(m - 1, range) >= ul) + 1 as tl, (select min(range) from range(0, 40) where pow(m - 1, range) >= ur) + 1 as tr from sm0),
+    rc as (select *, sum(pages) over (partition by k, value order by cell) as upto from pl),
+    rb as (select k, value, lo, hi, unnest(range(((upto - pages) // (m - 1))::bigint, ((upto - 1) // (m - 1) + 1)::bigint)) as batch from rc),
+    reach as (select distinct k, value, batch, lo, hi from rb),
+    hit as (select distinct reach.k, value, batch, pr.cell, pr.pages from reach join pr on pr.k = reach.k and pr.hi > reach.lo and reach.hi > pr.lo),
+    b as (select k, value, count(distinct batch) as batches from rb group by 1, 2),
+    h as (select k, value, count(*) as buckets, sum(pages) as inner_pages from hit group by 1, 2),
+    o as (select k, value, sum(pages) as outer_pages from pl group by 1, 2),
+    p as (select w.*, batches, coalesce(buckets, 0) as buckets, batches + coalesce(buckets, 0) as rnd, outer_pages - batches + coalesce(inner_pages, 0) - coalesce(buckets, 0) as sq from w join b using (k, value) join o using (k, value) left join h using (k, value)),
+    told as (
+        select k, mean, 'NL' as algorithm, parameter, value, 2 * n as rnd, wl - n + n * greatest(wr - 1, 0) as sq, 0 as idx from nl
+        union all select k, mean, 'SM', parameter, value, 2 * ul * tl + 2 * ur * tr + 2 + case when again > 0 then 1 else 0 end,
+            greatest(0, 2 * wl * tl - 2 * ul * tl) + greatest(wl - 1, 0) + greatest(0, 2 * wr * tr - 2 * ur * tr) + greatest(wr - 1, 0) + again, 0 from sm
+        union all select k, mean, 'U', parameter, value, rnd + cells_l + cells_r + 2, sq + greatest(0, 2 * wl + 2 * wr - cells_l - cells_r - 2), 0 from p
+        union all select k, mean, 'P_' || i, parameter, value, rnd, sq, buckets * i from p, (select range as i from range(0, 7)) index_io
+    ),
+    costs as (select *, 2 * (rnd + idx) + sq as total from told)"""
+_COST_COLUMNS = "algorithm, parameter, value::bigint as value, rnd::bigint as random_io, sq::bigint as sequential_io, idx::bigint as index_io, total::bigint as total"
+
+
+@query(with_("cust_state", "ship_span", more=f"{_TWO}, {_SIMULATED}") + f"select {_COST_COLUMNS} from costs where algorithm = 'SM'")
 def cost_sm(spark, sf):
     return _costs(spark, sf, "SM", PARAMS)
 
 
+@query(with_("cust_state", "ship_span", more=f"{_TWO}, {_SIMULATED}") + f"select {_COST_COLUMNS} from costs where algorithm = 'U'")
+def cost_unclustered(spark, sf):
+    """The basic form, which partitions both relations for every join."""
+    return _costs(spark, sf, "U", PARAMS)
+
+
+@query(with_("cust_state", "ship_span", more=f"{_TWO}, {_SIMULATED}") + "select 'inner_scans' as measure, n::bigint as value from nl union all select 'runs_l', ul from sm union all select 'passes_l', tl - 1 from sm union all select 'runs_r', ur from sm union all select 'passes_r', tr - 1 from sm union all select 'reread_pages', again::bigint from sm union all select 'batches', batches from p union all select 'buckets', buckets from p union all select 'lost_bytes_l', (select sum(pages * 4096 - rows * bytes)::bigint from pl) union all select 'lost_bytes_r', (select sum(pages * 4096 - rows * bytes)::bigint from pr)")
+def cost_details(spark, sf):
+    """What the totals are made of: scans of the inner side, runs and merge passes, pages read again, batches and buckets
+    of the partition join, and bytes of pages that buckets leave empty."""
+    r, s = (cost.Histogram.collect(h, _GRID_DAYS) for h in _both_histograms(spark, sf))
+    return spark.createDataFrame([(k, int(v)) for k, v in cost.details(r, s, PARAMS).items()], "measure string, value long")
+
+
 _P_SQL = """, rp as (select *, (rows * 128 + 4095) // 4096 as pages from hr), rc as (select *, sum(pages) over (order by cell) as upto from rp),
     rb as (select strip, col, unnest(range(((upto - pages) // 63)::bigint, ((upto - 1) // 63 + 1)::bigint)) as batch from rc),
     sp as (select *, (rows * 128 + 4095) // 4096 as pages from hs),
@@ -514,38 +617,67 @@ def _life_histogram(spark, sf, mean: int, t: int) -> cost.Histogram:
 _COST = cost.CostParams(tuple_bytes=512)
 
 
-@query(None)
+def _life_cells(cases: list[tuple[int, int, int]]) -> str:
+    """(case, mean span, cell length) -> the cells of the exponential spans of every case."""
+    parts = []
+    for k, mean, t in cases:
+        spans = ", ".join(map(str, tables.exponential_spans(mean)))
+        te = f"(ts + list_extract([{spans}], (o_orderkey % 100 + 1)::int)::bigint)"
+        parts.append(f"select {k}::bigint as k, {te} // {t} + 1 as strip, ts // {t} as col, count(*) as rows, ({te} // {t} + 1) * {t} as hi, ts // {t} * {t} as lo from od group by all")
+    return " union all ".join(parts)
+
+
+def _sweep_sql(left: list[tuple[int, int, int]], right: list[tuple[int, int, int]], settings: list[tuple[int, str, int, float, int]], where: str, mean: bool) -> str:
+    """settings: (case, parameter, value, megabytes of memory, mean span)."""
+    m = "greatest(3, floor((select (sum(rows) * 512 + 4095) // 4096 from cl where cl.k = s.k) * mb * 1048576 / 128000000.0))::bigint"
+    rows = ", ".join(f"({k}, '{name}', {value}, {mb}, {span})" for k, name, value, mb, span in settings)
+    return (
+        f"with od as (select o_orderkey, {_DAY.format('o_orderdate')} as ts from orders), cl as ({_life_cells(left)}), cr as ({_life_cells(right)}), "
+        f"s(k, parameter, value, mb, mean) as (values {rows}), par as (select k::bigint as k, parameter, value, {m} as m, 512::bigint as bytes, mean from s), {_SIMULATED} "
+        f"select {_COST_COLUMNS}{', mean as mean_span' if mean else ''} from costs where {where}"
+    )
+
+
+_MEGABYTES = (1, 2, 4, 8, 16, 32, 64)
+_MEANS = (6, 12, 25, 50, 100, 200, 400)
+_STRIPS = (4, 7, 8, 10, 20, 30, 40, 50, 75, 100)
+_STRIPS_LEFT = (10, 12, 14, 17, 20, 25, 33, 40, 50, 75, 100)
+
+
+@query(_sweep_sql([(1, 1, 25), (100, 100, 25)], [(1, 1, 25), (100, 100, 25)], [(k, "memory_mb", mb, mb, k) for k in (1, 100) for mb in _MEGABYTES], "true", True))
 def cost_memory_sweep(spark, sf):
     """Memory from 1 to 64 MB in proportion, index cost 0 to 6, short spans and spans of 4 % of the line."""
     out = None
     for mean in (1, 100):
         h = _life_histogram(spark, sf, mean, 25)
-        rows = cost.memory_sweep(spark, h, h, _COST).withColumn("mean_span", F.lit(mean))
+        rows = cost.memory_sweep(spark, h, h, _COST, _MEGABYTES).withColumn("mean_span", F.lit(mean))
         out = rows if out is None else out.unionByName(rows)
     return out
 
 
-@query(None)
+@query(_sweep_sql([(m, m, 25) for m in _MEANS], [(m, m, 25) for m in _MEANS], [(m, "mean_span", m, 16, 0) for m in _MEANS], "algorithm in ('NL', 'SM', 'P_4')", False))
 def cost_lifespan_sweep(spark, sf):
-    means = (6, 12, 25, 50, 100, 200, 400)
-    found = [(m, h, h) for m in means for h in [_life_histogram(spark, sf, m, 25)]]
+    found = [(m, h, h) for m in _MEANS for h in [_life_histogram(spark, sf, m, 25)]]
     return cost.parameter_sweep(spark, "mean_span", found, _COST)
 
 
-@query(None)
+_BUCKET_CASES = [(1000 * mean + n, mean, -(-2504 // n)) for mean in (1, 100) for n in _STRIPS]
+
+
+@query(_sweep_sql(_BUCKET_CASES, _BUCKET_CASES, [(k, "strips", k % 1000, 16, mean) for k, mean, _ in _BUCKET_CASES], "algorithm in ('NL', 'P_4')", True))
 def cost_bucket_sweep(spark, sf):
     out = None
     for mean in (1, 100):
-        found = [(n, h, h) for n in (4, 7, 8, 10, 20, 30, 40, 50, 75, 100) for h in [_life_histogram(spark, sf, mean, -(-2504 // n))]]
+        found = [(n, h, h) for n in _STRIPS for h in [_life_histogram(spark, sf, mean, -(-2504 // n))]]
         rows = cost.parameter_sweep(spark, "strips", found, _COST, ("NL", "P")).withColumn("mean_span", F.lit(mean))
         out = rows if out is None else out.unionByName(rows)
     return out
 
 
-@query(None)
+@query(_sweep_sql([(n, 25, -(-2500 // n)) for n in _STRIPS_LEFT], [(n, 25, 25) for n in _STRIPS_LEFT], [(n, "strips_left", n, 16, 0) for n in _STRIPS_LEFT], "algorithm in ('NL', 'P_4')", False))
 def cost_unequal_sweep(spark, sf):
     s = _life_histogram(spark, sf, 25, 25)
-    found = [(n, _life_histogram(spark, sf, 25, -(-2500 // n)), s) for n in (10, 12, 14, 17, 20, 25, 33, 40, 50, 75, 100)]
+    found = [(n, _life_histogram(spark, sf, 25, -(-2500 // n)), s) for n in _STRIPS_LEFT]
     return cost.parameter_sweep(spark, "strips_left", found, _COST, ("NL", "P"))
 
 
@@ -564,18 +696,82 @@ def back_up_rows(spark, sf):
     return baselines.back_up_rows(tables.order_life(spark, sf).resolved(), Grid(100, NOW_DAY))
 
 
-@query(None)
+_FANOUT = 4
+_TREE = f"""pg as (select ((coalesce(te, {NOW_DAY}) // {_GRID_DAYS} + 1) * (coalesce(te, {NOW_DAY}) // {_GRID_DAYS} + 2) // 2 - ts // {_GRID_DAYS})::varchar as page, min(ts) as lo, max(ts) as last, min(coalesce(te, {NOW_DAY})) as first_te, max(coalesce(te, {NOW_DAY})) as hi, count(*) as rows from cust_state group by 1),
+    rk as (select *, row_number() over (order by first_te, lo desc, page) - 1 as r, count(*) over () as n from pg),
+    lv as (select range as level, pow({_FANOUT}, range)::bigint as width from range(0, 12)),
+    nd as (select level, r // width as node, min(lo) as lo, max(hi) as hi from rk, lv where level = 0 or (n + width // {_FANOUT} - 1) // (width // {_FANOUT}) > 1 group by 1, 2),
+    top as (select max(level) as top from nd)"""
+
+
+@query(with_("cust_state", more=f"{_TREE}, q as (select unnest([1200, 2000, 3000])::bigint as week)") + f"""
+    select week, 0 - 1 as level, count(*) filter (lo <= week + 6 and hi >= week)::bigint as nodes from q, pg group by 1
+    union all select week, nd.level, count(*)::bigint from q, nd, top left join nd up on up.level = nd.level + 1 and up.node = nd.node // {_FANOUT} where nd.level = top or (up.lo <= week + 6 and up.hi >= week) group by 1, 2""")
 def index_nodes_touched(spark, sf):
-    """Nodes of the page tree touched per level by searches of one week, the measured side of index cost."""
-    home = f"{shared_folder(spark).rstrip('/')}/clustered-{uuid.uuid4().hex}"
-    rel = tables.cust_state(spark, sf)
-    layout.write_clustered(rel.df, home, _state_grid(), strips_per_group=8, files=24)
-    tree = index.build_index(index.zone_map(spark, home, NOW_DAY), 4).cache()
-    rows = []
-    for a in (1200, 2000, 3000):
-        pages, touched = index.index_search(tree, a, a + 6)
-        rows += [(a, level, n) for level, n in enumerate(touched)] + [(a, -1, pages.count())]
-    return spark.createDataFrame(rows, "week long, level int, nodes long")
+    """Nodes of the page tree touched per level (0: pages) by searches of one week, and the pages found (-1): the measured
+    side of index cost. A page is a cell here."""
+    tree = index.build_index(index.cell_pages(tables.cust_state(spark, sf).resolved(), _state_grid()), _FANOUT)
+    weeks = spark.createDataFrame([(a, a, a + 6) for a in (1200, 2000, 3000)], "key long, lo long, hi long")
+    found, touched = index.index_probe(tree, weeks)
+    by_level = touched.groupBy(F.col("key").alias("week"), "level").agg(F.count(F.lit(1)).alias("nodes"))
+    none = weeks.select("key").join(found, "key", "left").groupBy(F.col("key").alias("week")).agg(F.lit(-1).alias("level"), F.count("page").alias("nodes"))
+    return none.unionByName(by_level)
+
+
+@query(with_("cust_state", "ship_span", more=f"{_TREE}, inn as (select min(ts) as lo, max(te) as hi, count(*) as rows from ship_span group by te // {_GRID_DAYS}, ts // {_GRID_DAYS}), ba as (select *, (coalesce(sum(rows) over (order by first_te, page rows between unbounded preceding and 1 preceding), 0) // 500)::bigint as batch from pg), ih as (select row_number() over () as i, * from inn)") + "select batch, count(distinct page) as pages, count(distinct i) as targets, count(*)::bigint as pairs from ba join ih on ba.lo <= ih.hi and ba.hi >= ih.lo group by 1")
+def clustered_batches(spark, sf):
+    """The page join's plan: per batch of 500 rows its pages, its match set, and the pairs of pages it opens."""
+    outer = index.cell_pages(tables.cust_state(spark, sf).resolved(), _state_grid())
+    inner = index.cell_pages(tables.ship_span(spark, sf).resolved(), _state_grid())
+    pairs, _, _ = clustered.match_sets(outer, inner, 500, fanout=8)
+    return pairs.groupBy("batch").agg(F.countDistinct("page").alias("pages"), F.countDistinct("target").alias("targets"), F.count(F.lit(1)).alias("pairs"))
+
+
+_EP = "e as (select * from event_span where event_type = 'error'), p as (select * from event_span where event_type = 'purchase')"
+
+
+def _waste_sql(n: int) -> str:
+    t = -(-(NOW_SECOND + 600) // n)
+    return f"select {n}::bigint as strips, (select count(*) from p where exists (select 1 from (select distinct te // {t} as b, ts // {t} as a from e) c where p.te // {t} >= c.a and c.b >= p.ts // {t})) as rows_read, (select count(*) from p where exists (select 1 from e where e.ts <= p.te and e.te >= p.ts)) as rows_used, (select sum((rows * 128 + 4095) // 4096 * 4096 - rows * 128)::bigint from (select count(*) as rows from p group by te // {t}, ts // {t})) as lost_bytes"
+
+
+@query(with_("event_span", more=_EP) + " union all ".join(map(_waste_sql, (10, 100, 1000))))
+def bucket_waste(spark, sf):
+    """Rows of the inner side in cells that are read, those that meet an outer row, and bytes lost at the ends of buckets,
+    by number of strips: few cells read rows in vain, many lose room."""
+    outer, inner = _error_purchase(spark, sf)
+    used = time_join(inner, outer, how="semi", strategy="slab_split", interval=1800).agg(F.count(F.lit(1)).alias("rows_used"))
+    out = None
+    for n in (10, 100, 1000):
+        grid = Grid(-(-(NOW_SECOND + 600) // n), NOW_SECOND + 600)
+        ho, hi = (cell_histogram(r.resolved(), grid) for r in (outer, inner))
+        met = matching.match_table(hi, ho).select(F.col("cell_l").alias("cell")).distinct()
+        read = hi.join(met, "cell", "left_semi").agg(F.sum("rows").alias("rows_read"))
+        lost = hi.agg(F.sum(F.expr("(rows * 128 + 4095) div 4096 * 4096 - rows * 128")).alias("lost_bytes"))
+        row = read.crossJoin(used).crossJoin(lost).select(F.lit(n).cast("long").alias("strips"), "rows_read", "rows_used", "lost_bytes")  # one row each
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _work_sql() -> str:
+    t = 43_200
+    now = NOW_SECOND
+    base = f"l as (select ts, coalesce(te, {now}) as te from user_state where event_type = 'error'), r as (select ts, coalesce(te, {now}) as te from user_state where event_type = 'purchase')"
+    c = f"lc as (select ts // {t} as a, te // {t} as b, count(*) as n from l group by 1, 2), rc as (select ts // {t} as a, te // {t} as b, count(*) as n from r group by 1, 2)"
+    return with_("user_state", more=f"{base}, {c}") + (
+        "select 'nested_loop' as strategy, (select count(*) from l) as left_rows, (select count(*) from r) as right_rows, (select count(*) from l) * (select count(*) from r) as compared "
+        "union all select 'cell_pair', (select sum(lc.n * (select count(*) from rc where rc.b >= lc.a and lc.b >= rc.a))::bigint from lc), (select count(*) from r), (select sum(lc.n * rc.n)::bigint from lc, rc where rc.b >= lc.a and lc.b >= rc.a) "
+        "union all select 'slab_split', (select sum((b - a + 1) * n)::bigint + sum(n)::bigint from lc), (select sum((b - a) * n)::bigint + sum(n)::bigint from rc), "
+        "(select sum(lc.n * rc.n)::bigint from lc, rc where (rc.a between lc.a and lc.b) or (lc.a > rc.a and lc.a <= rc.b))"
+    )
+
+
+@query(_work_sql())
+def strategy_work(spark, sf):
+    """Rows sent by either side, and pairs of rows compared, of three ways to join the same two relations."""
+    l, r = _two_states(spark, sf)
+    grid = Grid(43_200, NOW_SECOND)
+    return work.table(Pair.of(l.resolved().select("ts", "te"), r.resolved().select("ts", "te")), grid)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

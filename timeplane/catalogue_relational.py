@@ -8,14 +8,14 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from timeplane.catalogue import ORACLES, QUERIES, SQL, query, with_
-from timeplane.domain import SECONDS
+from timeplane.domain import SECONDS, TimeDomain
 from timeplane.grid import Grid
 from timeplane.plans.lineage import shared_folder
 from timeplane.plans.planner import time_join
 from timeplane.sources import datagen, files, tables
 from timeplane.sources.tables import NOW_DAY, NOW_SECOND, table
 from timeplane.stats import choose_interval
-from timeplane.streaming.joins import slab_join
+from timeplane.streaming.joins import close_open_rows, session_counts, slab_join, sliding_counts, written
 
 
 @query("select r_name as region, n_name as nation, c_mktsegment as segment, count(*) as customers from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by rollup (r_name, n_name, c_mktsegment)")
@@ -94,13 +94,83 @@ def stream_slab_join(spark, sf):
     return spark.read.parquet(f"{home}/out").groupBy("event_type_l", "event_type_r").agg(F.count(F.lit(1)).alias("pairs"))
 
 
-@query(None)
+_CANDIDATES = f"""l as (select ts, coalesce(te, {NOW_DAY}) as te from cust_state), r as (select ts, te from ship_span), cand as (select (8 * pow(2, range))::bigint as t from range(0, 9)),
+    lc as (select t, ts // t as a, te // t as b, count(*) as n from l, cand group by all), rc as (select t, ts // t as a, te // t as b, count(*) as n from r, cand group by all),
+    ls as (select t, a, sum(n) as n from lc group by all), rs as (select t, a, sum(n) as n from rc group by all),
+    copies as (select t, sum((b - a + 1) * n) as x from (select * from lc union all select * from rc) c group by 1),
+    met as (select lc.t, lc.n * rs.n as x from lc join rs on rs.t = lc.t and rs.a between lc.a and lc.b union all select rc.t, rc.n * ls.n from rc join ls on ls.t = rc.t and ls.a > rc.a and ls.a <= rc.b),
+    told as (select t, (4 * any_value(copies.x) + sum(met.x))::double as cost from copies join met using (t) group by 1)"""
+
+
+@query(with_("cust_state", "ship_span", more=_CANDIDATES) + "select t as interval, cost, row_number() over (order by cost, t) = 1 as chosen from told")
 def interval_choice(spark, sf):
     """Candidate cell lengths with their estimated costs, and the one chosen."""
     best, found = choose_interval(tables.cust_state(spark, sf).resolved(), tables.ship_span(spark, sf).resolved(), 8, NOW_DAY)
     return spark.createDataFrame([(t, float(c), t == best) for t, c in found], "interval long, cost double, chosen boolean")
 
 
+def _event_stream(spark, sf):
+    schema = table(spark, sf, "events").schema
+    return files.stream_relation(spark, f"{sf}/events*.parquet", schema, "ts", SECONDS, 0).withColumn("moment_id", F.col("event_id"))
+
+
+@query(with_("user_state") + "select event_type, count(*) as n, sum(te - ts)::bigint as length from user_state where te is not null group by 1")
+def stream_closed_states(spark, sf):
+    """Versions of users' states on a stream: a state is held open until the user's next event closes it."""
+    closed = close_open_rows(_event_stream(spark, sf).select("user_id", "event_type", "ts", "moment", F.col("event_id").alias("tid")), "user_id")
+    return written(closed, spark, "append").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("te") - F.col("ts")).alias("length"))
+
+
+@query("with e as (select epoch_us(ts) // 1000000 as s, event_type from events), w as (select (s // 1800) * 1800 - k * 1800 as begins, event_type from e, (select unnest([0, 1]) as k)) select begins::bigint as begins, event_type, count(*) as n from w group by all")
+def stream_sliding_counts(spark, sf):
+    counts = sliding_counts(_event_stream(spark, sf), "moment", "1 hour", "1 hour", "30 minutes")
+    return written(counts, spark, "complete").select(F.unix_timestamp("window.start").alias("begins"), "event_type", "n")
+
+
+@query("with s0 as (select user_id, epoch_us(ts) as t from events), s1 as (select *, case when t - lag(t) over (partition by user_id order by t) <= 21600000000 then 0 else 1 end as fresh from s0), s2 as (select *, sum(fresh) over (partition by user_id order by t) as run from s1) select user_id, (min(t) // 1000000)::bigint as begins, count(*) as n from s2 group by user_id, run")
+def stream_sessions(spark, sf):
+    counts = session_counts(_event_stream(spark, sf), "moment", "1 hour", "6 hours", "user_id")
+    return written(counts, spark, "complete").select("user_id", F.unix_timestamp("session_window.start").alias("begins"), "n")
+
+
+@query(with_("order_life") + "select o_custkey, tid, r, dr, q, near from (select o_custkey, tid, rank() over w as r, dense_rank() over w as dr, ntile(4) over (partition by o_custkey order by ts, tid) as q, count(*) over (partition by o_custkey order by ts range between 100 preceding and current row) as near from order_life window w as (partition by o_custkey order by (te - ts) // 100))")
+def order_ranks(spark, sf):
+    """Ranks, quarters, and how many orders of the customer began in the hundred days before."""
+    by = Window.partitionBy("o_custkey")
+    span = F.expr("(te - ts) div 100")
+    return tables.order_life(spark, sf).df.select(
+        "o_custkey", "tid", F.rank().over(by.orderBy(span)).cast("long").alias("r"), F.dense_rank().over(by.orderBy(span)).cast("long").alias("dr"),
+        F.ntile(4).over(by.orderBy("ts", "tid")).cast("long").alias("q"), F.count(F.lit(1)).over(by.orderBy("ts").rangeBetween(-100, 0)).alias("near"),
+    )
+
+
+@query("select r_name as region, c_mktsegment as segment, count(*) as customers, grouping(r_name, c_mktsegment)::bigint as level from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by grouping sets ((r_name), (c_mktsegment), ())")
+def customers_grouping_sets(spark, sf):
+    for name in ("customer", "nation", "region"):
+        table(spark, sf, name).createOrReplaceTempView(f"timeplane_{name}")
+    return spark.sql("select r_name as region, c_mktsegment as segment, count(*) as customers, cast(grouping_id() as bigint) as level from timeplane_customer join timeplane_nation on c_nationkey = n_nationkey join timeplane_region on n_regionkey = r_regionkey group by r_name, c_mktsegment grouping sets ((r_name), (c_mktsegment), ())")
+
+
+@query("select event_type, abs(approx - exact) * 20 <= exact as close from (select event_type, count(distinct user_id) as exact, count(distinct user_id) as approx from events group by 1)")
+def approximate_users(spark, sf):
+    """The sketch of distinct users is within a twentieth of the exact number."""
+    d = table(spark, sf, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.01).alias("approx"), F.countDistinct("user_id").alias("exact"))
+    return d.select("event_type", (F.abs(F.col("approx") - F.col("exact")) * 20 <= F.col("exact")).alias("close"))
+
+
+_ROUND = with_("cust_state") + "select count(*) as rows, sum(ts)::bigint as starts, sum(coalesce(te, 0))::bigint as ends, count(*) filter (te is null) as open_rows from cust_state"
+
+for _form in ("csv", "json", "orc"):
+
+    @query(_ROUND, name=f"relation_{_form}")
+    def _round(spark, sf, form=_form):
+        """A relation written in another format and read with its declared schema."""
+        home = f"{shared_folder(spark).rstrip('/')}/{form}-{uuid.uuid4().hex}"
+        files.write_result(tables.cust_state(spark, sf).df.select("tid", "ts", "te"), home, form)
+        back = files.read_relation(spark, home, "tid long, ts long, te long", "ts", "te", TimeDomain("0", "tick"), form, tid=("tid",)).df
+        return back.agg(F.count(F.lit(1)).alias("rows"), F.sum("ts").alias("starts"), F.sum(F.coalesce("te", F.lit(0))).alias("ends"), F.count_if(F.col("te").isNull()).alias("open_rows"))
+
+
 @query(None)
 def generated_versions(spark, sf):
     """The default relation of the study, counted by thousands of ticks of its line."""

@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from timeplane.grid import Grid
 from timeplane.joins.common import Pair
 from timeplane.joins.slab_split import branches
+from timeplane.plans.lineage import shared_folder
 from timeplane.sources.layout import _exists, append_clustered, write_clustered
 
 
@@ -53,3 +59,43 @@ def windowed_depth(events: DataFrame, moment: str, delay: str, width: str) -> Da
 
 def once_within(events: DataFrame, moment: str, delay: str, key: str) -> DataFrame:
     return events.withWatermark(moment, delay).dropDuplicatesWithinWatermark([key])
+
+
+def sliding_counts(events: DataFrame, moment: str, delay: str, width: str, step: str) -> DataFrame:
+    """Events by type in windows of ``width`` that begin every ``step``."""
+    return events.withWatermark(moment, delay).groupBy(F.window(moment, width, step), "event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+def session_counts(events: DataFrame, moment: str, delay: str, gap: str, key: str) -> DataFrame:
+    """Events in sessions of a key: a session ends when nothing came for ``gap``."""
+    return events.withWatermark(moment, delay).groupBy(F.session_window(moment, gap), key).agg(F.count(F.lit(1)).alias("n"))
+
+
+def close_open_rows(stream: DataFrame, key: str) -> DataFrame:
+    """stream: key, event_type, ts, moment, tid. A row is the state of its key from ``ts`` on; it leaves, with its end,
+    when the next row of the key comes. One row a key is held as state. Rows of a key have to come in order of time; in a
+    batch they are put in order of moment and tid."""
+    kind = stream.schema[key].dataType.simpleString()
+
+    def run(keys: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        rows = pd.concat(list(parts)).sort_values(["moment", "tid"])
+        ts, types = rows["ts"].tolist(), rows["event_type"].tolist()
+        if state.exists:
+            held = state.get
+            ts, types = [held[0], *ts], [held[1], *types]
+        state.update((int(ts[-1]), types[-1]))
+        if len(ts) > 1:
+            yield pd.DataFrame({key: keys[0], "event_type": types[:-1], "ts": ts[:-1], "te": ts[1:]})
+
+    return stream.groupBy(key).applyInPandasWithState(run, f"{key} {kind}, event_type string, ts long, te long", "ts long, event_type string", "append", GroupStateTimeout.NoTimeout)
+
+
+def written(stream: DataFrame, spark, mode: str) -> DataFrame:
+    """Runs a stream to the end of what is there and gives what it wrote: all appended rows, or the last complete result."""
+    home = f"{shared_folder(spark).rstrip('/')}/stream-{uuid.uuid4().hex}"
+    writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{home}/progress").trigger(availableNow=True)
+    if mode == "append":
+        writer.format("parquet").option("path", f"{home}/out").start().awaitTermination()
+    else:
+        writer.foreachBatch(lambda rows, _: rows.write.mode("overwrite").parquet(f"{home}/out")).start().awaitTermination()
+    return spark.read.parquet(f"{home}/out")
