@@ -482,6 +482,40 @@ def test_pages_without_end_tags(spark):
     assert got == {1: story.strip(), 2: story.strip()}
 
 
+def test_the_cut_overturns_local_scores(spark, sf):
+    """Pages without any region named: classifier and ties find the article, and some blocks against their own score."""
+    pages = spark.read.parquet(f"{sf}/../sf0.1/pages.parquet").limit(400).cache()
+    odds, prior = html_mincut.learn(pages)
+    assert not any(f.startswith("tag:") and f[4:] in html_mincut.REGIONS and f != "tag:footer" for f in odds)
+    overturned = same = words = 0
+    rows = pages.collect()
+    for r in rows:
+        bare = re.sub(r"<(/?)(article|nav|footer)>", r"<\1div>", r.html).replace(' class="ad"', "")
+        found = html_mincut.labelled_blocks(bare, odds, prior)
+        assert {b.region for b, _, _ in found} == {"none"}
+        overturned += sum((score > 0) != kept for _, score, kept in found)
+        got, want = (Counter(html_mincut.content_text(h, odds, prior).split()) for h in (bare, r.html))
+        same += sum((got & want).values())
+        words += sum(got.values()) + sum(want.values())
+    assert overturned > 0 and 2 * same >= 0.97 * words, (overturned, 2 * same / words)
+    line = html_mincut.Block
+    make = lambda text, path: line(text, "none", "p", 0, path, (), None)
+    three = [make("a long paragraph", (1, 2)), make("so.", (1, 3)), make("another long paragraph", (1, 4))]
+    kept = html_mincut.max_flow_source_side(3, [3.0, 0.0, 3.0], [0.0, 1.0, 0.0], html_mincut.block_ties(three))
+    assert kept == [True, True, True]
+
+
+def test_attributes_and_marks_of_pages(spark):
+    said = lambda page: [(b.text, b.region) for b in html_mincut.blocks(page)]
+    assert said('<a title="a > b" href="x">link</a>') == [("link", "none")]
+    assert said("<p title='1 > 2 \"'>x</p><p title=\"open>y</p>") == [("x", "none"), ("y", "none")]
+    assert said('<article><p>a</p><div class="c1 c2 c3 c4 comments"><p>b</p></div><header><h1>t</h1></header></article>') == [("a", "article"), ("b", "comments"), ("t", "article")]
+    assert said('<div class="story-promo"><article><p>a</p><nav>m</nav></article></div>') == [("a", "article"), ("m", "menu")]
+    assert said('<div class="comments"><article>reader</article></div>') == [("reader", "comments")]
+    deep = "".join(f'<div class="d{i}">' for i in range(9)) + "<p>x</p>"
+    assert html_mincut.blocks(deep)[0].marks == tuple(f"d{i}" for i in range(9))
+
+
 def test_minimum_cut_against_all_labellings():
     r = random.Random(4)
     for _ in range(200):

@@ -1,13 +1,17 @@
 """Main text of web pages by minimum-cut labelling of their blocks.
 
-A page is read into blocks: runs of text between block-level tags, each with its place in the tree. A classifier
-gives each block a score for "content" against "boilerplate". A positive score is the capacity of the edge from the
-source, a negative one that of the edge to the sink. Neighbours in page order and blocks under one parent are tied by
-edges whose capacity falls with their distance in the tree. The side of the source after a maximum flow is the text.
-
-The classifier adds fixed scores for the region a block stands in (``REGION_SCORES``) and log odds learned from a
-sample of ``train_pages`` pages, picked by a hash of the id, where blocks in an article or in a menu, footer and the
-like serve as labelled rows. At most ``most_features`` features reach the workers.
+A page is read into blocks: runs of text between block-level tags, each with its place in the tree. Every block gets a
+score for "content" against "boilerplate"; a positive score is the capacity of the edge from the source, a negative one
+that of the edge to the sink. Neighbours in page order are tied by edges whose capacity falls with their distance in the
+tree, and blocks under one parent by more. The side of the source after a maximum flow is the text: a short line among
+paragraphs follows them, whatever its own score.
+
+A score is the sum of two parts. The first is a prior for the region that tags or class words name (``REGION_SCORES``),
+nothing where none is named. The second, from -``REACH`` to ``REACH``, comes from a naive Bayes classifier over what a
+block looks like: size, share of links, punctuation, digits, tag, depth, place on the page, number of like siblings, its
+neighbours, and words of class and id attributes. It is learned from a sample of ``train_pages`` pages, picked by a hash
+of the id, in which blocks under the elements for articles, menus, footers, forms and asides serve as labelled rows; these
+elements are no features.
 
 Defined results: a null or empty page, and a page without content blocks, give an empty text; pages may be of any
 length and need not be well formed; where a skipped element has no end tag only its start tag is dropped, but a script,
@@ -29,7 +33,12 @@ from pyspark.sql import functions as F
 
 from timeplane.llm.workers import lean, small_batches
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|textarea)(?=[\s/>])[^>]*>.*?(?:</\1(?=[\s/>])[^>]*>|\Z)|<(/?)([a-zA-Z][^\s>/]*)([^>]*)>|<[!?][^>]*>", re.S | re.I)
+# Attributes may hold ">" inside quotes; where a quote is never closed, a tag ends at the first ">".
+TOKEN = re.compile(
+    r"<!--.*?(?:-->|\Z)|<(script|style|textarea)(?=[\s/>])[^>]*>.*?(?:</\1(?=[\s/>])[^>]*>|\Z)"
+    r"""|<(/?)([a-zA-Z][^\s>/]*)(?=[\s>/])(?:((?:"[^"]*"|'[^']*'|[^'">]++)*+)>|([^>]*)>)|<[!?][^>]*>""",
+    re.S | re.I,
+)
 MARKS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
 
 # Names of HTML elements and of usual page regions.
@@ -48,8 +57,9 @@ WORDS = [
     ("form", re.compile(r"(^|[\s_-])(form|search|login|signup)([\s_-]|$)", re.I)),
     ("article", re.compile(r"(^|[\s_-])(article|post|entry|content|story|main|articlebody)([\s_-]|$)", re.I)),
 ]
-REGION_SCORES = {"article": 6.0, "none": 0.0, "menu": -14.0, "footer": -14.0, "header": -14.0, "aside": -14.0, "form": -14.0, "notice": -14.0, "ad": -14.0, "comments": -14.0}
+REGION_SCORES = {"article": 5.0, "none": 0.0, "menu": -6.0, "footer": -6.0, "header": -6.0, "aside": -6.0, "form": -6.0, "notice": -6.0, "ad": -6.0, "comments": -6.0}
 TIE = 1.5
+REACH = 4.0
 
 
 @dataclass
@@ -58,26 +68,61 @@ class Block:
     region: str
     tag: str
     links: int
-    parent: int
     path: tuple[int, ...]
     marks: tuple[str, ...]
+    #: What an element says about the block: True in an article, False in a menu, footer and the like, else None.
+    label: bool | None
+
+    def look(self) -> list[str]:
+        n, words = len(self.text), self.text.count(" ") + 1
+        stops = sum(self.text.count(c) for c in ".!?;:,")
+        digits = sum(c.isdigit() for c in self.text)
+        return [
+            f"tag:{self.tag}", f"links:{self.linked()}", f"size:{min(n.bit_length(), 12)}", f"stops:{min(8 * stops // words, 8)}",
+            f"digits:{min(8 * digits // n, 4)}", f"depth:{min(len(self.path), 12)}", *(f"mark:{m}" for m in self.marks),
+        ]
+
+    def linked(self) -> int:
+        return 4 * self.links // max(len(self.text), 1)
+
+
+def features(found: list[Block]) -> list[list[str]]:
+    """For each block of a page."""
+    alike: Counter = Counter((b.path[:-1], b.tag) for b in found)
+    around = [None, *found, None]
+    out = []
+    for i, b in enumerate(found):
+        beside = [f"{side}:{x.linked()},{min(len(x.text).bit_length() // 2, 5)}" if x else f"{side}:none" for side, x in (("before", around[i]), ("after", around[i + 2]))]
+        out.append([*b.look(), *beside, f"alike:{min(alike[b.path[:-1], b.tag].bit_length(), 5)}", f"place:{4 * i // len(found)}"])
+    return out
 
-    def features(self) -> list[str]:
-        n = len(self.text)
-        return [f"tag:{self.tag}", f"links:{4 * self.links // max(n, 1)}", f"size:{min(n.bit_length(), 12)}", *(f"mark:{m}" for m in self.marks)]
 
+@dataclass(frozen=True)
+class Region:
+    name: str = "none"
+    by_tag: bool = False
 
-def _region(tag: str, attributes: str, above: str) -> tuple[str, tuple[str, ...]]:
-    found = [a or b or c for a, b, c in MARKS.findall(attributes)] if attributes else []
-    marks = tuple(w.lower() for value in found for w in value.split())[:4]
+
+def _region(tag: str, attributes: str, above: Region) -> tuple[Region, tuple[str, ...]]:
+    """The region inside an element, and the words of its class, id and role."""
+    marks = tuple(w.lower() for a, b, c in MARKS.findall(attributes) for w in (a or b or c).split()) if attributes else ()
     own = REGIONS.get(tag)
+    if own == "header" and above.name == "article":
+        return above, marks  # the heading of the article
     if own is None and marks:
         text = " ".join(marks)
-        own = next((name for name, words in WORDS if words.search(text)), None)
-    if own is None or above not in ("none", "article"):
+        named = next((name for name, words in WORDS if words.search(text)), None)
+        return (Region(named) if named and above.name in ("none", "article") else above), marks
+    if own is None or above.name == "comments" or above.by_tag and above.name != "article":
+        return above, marks
+    if above.name not in ("none", "article") and own != "article":
         return above, marks
-    # The heading of an article may stand in a header of its own; its other parts keep their region.
-    return own, marks
+    return Region(own, True), marks  # an element for articles overrules what class words around it seem to say
+
+
+def _inside(m: re.Match) -> str:
+    """What stands in a tag behind its name."""
+    return m[4] if m[4] is not None else m[5] or ""
 
 
 def _skipped_ends(tokens: list[re.Match]) -> dict[int, int]:
@@ -88,7 +133,7 @@ def _skipped_ends(tokens: list[re.Match]) -> dict[int, int]:
         tag = m[3].lower() if m[3] else ""
         if tag in SKIPPED:
             if not m[2]:
-                if tag != "svg" or not m[4].endswith("/"):
+                if tag != "svg" or not _inside(m).endswith("/"):
                     opened.setdefault(tag, []).append(k)
             elif opened.get(tag):
                 ends[opened[tag].pop()] = k
@@ -97,7 +142,7 @@ def _skipped_ends(tokens: list[re.Match]) -> dict[int, int]:
 
 def blocks(page: str | None) -> list[Block]:
     out: list[Block] = []
-    stack: list[tuple[str, str, int, tuple[str, ...], bool]] = [("html", "none", 0, (), False)]
+    stack: list[tuple[str, Region, int, tuple[str, ...], bool]] = [("html", Region(), 0, (), False)]
     parts: list[str] = []
     linked = 0
     serial = 0
@@ -110,8 +155,10 @@ def blocks(page: str | None) -> list[Block]:
             parts.clear()
             if text:
                 block = next((x for x in reversed(stack) if x[0] not in INLINE), stack[0])
-                marks = tuple(m for x in stack[-4:] for m in x[3])
-                out.append(Block(text, stack[-1][1], block[0], min(linked, len(text)), block[2], tuple(x[2] for x in stack if x[0] not in INLINE), marks))
+                marks = tuple(dict.fromkeys(m for x in stack for m in x[3]))
+                region = stack[-1][1]
+                label = region.name == "article" if region.by_tag else None
+                out.append(Block(text, region.name, block[0], min(linked, len(text)), tuple(x[2] for x in stack if x[0] not in INLINE), marks, label))
         linked = 0
 
     at = 0
@@ -163,9 +210,9 @@ def blocks(page: str | None) -> list[Block]:
                         break
                     if stack[depth][0] not in INLINE and stack[depth][0] != "p":
                         break
-        if m[4].endswith("/"):
+        if _inside(m).endswith("/"):
             continue
-        region, marks = _region(tag, m[4], stack[-1][1])
+        region, marks = _region(tag, _inside(m), stack[-1][1])
         serial += 1
         stack.append((tag, region, serial, marks, stack[-1][4] or tag == "a"))
     rest = page[at:]
@@ -247,58 +294,60 @@ def _distance(a: tuple[int, ...], b: tuple[int, ...]) -> int:
     return len(a) + len(b) - 2 * common
 
 
-def content_text(page: str | None, odds: dict[str, float], prior: float) -> str:
+def block_scores(found: list[Block], odds: dict[str, float], prior: float) -> list[float]:
+    learned = [prior + sum(odds.get(f, 0.0) for f in fs) for fs in features(found)]
+    return [REGION_SCORES[b.region] + max(-REACH, min(REACH, x)) for b, x in zip(found, learned, strict=True)]
+
+
+def block_ties(found: list[Block]) -> list[tuple[int, int, float]]:
+    """Neighbours in page order, by their distance in the tree, and each block with the last one before it under the same
+    parent; blocks that are both are tied twice."""
+    ties = [(i, i + 1, TIE / max(1, _distance(found[i].path, found[i + 1].path) - 1)) for i in range(len(found) - 1)]
+    last: dict[tuple[int, ...], int] = {}
+    for i, b in enumerate(found):
+        if b.path[:-1] in last:
+            ties.append((last[b.path[:-1]], i, TIE / 2))
+        last[b.path[:-1]] = i
+    return ties
+
+
+def labelled_blocks(page: str | None, odds: dict[str, float], prior: float) -> list[tuple[Block, float, bool]]:
+    """The blocks of a page, their scores, and the side the cut puts them on."""
     found = blocks(page)
-    if not found:
-        return ""
-    # Neighbours with the same parent and region are one node: their tie would never be cut before the others.
-    nodes: list[list[Block]] = []
-    for b in found:
-        if nodes and nodes[-1][-1].path[:-1] == b.path[:-1] and nodes[-1][-1].region == b.region and nodes[-1][-1].marks == b.marks:
-            nodes[-1].append(b)
-        else:
-            nodes.append([b])
-    scores = []
-    for members in nodes:
-        learned = sum(max(-2.0, min(2.0, prior + sum(odds.get(f, 0.0) for f in b.features()))) for b in members)
-        scores.append(REGION_SCORES[members[0].region] + max(-4.0, min(4.0, learned)))
-    ties = [(i, i + 1, TIE / _distance(nodes[i][-1].path, nodes[i + 1][0].path)) for i in range(len(nodes) - 1) if nodes[i][-1].path != nodes[i + 1][0].path]
-    ties += [(i, i + 1, TIE) for i in range(len(nodes) - 1) if nodes[i][-1].path == nodes[i + 1][0].path]
-    last: dict[int, int] = {}
-    for i, members in enumerate(nodes):
-        above = members[0].path[-2] if len(members[0].path) > 1 else -1
-        if above in last and last[above] < i - 1:
-            ties.append((last[above], i, TIE / 2))
-        last[above] = i
-    kept = max_flow_source_side(len(nodes), [max(x, 0.0) for x in scores], [max(-x, 0.0) for x in scores], ties)
-    return " ".join(b.text for members, k in zip(nodes, kept, strict=True) if k for b in members)
+    scores = block_scores(found, odds, prior)
+    kept = max_flow_source_side(len(found), [max(x, 0.0) for x in scores], [max(-x, 0.0) for x in scores], block_ties(found)) if found else []
+    return list(zip(found, scores, kept, strict=True))
+
+
+def content_text(page: str | None, odds: dict[str, float], prior: float) -> str:
+    return " ".join(b.text for b, _, kept in labelled_blocks(page, odds, prior) if kept)
 
 
 def _count_features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         seen: Counter = Counter()
         for page in batch.column(0).to_pylist():
-            for b in blocks(page):
-                if b.region != "none":
-                    label = b.region == "article"
-                    seen["", label] += 1
-                    seen.update((f, label) for f in b.features())
+            found = blocks(page)
+            for b, fs in zip(found, features(found), strict=True):
+                if b.label is not None:
+                    seen["", b.label] += 1
+                    seen.update((f, b.label) for f in fs)
         if seen:
             rows = [(f, label, n) for (f, label), n in seen.items()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), (pa.string(), pa.bool_(), pa.int64()), strict=True)], ["feature", "label", "n"])
 
 
-def learn(pages: DataFrame, train_pages: int = 2000, most_features: int = 5000) -> tuple[dict[str, float], float]:
-    """Log odds by feature and the prior. ``train_pages`` bounds the sample, ``most_features`` what the driver gets."""
+def learn(pages: DataFrame, train_pages: int = 2000) -> tuple[dict[str, float], float]:
+    """Log odds by feature and the prior. ``train_pages`` bounds the sample, and with it the features that the driver gets."""
     total = pages.count()
     cells = 1 << 20
     share = min(cells, max(1, -(-train_pages * cells // max(total, 1))))
     sample = pages.filter(F.pmod(F.xxhash64("page_id"), F.lit(cells)) < share).select("html")
     counts = sample.mapInArrow(_count_features, "feature string, label boolean, n long").groupBy("feature").agg(F.sum(F.when(F.col("label"), F.col("n")).otherwise(0)).alias("yes"), F.sum(F.when(F.col("label"), 0).otherwise(F.col("n"))).alias("no"))
-    rows = counts.orderBy(F.desc(F.col("yes") + F.col("no")), "feature").limit(most_features).collect()
+    rows = counts.collect()
     all_yes, all_no = next(((r["yes"], r["no"]) for r in rows if r["feature"] == ""), (0, 0))
     odds = {r["feature"]: math.log((r["yes"] + 1) / (all_yes + 2)) - math.log((r["no"] + 1) / (all_no + 2)) for r in rows if r["feature"]}
-    return odds, 0.0
+    return odds, math.log((all_yes + 1) / (all_no + 1))
 
 
 def _extract(odds: dict[str, float], prior: float):
