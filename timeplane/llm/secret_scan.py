@@ -1,22 +1,26 @@
 """Secret scanning with DataFrame functions only: three fixed patterns and a randomness test battery.
 
-Battery. Candidates are all runs of 20 or more characters of ``[A-Za-z0-9+/_=-]``. The encoding is the smallest
-alphabet that holds the run: digits (10), digits and one case of a-f (16), one case of letters (26), digits and one
-case of letters (36), letters (52), or base 64 (64 + url-safe forms). Under the
-hypothesis "each character is drawn uniformly and independently from that alphabet" five statistics are formed:
-chi-squared of the character counts, runs above and below the middle of the alphabet, lag-one serial correlation,
-neighbours of one class (upper case, lower case, digit, other), and the letters' frequency in ordinary text. The last
-two tell words and names, which chi-squared leaves in if they are short. The p-values are combined by the smallest,
-times five.
-
-A secret is a run that looks random, so what has to be controlled is the share of true secrets among those that
-are thrown out: Benjamini-Hochberg at level ``fdr`` inside each length class, because short runs carry less
-evidence than long ones and would otherwise set the bar for all. Runs whose uniformity is rejected are plain text
-and go; the others become spans of kind ``random``. The step-up threshold needs only counts of p-values by class
-and bin, so what is gathered is at most ``len(LENGTH_CLASSES) * P_BINS`` rows, whatever the input.
+Candidates are all runs of 20 or more characters of ``[A-Za-z0-9+/_=-]``. The encoding is the smallest alphabet that
+holds the run: digits (10), digits and one case of a-f (16), one case of letters (26), digits and one case of letters
+(36), letters (52), or base 64 (64 + url-safe forms).
+
+Battery. Under the hypothesis "each character is drawn uniformly and independently from that alphabet" three statistics
+are formed: chi-squared of the character counts, runs above and below the middle of the alphabet, and lag-one serial
+correlation. The smallest of their p-values, times three, is the run's; below ``REGULAR`` the run is a pattern of some
+kind and no secret (a true key is thrown out that often).
+
+False discoveries. What must not be reported is ordinary text: words, names, paths, numbers. It is modelled as a chain over
+kinds of characters (vowel or consonant, lower or upper case, digit, other) with the usual frequencies of letters. A run's
+evidence is the likelihood of uniform drawing, averaged over the nine forms an alphabet can take, over that of the chain;
+for text its mean is at most one, whatever the dependence between runs. Runs that the battery throws out have none. Of the
+m runs of a length class the k of most evidence are reported, for the largest k with evidence of at least m / (k fdr) in
+each: the expected share of text among what is reported is then at most ``fdr`` in every class. Classes are apart because
+short runs can't carry as much evidence as long ones. The threshold needs only counts by class and bin of evidence, so what
+is gathered is at most ``(len(LENGTH_CLASSES) + 1) * (E_BINS + 1)`` rows, whatever the input.
 
 Defined results: a null text counts as empty and has no spans; offsets are code points, end exclusive; spans are
-ordered by start, then kind in the order of ``KINDS``; a text may be of any length; repeated rows and null ids are
+ordered by start, then kind in the order of ``KINDS``; runs of digits alone are numbers, which the patterns for hex find
+from 24 digits on; a text may be of any length; repeated rows and null ids are
 scanned like any others; an empty table gives no rows.
 """
 
@@ -38,56 +42,94 @@ KINDS = ["assign", "access", "hex", "random"]
 
 CANDIDATE = r"[A-Za-z0-9+/_=-]{20,}"
 LENGTH_CLASSES = [24, 32, 40, 48, 64, 96, 128]
-P_BINS = 240
-BINS_PER_DECADE = 20
+E_BINS = 400  # of a tenth of a power of ten; runs of more evidence share the last
+REGULAR = 1e-4
 ALPHABETS = {
     10: "0123456789", 16: "0123456789abcdef", 26: "abcdefghijklmnopqrstuvwxyz", 36: "0123456789abcdefghijklmnopqrstuvwxyz",
     52: "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz", 64: "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/",
 }
 FORMS = {10: "[0-9]+", 16: "[0-9a-f]+|[0-9A-F]+", 26: "[a-z]+|[A-Z]+", 36: "[0-9a-z]+|[0-9A-Z]+", 52: "[A-Za-z]+"}
 
-CLASSES = {10: (10,), 16: (10, 6), 26: (26,), 36: (10, 26), 52: (26, 26), 64: (26, 26, 10, 2)}  # sizes, in the alphabet's order
+ENCODINGS = 9  # the forms above with their two cases, and base 64
+
 # Rough letter frequencies of ordinary text, a to z, in thousandths; rare letters are levelled, as they differ by language.
 LETTERS = [82, 15, 28, 43, 127, 22, 20, 61, 70, 5, 10, 40, 24, 67, 75, 19, 5, 60, 63, 91, 28, 10, 24, 5, 20, 5]
-
-
-def _weights(k: int) -> list[float]:
-    """Log frequencies by place in alphabet k, of mean 0 and variance 1; all 0 where letters say little."""
-    if k in (10, 16):
-        return [0.0] * k
-    logs = [math.log(LETTERS[ord(c) - 97]) if c.isalpha() else math.log(10) for c in ALPHABETS[k].lower()]
-    mean = sum(logs) / k
-    spread = math.sqrt(sum((x - mean) ** 2 for x in logs) / k)
-    return [(x - mean) / spread for x in logs]
+SIGNS = {"-": 0.35, "_": 0.35, "/": 0.25, "+": 0.03, "=": 0.02}
+VOWELS = "aeiou"
+# Kinds of characters, how text goes from one to the next, and how it begins: lower vowel, lower consonant, upper vowel,
+# upper consonant, digit, sign. Rough values for words, names in code, paths and numbers.
+STEPS = [
+    [0.25, 0.62, 0.0075, 0.0225, 0.02, 0.08], [0.52, 0.35, 0.0075, 0.0225, 0.02, 0.08], [0.12, 0.33, 0.10, 0.38, 0.02, 0.05],
+    [0.30, 0.15, 0.22, 0.26, 0.02, 0.05], [0.02, 0.04, 0.02, 0.04, 0.80, 0.08], [0.17, 0.33, 0.08, 0.17, 0.15, 0.10],
+]
+BEGIN = [0.17, 0.33, 0.08, 0.17, 0.15, 0.10]
+LETTER_CASES = ALPHABETS[52]
+EVERY = LETTER_CASES + ALPHABETS[10] + "".join(SIGNS)
+
+
+def _kind(c: str) -> int:
+    if c.isdigit():
+        return 4
+    return 5 if c in SIGNS else 2 * c.isupper() + (c.lower() not in VOWELS)
+
+
+def _share(c: str) -> float:
+    """Of a character among those of its kind."""
+    if c.isdigit() or c in SIGNS:
+        return 0.1 if c.isdigit() else SIGNS[c]
+    alike = [x for x in ALPHABETS[26] if (x in VOWELS) == (c.lower() in VOWELS)]
+    return LETTERS[ord(c.lower()) - 97] / sum(LETTERS[ord(x) - 97] for x in alike)
+
+
+def text_likelihood(codes: Column) -> Column:
+    """log10 of the chain's probability of a run, from the places of its characters in ``EVERY``."""
+    log = lambda xs: F.array(*[F.lit(math.log10(x)) for x in xs])
+    kinds = F.array(*[F.lit(_kind(c)) for c in EVERY])
+    steps, own = log([x for row in STEPS for x in row]), log([_share(c) for c in EVERY])
+    kind = lambda x: F.get(kinds, x)
+    first = F.get(log(BEGIN), kind(F.get(codes, F.lit(0))))
+    letters = F.aggregate(codes, F.lit(0.0), lambda acc, x: acc + F.get(own, x))
+    moves = F.aggregate(F.sequence(F.lit(1), F.size(codes) - 1), F.lit(0.0), lambda acc, i: acc + F.get(steps, kind(F.get(codes, i - 1)) * 6 + kind(F.get(codes, i))))
+    return first + letters + moves
 
 
 _SPAN = "array<struct<start:int,kind:int,end:int>>"
 
 
-def _located(text: Column, pattern: str, kind: int, keep=None) -> Column:
-    """Spans of the pattern's matches; ``keep(i)`` says if match i counts."""
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    around = F.split(text, pattern, -1)
-    start = F.struct(F.lit(0).alias("at"), F.expr(f"cast(array() as {_SPAN})").alias("spans"))
+_NONE = f"cast(array() as {_SPAN})"
+CHUNK = 128
 
-    def step(acc, i):
-        begin = acc["at"] + F.length(F.get(around, i))
-        end = begin + F.length(F.get(found, i))
-        span = F.array(F.struct(begin.alias("start"), F.lit(kind).alias("kind"), end.alias("end")))
-        spans = F.concat(acc["spans"], span)
-        return F.struct(end.alias("at"), (spans if keep is None else F.when(keep(i), spans).otherwise(acc["spans"])).alias("spans"))
 
-    spans = F.aggregate(F.sequence(F.lit(0), F.size(found) - 1), start, step, lambda acc: acc["spans"])
-    return F.when(F.size(found) == 0, F.expr(f"cast(array() as {_SPAN})")).otherwise(spans)
+def _matches(text: Column, pattern: str, values: Column | None = None) -> Column:
+    """For each match of the pattern, in order: code points between it and the one before, its length, and if it counts:
+    always, or if its value has ``ASSIGN_LEAST`` characters.
 
+    To be put into a column of its own before ``_spans`` looks at it more than once.
+    """
+    found, around = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.split(text, pattern, -1)
+    parts = F.arrays_zip(found.alias("m"), F.slice(around, 1, F.size(found)).alias("b"), (found if values is None else values).alias("v"))
+    counts = lambda x: F.lit(True) if values is None else F.length(x["v"]) >= ASSIGN_LEAST
+    return F.transform(parts, lambda x: F.struct(F.length(x["b"]).alias("gap"), F.length(x["m"]).alias("size"), counts(x).alias("keep")))
+
+
+def _spans(matches: Column, kind: int) -> Column:
+    """Spans of the matches that count. Lists grow inside chunks only, so the work follows the number of matches."""
+    chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size(matches) - 1) / CHUNK).cast("int")), lambda k: F.slice(matches, k * CHUNK + 1, CHUNK))
+    begins = F.aggregate(
+        F.transform(chunks, lambda c: F.aggregate(c, F.lit(0), lambda acc, m: acc + m["gap"] + m["size"])),
+        F.struct(F.lit(0).alias("at"), F.expr("cast(array() as array<int>)").alias("all")),
+        lambda acc, n: F.struct((acc["at"] + n).alias("at"), F.concat(acc["all"], F.array(acc["at"])).alias("all")),
+        lambda acc: acc["all"],
+    )
+
+    def step(acc, m):
+        begin = acc["at"] + m["gap"]
+        end = begin + m["size"]
+        span = F.array(F.struct(begin.alias("start"), F.lit(kind).alias("kind"), end.alias("end")))
+        return F.struct(end.alias("at"), F.when(m["keep"], F.concat(acc["spans"], span)).otherwise(acc["spans"]).alias("spans"))
 
-def base_spans(text: Column) -> dict[str, Column]:
-    values = F.regexp_extract_all(text, F.lit(ASSIGN), F.lit(2))
-    return {
-        "assign": _located(text, ASSIGN, 0, lambda i: F.length(F.get(values, i)) >= ASSIGN_LEAST),
-        "access": _located(text, ACCESS, 1),
-        "hex": _located(text, HEX, 2),
-    }
+    each = F.zip_with(chunks, begins, lambda c, at: F.aggregate(c, F.struct(at.alias("at"), F.expr(_NONE).alias("spans")), step, lambda acc: acc["spans"]))
+    return F.when(F.size(matches) == 0, F.expr(_NONE)).otherwise(F.flatten(each))
 
 
 def normal_tail(z: Column) -> Column:
@@ -111,10 +153,12 @@ def battery(run: Column) -> dict[str, Column]:
     return {"base": base, "plain": plain, "alphabet": alphabet}
 
 
-def _p_value(df: DataFrame) -> DataFrame:
-    """Adds ``p`` to rows with base, plain, alphabet."""
+def _tested(df: DataFrame) -> DataFrame:
+    """Adds to rows with said, base, plain, alphabet: n, the battery's p, and log10 of the evidence ``e``."""
     code = F.transform(F.split("plain", ""), lambda c: F.instr(F.col("alphabet"), c) - 1)
     df = df.withColumn("code", F.filter(code, lambda x: x >= 0)).withColumn("n", F.size("code").cast("double")).filter("n >= 8")
+    body = F.regexp_replace("said", "=+$", "")
+    df = df.withColumn("every", F.transform(F.split(body, ""), lambda c: F.instr(F.lit(EVERY), c) - 1)).withColumn("every", F.filter("every", lambda x: x >= 0))
     squares = F.aggregate(F.array_distinct("code"), F.lit(0.0), lambda acc, x: acc + F.pow(F.size(F.filter("code", lambda y: y == x)).cast("double"), F.lit(2)))
     k, n = F.col("base").cast("double"), F.col("n")
     chi, free = k / n * squares - n, k - 1
@@ -127,19 +171,9 @@ def _p_value(df: DataFrame) -> DataFrame:
     mid, spread = (k - 1) / 2, (k * k - 1) / 12
     lag = F.aggregate(F.sequence(F.lit(1), F.size("code") - 1), F.lit(0.0), lambda acc, i: acc + (F.get("code", i) - mid) * (F.get("code", i - 1) - mid))
     p_serial = 2 * normal_tail(F.abs(lag / (spread * F.sqrt(n - 1))))
-    kind, q, cubes, weights = F.lit(None), F.lit(1.0), F.lit(1.0), F.lit(None)
-    for size, parts in CLASSES.items():
-        here = F.col("base") == size
-        kind = F.when(here, F.array(*[F.lit(i) for i, part in enumerate(parts) for _ in range(part)])).otherwise(kind)
-        q = F.when(here, sum((part / size) ** 2 for part in parts)).otherwise(q)
-        cubes = F.when(here, sum((part / size) ** 3 for part in parts)).otherwise(cubes)
-        weights = F.when(here, F.array(*map(F.lit, _weights(size)))).otherwise(weights)
-    df = df.withColumn("kinds", F.transform("code", lambda x: F.get(kind, x))).withColumn("common", F.transform("code", lambda x: F.get(weights, x)))
-    same = F.aggregate(F.sequence(F.lit(1), F.size("kinds") - 1), F.lit(0.0), lambda acc, i: acc + F.when(F.get("kinds", i) == F.get("kinds", i - 1), 1.0).otherwise(0.0))
-    p_class = F.when(q < 1, normal_tail((same - (n - 1) * q) / F.sqrt((n - 1) * q * (1 - q) + 2 * (n - 2) * (cubes - q * q)))).otherwise(1.0)
-    p_text = F.when(k > 16, normal_tail(F.aggregate("common", F.lit(0.0), lambda acc, x: acc + x) / F.sqrt(n))).otherwise(1.0)
-    least = F.least(p_chi, p_runs, p_serial, p_class, p_text)
-    return df.withColumn("p", F.greatest(F.least(5 * least, F.lit(1.0)), F.lit(1e-12))).drop("code", "high", "kinds", "common")
+    p = F.least(3 * F.least(p_chi, p_runs, p_serial), F.lit(1.0))
+    e = -F.size("every") * F.log10(k) - math.log10(ENCODINGS) - text_likelihood(F.col("every"))
+    return df.withColumn("p", p).withColumn("e", e).drop("code", "every", "high")
 
 
 def _length_class(n: Column) -> Column:
@@ -149,21 +183,22 @@ def _length_class(n: Column) -> Column:
     return out
 
 
-def _bin(p: Column) -> Column:
-    return F.greatest(F.floor(-F.log10(p) * BINS_PER_DECADE), F.lit(0)).cast("int")
+def _bin(e: Column, p: Column) -> Column:
+    """Bins of evidence from 1 on; 0 for less than none, and for runs the battery throws out."""
+    return F.when((p < REGULAR) | (e < 0), 0).otherwise(F.least(F.floor(e * 10), F.lit(E_BINS - 1)) + 1).cast("int")
 
 
-def rejected_bins(tested: DataFrame, fdr: float) -> DataFrame:
-    """(cls, least_bin): runs of class cls whose p-value bin is at least least_bin are not random.
+def accepted_bins(tested: DataFrame, fdr: float) -> DataFrame:
+    """(cls, least_bin): runs of class cls in bins from least_bin on are reported.
 
-    Benjamini-Hochberg with every p-value raised to the upper edge of its bin, hence never more rejections than with
-    exact p-values. The input of the window is at most one row per class and bin.
+    Every run counts with the least evidence of its bin, hence never more are reported than with exact values. The input
+    of the window is at most one row per class and bin.
     """
     hist = tested.groupBy("cls", "bin").agg(F.count(F.lit(1)).alias("n"))
     up = Window.partitionBy("cls").orderBy(F.desc("bin"))
-    hist = hist.withColumn("below", F.sum("n").over(up)).withColumn("all", F.sum("n").over(Window.partitionBy("cls")))
-    edge = F.pow(F.lit(10.0), -F.col("bin") / BINS_PER_DECADE)
-    return hist.filter(edge <= fdr * F.col("below") / F.col("all")).groupBy("cls").agg(F.min("bin").alias("least_bin"))
+    hist = hist.withColumn("above", F.sum("n").over(up)).withColumn("all", F.sum("n").over(Window.partitionBy("cls")))
+    least = (F.col("bin") - 1) / 10
+    return hist.filter((F.col("bin") > 0) & (least >= F.log10(F.col("all") / (F.col("above") * fdr)))).groupBy("cls").agg(F.min("bin").alias("least_bin"))
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fdr: float = 0.01) -> DataFrame:
@@ -172,25 +207,23 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fdr: f
     The text is read once: what later steps need (spans and tested runs) is written to the checkpoint folder first.
     """
     text = F.coalesce(F.col(text_col), F.lit(""))
-    base = base_spans(text)
+    t = F.col("t")
     found = docs.select(F.col(id_col).alias("id"), F.xxhash64(text).alias("row"), text.alias("t"))
-    base = base_spans(F.col("t"))
-    found = found.select(
-        "id", "row",
-        F.array_sort(F.concat(*base.values())).alias("base"),
-        _located(F.col("t"), CANDIDATE, 3).alias("runs"),
-        F.regexp_extract_all("t", F.lit(CANDIDATE), F.lit(0)).alias("said"),
-    )
-    runs = F.arrays_zip(F.col("runs").alias("span"), F.col("said").alias("said"))
-    found = found.withColumn("runs", runs).drop("said").withColumn("key", F.monotonically_increasing_id()).transform(cut)
+    values = F.regexp_extract_all(t, F.lit(ASSIGN), F.lit(2))
+    said = F.regexp_extract_all(t, F.lit(CANDIDATE), F.lit(0))
+    found = found.select("id", "row", _matches(t, ASSIGN, values).alias("m0"), _matches(t, ACCESS).alias("m1"), _matches(t, HEX).alias("m2"), _matches(t, CANDIDATE).alias("m3"), said.alias("said"))
+    base = F.array_sort(F.concat(*[_spans(F.col(f"m{k}"), k) for k in range(3)]))
+    runs = F.arrays_zip(_spans(F.col("m3"), 3).alias("span"), F.col("said").alias("said"))
+    found = found.select("id", "row", base.alias("base"), runs.alias("runs"), F.monotonically_increasing_id().alias("key")).transform(cut)
     tested = found.filter(F.size("runs") > 0).select("key", F.explode("runs").alias("r")).select("key", "r.span", "r.said")
     parts = battery(F.col("said"))
-    tested = _p_value(tested.select("key", "span", *[c.alias(n) for n, c in parts.items()]))
-    tested = tested.select("key", "span", _length_class(F.col("n")).alias("cls"), _bin(F.col("p")).alias("bin")).transform(cut)
-    bars = rejected_bins(tested, fdr)
-    random = tested.join(F.broadcast(bars), "cls", "left").filter("least_bin is null or bin < least_bin")
+    tested = _tested(tested.select("key", "span", "said", *[c.alias(n) for n, c in parts.items()]))
+    tested = tested.select("key", "span", _length_class(F.col("n")).alias("cls"), _bin(F.col("e"), F.col("p")).alias("bin")).transform(cut)
+    bars = accepted_bins(tested, fdr)
+    random = tested.join(F.broadcast(bars), "cls").filter("bin >= least_bin")  # at most a row for each length class
     random = random.groupBy("key").agg(F.collect_list("span").alias("random"))
-    out = found.join(random, "key", "left").withColumn("random", F.coalesce("random", F.expr(f"cast(array() as {_SPAN})")))
+    out = found.select("id", "row", "base", "key").join(random, "key", "left").withColumn("random", F.coalesce("random", F.expr(_NONE)))
+    # A span that meets a base one goes. Of the base spans that begin before its end, one with the farthest end decides.
     free = lambda s: ~F.exists("base", lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
     out = out.withColumn("random", F.filter("random", free))
     return out.select("id", "row", "base", F.array_sort(F.concat("base", "random")).alias("spans"))
