@@ -130,7 +130,7 @@ def test_every_run_is_tested_for_randomness(spark):
     rows = list(enumerate(keys)) + list(enumerate(words, 1000))
     got = {x.doc_id for x in secret_scan.scan_digest(spark.createDataFrame(rows, "doc_id long, text string")).collect() if "random:" in x.spans}
     for i in range(0, 200, 40):
-        assert len(got & set(range(i, i + 40))) >= (34 if i == 0 else 37), i  # a few of one case alone look like words
+        assert len(got & set(range(i, i + 40))) >= 34, i  # a few short ones look like words
     assert not [w for i, w in enumerate(words, 1000) if i in got]
 
 

@@ -100,18 +100,29 @@ _NONE = f"cast(array() as {_SPAN})"
 CHUNK = 128
 
 
-def _matches(text: Column, pattern: str, values: Column | None = None) -> Column:
-    """For each match of the pattern, in order: code points between it and the one before, its length, and if it counts:
-    always, or if its value has ``ASSIGN_LEAST`` characters.
-
-    To be put into a column of its own before ``_spans`` looks at it more than once.
-    """
-    found, around = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.split(text, pattern, -1)
+def _matches(found: Column, around: Column, values: Column | None = None) -> Column:
+    """From the matches of a pattern and what lies between them, for each match in order: code points between it and the
+    one before, its length, and if it counts: always, or if its value has ``ASSIGN_LEAST`` characters."""
     parts = F.arrays_zip(found.alias("m"), F.slice(around, 1, F.size(found)).alias("b"), (found if values is None else values).alias("v"))
     counts = lambda x: F.lit(True) if values is None else F.length(x["v"]) >= ASSIGN_LEAST
     return F.transform(parts, lambda x: F.struct(F.length(x["b"]).alias("gap"), F.length(x["m"]).alias("size"), counts(x).alias("keep")))
 
 
+def _located(rows: DataFrame, patterns: list[str]) -> DataFrame:
+    """rows: id, row, t. Adds said (the matches of the last pattern) and m0, m1 .. for the patterns, and drops t.
+
+    Each select looks at columns of the one before more than once, so Spark keeps them apart and a pattern is run over a
+    text once, and again only where it matched.
+    """
+    each = range(len(patterns))
+    rows = rows.select("id", "row", "t", *[F.regexp_extract_all("t", F.lit(p), F.lit(0)).alias(f"f{k}") for k, p in enumerate(patterns)])
+    some = lambda k, value: F.when(F.size(f"f{k}") > 0, value).otherwise(F.expr("cast(array() as array<string>)"))
+    values = some(0, F.regexp_extract_all("t", F.lit(patterns[0]), F.lit(2))).alias("v0")
+    rows = rows.select("id", "row", *[f"f{k}" for k in each], values, *[some(k, F.split("t", p, -1)).alias(f"a{k}") for k, p in enumerate(patterns)])
+    found = [_matches(F.col(f"f{k}"), F.col(f"a{k}"), None if k else F.col("v0")).alias(f"m{k}") for k in each]
+    return rows.select("id", "row", F.col(f"f{each[-1]}").alias("said"), *found)
+
+
 def _spans(matches: Column, kind: int) -> Column:
     """Spans of the matches that count. Lists grow inside chunks only, so the work follows the number of matches."""
     chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size(matches) - 1) / CHUNK).cast("int")), lambda k: F.slice(matches, k * CHUNK + 1, CHUNK))
@@ -207,11 +218,8 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fdr: f
     The text is read once: what later steps need (spans and tested runs) is written to the checkpoint folder first.
     """
     text = F.coalesce(F.col(text_col), F.lit(""))
-    t = F.col("t")
     found = docs.select(F.col(id_col).alias("id"), F.xxhash64(text).alias("row"), text.alias("t"))
-    values = F.regexp_extract_all(t, F.lit(ASSIGN), F.lit(2))
-    said = F.regexp_extract_all(t, F.lit(CANDIDATE), F.lit(0))
-    found = found.select("id", "row", _matches(t, ASSIGN, values).alias("m0"), _matches(t, ACCESS).alias("m1"), _matches(t, HEX).alias("m2"), _matches(t, CANDIDATE).alias("m3"), said.alias("said"))
+    found = _located(found, [ASSIGN, ACCESS, HEX, CANDIDATE])
     base = F.array_sort(F.concat(*[_spans(F.col(f"m{k}"), k) for k in range(3)]))
     runs = F.arrays_zip(_spans(F.col("m3"), 3).alias("span"), F.col("said").alias("said"))
     found = found.select("id", "row", base.alias("base"), runs.alias("runs"), F.monotonically_increasing_id().alias("key")).transform(cut)
