@@ -73,7 +73,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         F.xxhash64(norm).alias("print"),
         F.sha2(norm, 256).alias("text_sha256"),
     ).transform(cut)
-    shared = facts.groupBy("size", "print").count().filter("count > 1").drop("count")
+    shared = facts.groupBy("size", "print").count().filter("count > 1").drop("count").transform(cut)  # read from files, so that a large group can be split in the join
     suspects = facts.join(shared, ["size", "print"], "left_semi").filter("size > 0").select(F.struct("id", "text_sha256").alias("rid")).distinct()
     texts = docs.select(F.col(id_col).alias("id"), norm.alias("norm"))
     wanted = suspects.select(F.col("rid.id").alias("id")).distinct().hint("shuffle_hash")
