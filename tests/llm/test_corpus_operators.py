@@ -654,3 +654,49 @@ def test_languages_that_were_not_learned_go(spark, small):
     assert {r.doc_id for r in langid.keep_identified(docs, nothing).collect()} == {1, 2, 6, 7, 8}
     clean = small.filter(F.col("text").rlike("[a-z]"))
     assert langid.keep_identified(clean, model).count() == clean.count()
+
+
+def test_language_id_against_brute_force(small):
+    """Counts, fallbacks, sums and scores in plain Python."""
+    rows = [(r.doc_id, r.text or "", r.lang) for r in small.collect()]
+    part = lambda i: zlib.crc32(str(i).encode()) % 4
+    said = lambda t: [w.decode().lower() for w in re.findall(rb"[A-Za-z\x80-\xff]+", t.encode())]
+    words, runs = {}, {}
+    for i, t, lang in rows:
+        if part(i) != 2 and lang is not None:
+            words.setdefault(lang, Counter()).update(said(t))
+    for lang, c in words.items():
+        runs[lang] = Counter()
+        for w, n in c.items():
+            m = f"^{w}$"
+            for a in range(len(m)):
+                for k in range(1, 5):
+                    if a + k <= len(m) and m[a : a + k] != "$":
+                        runs[lang][m[a : a + k]] += n
+    langs = sorted(words)
+    logs = {}
+    for name, table in (("w", words), ("r", runs)):
+        kinds = len(set().union(*table.values()))
+        logs[name] = lambda x, table=table, kinds=kinds: [math.log((table[v][x] + 0.25) / (sum(table[v].values()) + 0.25 * kinds)) for v in langs] if any(x in table[v] for v in langs) else None
+
+    memo: dict = {}
+
+    def word(w):
+        if w not in memo:
+            found = logs["w"](w)
+            if found is None:
+                m, slots = f"^{w}$", []
+                for a in range(len(m) - 1):
+                    slots += [x for x in (logs["r"](m[a : a + k]) for k in range(min(4, len(m) - a), 0, -1)) if x][:1]
+                found = [sum(x) / len(slots) for x in zip(*slots, strict=True)] if slots else [0.0] * len(langs)
+            memo[w] = found
+        return memo[w]
+
+    got = {r.doc_id: r for r in langid.identify(small).collect()}
+    for i, t, _ in rows:
+        if any(c.isalpha() for c in t):
+            sums = [sum(x) for x in zip(*[word(w) for w in said(t)], strict=True)]
+            best = max(sums)
+            assert got[i].lang_pred == langs[sums.index(best)] and math.isclose(got[i].score, 1 / sum(math.exp(x - best) for x in sums), rel_tol=1e-6)
+        else:
+            assert got[i].lang_pred == "und" and got[i].score == 0

@@ -88,6 +88,36 @@ def test_run_is_the_stages_in_turn(stages, spark, sf):
     assert whole.exceptAll(stages[5].select(cols)).isEmpty() and whole.count() == stages[5].count()
 
 
+def through(docs, spark, tmp_path):
+    out = [docs]
+    for i, (_, stage) in enumerate(corpus_pipeline.STAGES):
+        stage(spark, out[-1], "unused").write.parquet(f"{tmp_path}/{i}")
+        out.append(spark.read.parquet(f"{tmp_path}/{i}"))
+    return out
+
+
+def test_awkward_rows_through_the_pipeline(spark, tmp_path):
+    from tests.llm.test_corpus_operators import ROWS
+
+    rows = [(i, t, "en" if n % 3 else None, "s", len(t or ""), n, f"_id {n}") for n, (i, t) in enumerate(ROWS)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, rid int, _id string")
+    out = through(docs, spark, tmp_path)
+    assert all(d.columns == docs.columns for d in out[:5])
+    first = {r.rid: r for r in out[1].collect()}
+    assert set(first) == {n for n, (_, t) in enumerate(ROWS) if any(c.isalpha() for c in t or "")} and all(r.lang == "en" for r in first.values())
+    texts = lambda d: sorted(((r.doc_id is None, r.doc_id or 0), re.sub(r"[\x20\x09-\x0D]", "", r.text)) for r in d.collect())
+    form = {re.sub(r"[\x20\x09-\x0D]", "", t): None for _, t in texts(out[1])}
+    assert sorted(t for _, t in texts(out[2])) == sorted(form)  # one row of each text
+    assert len(texts(out[3])) <= len(texts(out[2])) and out[4].count() == out[3].count()
+    packed = out[5].collect()
+    assert {r.doc_id for r in packed} == {r.doc_id for r in out[4].collect()} and all(0 < r.length <= 4096 for r in packed)
+
+
+def test_empty_tables_through_the_pipeline(spark, tmp_path):
+    none = spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long")
+    assert [d.count() for d in through(none, spark, tmp_path)] == [0] * 6
+
+
 def test_names():
     assert {re.match(r"op(\d+)_", n)[1] for n in QUERIES} == set(map(str, range(1, 11)))
     assert set(ORACLES) <= set(QUERIES) and [n for n, _ in corpus_pipeline.STAGES]

@@ -15,7 +15,8 @@ elements are no features.
 
 Defined results: a null or empty page, and a page without content blocks, give an empty text; pages may be of any
 length and need not be well formed; where a skipped element has no end tag only its start tag is dropped, but a script,
-style or textarea without one reaches to the end of the page; repeated rows are read each on its own; an empty table gives no rows.
+style or textarea without one reaches to the end of the page; repeated rows are read each on its own; a block that could be on either side
+of a smallest cut is boilerplate; other columns are not looked at; an empty table gives no rows.
 """
 
 from __future__ import annotations

@@ -439,6 +439,16 @@ def discounts(n1: int, n2: int, n3: int, n4: int) -> np.ndarray:
     return np.array([0.0, *[min(max(d, 0.05), k + 0.95) for k, d in enumerate(raw)]])
 
 
+def _put_heavy(table: np.ndarray, ids: np.ndarray, heavy: dict[int, tuple]) -> None:
+    """Rows of the frequent words among ``ids``, whose numbers come from the driver."""
+    if not heavy:
+        return
+    words = np.array(sorted(heavy))
+    at = np.minimum(np.searchsorted(words, ids), len(words) - 1)
+    hit = words[at] == ids
+    table[hit] = np.array([heavy[w] for w in words.tolist()])[at[hit]]
+
+
 @dataclass
 class Model:
     lexicon: Lexicon
@@ -480,15 +490,13 @@ class Model:
         if self.triple_discounts is None:
             succ = np.zeros((len(ids), 3))
             succ[order] = lex.gather("successors", np.uint32, ids[order], 3)
-            for word, n in self.heavy_successors.items():
-                succ[ids == word] = n
+            _put_heavy(succ, ids, self.heavy_successors)
             begin = np.array(self.heavy_successors.get(lex.begin_id, (0, 0, 0)), float)
             p = self._step(facts.count[back], self.pair_discounts, np.where(start, self.n_docs, counts[at_u]), np.where(start[:, None], begin, succ[at_u]), low[inverse])
         else:
             table = np.zeros((len(ids), 4))
             table[order] = lex.gather("words_before", np.uint32, ids[order], 4)
-            for word, n in self.heavy_before.items():
-                table[ids == word] = n
+            _put_heavy(table, ids, self.heavy_before)
             begin = np.array(self.heavy_before.get(lex.begin_id, (0, 0, 0, 0)), float)
             given = np.where(start[:, None], begin, table[at_u])
             p = self._step(facts.before[back], self.before_discounts, given[:, 0], given[:, 1:], low[inverse])

@@ -11,7 +11,9 @@ Tokenising ends in a checkpoint that holds piece lengths and checksums, not ids,
 lost executor can't change a lot.
 
 Defined results: a null or empty text has the end id alone; a document of any length is cut; repeated rows are
-packed each on its own; null ids stay null; an empty table gives no rows.
+packed each on its own; null ids stay null; of equal imbalances the part with the smaller number, that is the earlier row
+or merge, goes first, and windows of equal sums keep their order; other columns are not looked at, whatever their names;
+an empty table gives no rows.
 """
 
 from __future__ import annotations
