@@ -3,6 +3,12 @@
 Language identification learns from the labelled part of the documents it gets and drops those whose language it can't
 tell; exact copies go; of each component of near copies one document stays; secrets are masked in the texts; and what is
 left is packed into windows of tokens.
+
+Defined results: rows with a null or empty text, or one without a letter, go in the first stage; null ids are ids like any
+other, and the smallest id of a group is never a null one if there is another; of rows that repeat id and text one stays;
+a null ``lang`` is filled with the prediction; texts of any length pass whole; columns beyond those of documents pass
+through all stages but the last; where no language could be learned every text with a letter passes the first stage; an
+empty table gives an empty result.
 """
 
 from __future__ import annotations
