@@ -158,6 +158,26 @@ def test_cost_trends(spark):
     assert costs == sorted(costs)
 
 
+def test_dear_indexes_lose_once_memory_holds_a_relation():
+    """Short spans: with rows of 40 bytes a million of them fit in 48 MB, and from there on one scan of either side is all
+    that nested loops need, so that every index access is a loss; with larger rows the partition join stays ahead."""
+    r = random.Random(1)
+    cells: dict = {}
+    for _ in range(100_000):
+        a = r.randrange(100_000)
+        cell = min(100_000, a + max(1, round(r.expovariate(1)))) // 1000 + 1, a // 1000
+        cells[cell] = cells.get(cell, 0) + 10
+    h = cost.Histogram.of([(s, c, n) for (s, c), n in cells.items()], 1000)
+
+    def totals(size, mb):
+        at = lambda i: cost.CostParams(tuple_bytes=size, memory_pages=mb * 256, index_io=i)
+        return cost.simulate("NL", h, h, at(0)).total(at(0)), [cost.simulate("P", h, h, at(i)).total(at(i)) for i in range(7)]
+
+    for size, mb, wins in ((40, 32, True), (40, 64, False), (64, 32, True), (64, 64, False), (128, 64, True)):
+        loops, ours = totals(size, mb)
+        assert ours == sorted(ours) and all((x < loops) == wins for x in ours), (size, mb)
+
+
 def test_bucket_and_unequal_trends(spark):
     p = cost.CostParams()
     total = lambda r, s: cost.simulate("P", r, s, p).total(p)

@@ -629,11 +629,12 @@ def _life_cells(cases: list[tuple[int, int, int]]) -> str:
 
 def _sweep_sql(left: list[tuple[int, int, int]], right: list[tuple[int, int, int]], settings: list[tuple[int, str, int, float, int]], where: str, mean: bool) -> str:
     """settings: (case, parameter, value, megabytes of memory, mean span)."""
-    m = "greatest(3, floor((select (sum(rows) * 512 + 4095) // 4096 from cl where cl.k = s.k) * mb * 1048576 / 128000000.0))::bigint"
-    rows = ", ".join(f"({k}, '{name}', {value}, {mb}, {span})" for k, name, value, mb, span in settings)
+    m = "greatest(3, floor((select (sum(rows) * s.bytes + 4095) // 4096 from cl where cl.k = s.k) * mb * 1048576 / per))::bigint"
+    # Settings may end in the bytes of a row and of the relation that memory is in proportion to.
+    rows = ", ".join(f"({k}, '{name}', {value}, {mb}, {span}, {(more or [512])[0]}, {(more or [0, 128_000_000])[1]}.0::double)" for k, name, value, mb, span, *more in settings)
     return (
         f"with od as (select o_orderkey, {_DAY.format('o_orderdate')} as ts from orders), cl as ({_life_cells(left)}), cr as ({_life_cells(right)}), "
-        f"s(k, parameter, value, mb, mean) as (values {rows}), par as (select k::bigint as k, parameter, value, {m} as m, 512::bigint as bytes, mean from s), {_SIMULATED} "
+        f"s(k, parameter, value, mb, mean, bytes, per) as (values {rows}), par as (select k::bigint as k, parameter, value, {m} as m, s.bytes::bigint as bytes, mean from s), {_SIMULATED} "
         f"select {_COST_COLUMNS}{', mean as mean_span' if mean else ''} from costs where {where}"
     )
 
@@ -661,6 +662,15 @@ def cost_lifespan_sweep(spark, sf):
     return cost.parameter_sweep(spark, "mean_span", found, _COST)
 
 
+_TUPLE_CASES = [(1000 * mb + size, size, mb) for size in (32, 64, 128, 256, 512) for mb in (32, 64)]
+
+
+@query(_sweep_sql([(k, 1, 25) for k, _, _ in _TUPLE_CASES], [(k, 1, 25) for k, _, _ in _TUPLE_CASES], [(k, "tuple_bytes", size, mb, mb, size, 1_000_000 * size) for k, size, mb in _TUPLE_CASES], "algorithm <> 'SM' and algorithm <> 'U'", True).replace("mean as mean_span", "mean as memory_mb"))
+def cost_tuple_sweep(spark, sf):
+    """Large memories, short spans, and the size of a row that the study leaves open."""
+    return cost.tuple_sweep(spark, _life_histogram(spark, sf, 1, 25), _COST)
+
+
 _BUCKET_CASES = [(1000 * mean + n, mean, -(-2504 // n)) for mean in (1, 100) for n in _STRIPS]
 
 
