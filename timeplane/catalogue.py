@@ -310,7 +310,7 @@ _EVENT_GRID = Grid(21_600, NOW_SECOND + 600)
 @query(_CLOSED_SQL)
 def join_clustered(spark, sf):
     l, r = (clustered_copy(spark, sf, side, rel, _EVENT_GRID) for side, rel in zip("lr", _calls(spark, sf), strict=True))
-    return _by_type(clustered.clustered_join(spark, l, r, NOW_SECOND))
+    return _by_type(clustered.clustered_join(spark, l, r, NOW_SECOND + 600, slab=1800))
 
 
 @query(_CLOSED_SQL)

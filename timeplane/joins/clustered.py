@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from timeplane.domain import CLOSED
 from timeplane.grid import Grid
 from timeplane.joins.common import Pair
+from timeplane.joins.slab_split import slab_split_join
 from timeplane.plans.lineage import cut
 from timeplane.sources.index import build_index, index_probe, zone_map
 from timeplane.stats import MOST_SMALL_ROWS, small
@@ -58,12 +59,14 @@ def match_sets(outer: DataFrame, inner: DataFrame, memory_rows: int, fanout: int
     return pairs, pairs.select("batch", "target").distinct(), nodes
 
 
-def clustered_join(spark: SparkSession, left_path: str, right_path: str, now: int, on=(), closure: str = CLOSED, outer: str = "left", memory_rows: int = 1_000_000, send: str = "auto") -> DataFrame:
+def clustered_join(spark: SparkSession, left_path: str, right_path: str, now: int, on=(), closure: str = CLOSED, outer: str = "left", memory_rows: int = 1_000_000, send: str = "auto", slab: int | None = None) -> DataFrame:
     """The outer side's pages are read in batches, the pages to meet are found through a tree over the inner side's page
     table, and only files that occur in a pair of pages are read.
 
     On one machine the batches follow one another; here they are tasks side by side, and a batch bounds what one of them
-    probes. Rows of one side go to the pages of the other (``send``: the side that is copied less, unless said).
+    probes. Rows of one side go to the pages of the other (``send``: the side that is copied less, unless said), where
+    all rows of two pages are compared; with ``slab``, a length in ticks, the rows of the files that are read are joined
+    by slabs instead, for pages that hold many rows.
     """
     zones = {"l": zone_map(spark, left_path, now), "r": zone_map(spark, right_path, now)}
     o, i = ("l", "r") if outer == "left" else ("r", "l")
@@ -82,6 +85,8 @@ def clustered_join(spark: SparkSession, left_path: str, right_path: str, now: in
         return base.withColumn("te", F.coalesce("te", F.lit(now).cast("long"))).withColumn("page", F.col("_metadata.file_path") if names else F.lit("")).drop("strip", "col", "strip_group")
 
     pair = Pair.of(rows(left_path, "l"), rows(right_path, "r"), on, closure)
+    if slab:
+        return slab_split_join(pair, Grid(slab, now, closure)).drop("page_l", "page_r")
     near = F.broadcast(pairs) if n <= MOST_SMALL_ROWS else pairs  # else a shuffle by page
     if send == "left":
         sent = pair.left.join(near.withColumnRenamed("page_r", "target"), "page_l")

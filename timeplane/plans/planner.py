@@ -17,7 +17,7 @@ from timeplane.joins.outer import joined
 from timeplane.joins.slab_split import slab_split_join
 from timeplane.joins.sort_merge import sort_merge_join
 from timeplane.relation import TemporalRelation
-from timeplane.stats import Profile, cell_histogram, choose_interval
+from timeplane.stats import Profile, cell_histogram, measured
 
 #: Pairs up to which comparing all of them is cheaper than any shuffle.
 NESTED_LOOP_PAIRS = 2_000_000_000
@@ -40,9 +40,9 @@ def line_end(*relations: TemporalRelation) -> int:
     return max([*found, *[r.resolved().agg(F.coalesce(F.max("te"), F.lit(0))).first()[0] for r in relations]])
 
 
-def choose(left: TemporalRelation, right: TemporalRelation, grid: Grid, block_rows: int = 1_000_000) -> Choice:
+def choose(left: TemporalRelation, right: TemporalRelation, grid: Grid, block_rows: int = 1_000_000, profiles: tuple[Profile, Profile] | None = None) -> Choice:
     """From two histograms of at most the grid's cells; rows are not looked at again."""
-    pl, pr = (Profile.of(cell_histogram(r.resolved(), grid), grid.closure) for r in (left, right))
+    pl, pr = profiles or (Profile.of(cell_histogram(r.resolved(), grid), grid.closure) for r in (left, right))
     sizes = pl.rows * baselines.row_width(left.df), pr.rows * baselines.row_width(right.df)
     if min(sizes) <= baselines.BROADCAST_BYTES and pl.rows * pr.rows <= NESTED_LOOP_PAIRS:
         return Choice("broadcast_loop", grid.t, f"{pl.rows} x {pr.rows} pairs and a side of {min(sizes)} bytes")
@@ -57,9 +57,11 @@ def default_interval(now: int) -> int:
     return max(1, now // 100)
 
 
-def best_interval(left: TemporalRelation, right: TemporalRelation, now: int, closure: str, finest: int = 4096) -> int:
-    """The cell length of least estimated cost, from one scan of either side; the line is cut in ``finest`` cells at most."""
-    return choose_interval(left.resolved().select("ts", "te"), right.resolved().select("ts", "te"), max(1, -(-now // finest)), now, closure)[0]
+def best_interval(left: TemporalRelation, right: TemporalRelation, now: int, closure: str, finest: int = 4096) -> tuple[int, tuple[Profile, Profile]]:
+    """The cell length of least estimated cost and both sides' profiles at it, from one scan of either side; the line is
+    cut in ``finest`` cells at most."""
+    best, _, profiles = measured(left.resolved().select("ts", "te"), right.resolved().select("ts", "te"), max(1, -(-now // finest)), now, closure)
+    return best, profiles
 
 
 def time_join(left: TemporalRelation, right: TemporalRelation, on: Sequence[str | tuple[str, str]] = (), how: str = "inner", strategy: str = "auto", interval: int | None = None, interval_right: int | None = None, closure: str | None = None, ranges: int = 8) -> DataFrame:
@@ -72,13 +74,14 @@ def time_join(left: TemporalRelation, right: TemporalRelation, on: Sequence[str
         raise ValueError(f"strategy is one of {STRATEGIES}")
     closure = closure or left.domain.closure
     now = line_end(left, right)
-    if interval is None:
-        interval = best_interval(left, right, now, closure) if strategy == "auto" else default_interval(now)
-    grid = Grid(interval, now, closure)
+    profiles = None
+    if interval is None and strategy == "auto":
+        interval, profiles = best_interval(left, right, now, closure)
+    grid = Grid(interval or default_interval(now), now, closure)
     pair = Pair.of(left.resolved(), right.resolved(), on, closure)
     block_rows = None
     if strategy == "auto":
-        choice = choose(left, right, grid)
+        choice = choose(left, right, grid, profiles=profiles)
         strategy, block_rows = choice.strategy, choice.block_rows
     inner = {
         "cell_pair": lambda p: cell_pair_join(p, grid, Grid(interval_right, now, closure) if interval_right else None),

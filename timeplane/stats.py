@@ -72,6 +72,10 @@ class Profile:
     @classmethod
     def of(cls, hist: DataFrame, closure: str = CLOSED) -> Profile:
         strip, col, rows, factor = collected(hist, closure)
+        return cls.of_cells(strip, col, rows, factor)
+
+    @classmethod
+    def of_cells(cls, strip: np.ndarray, col: np.ndarray, rows: np.ndarray, factor: int = 1) -> Profile:
         if not len(rows):
             return cls(0, 0, 0, 0)
         steps = np.maximum(strip - col - 1, 0)
@@ -95,29 +99,31 @@ def collected(hist: DataFrame, closure: str = CLOSED) -> tuple[np.ndarray, np.nd
 
 
 def choose_interval(left: DataFrame, right: DataFrame, finest: int, now: int, closure: str = CLOSED, copy_cost: float = 4.0, compare_cost: float = 1.0) -> tuple[int, list[tuple[int, float]]]:
-    """Cell length among finest, 2 finest, 4 finest ... of least estimated cost, and all candidates with their costs.
+    """Cell length among finest, 2 finest, 4 finest ... of least estimated cost, and all candidates with their costs."""
+    best, found, _ = measured(left, right, finest, now, closure, copy_cost, compare_cost)
+    return best, found
+
+
+def measured(left: DataFrame, right: DataFrame, finest: int, now: int, closure: str = CLOSED, copy_cost: float = 4.0, compare_cost: float = 1.0) -> tuple[int, list[tuple[int, float]], tuple[Profile, Profile]]:
+    """The choice, its candidates, and what both sides look like in cells of the chosen length.
 
     Cost counts exploded rows (shuffled copies) and row pairs that meet in a slab. Rows are scanned once; the histograms
     are folded in Spark until both have at most ``MOST_CELLS`` cells, and from there on the driver.
     """
     grid = Grid(finest, now, closure)
-    sides, factor = [cell_histogram(d, grid).cache() for d in (left, right)], 1
-    try:
-        folded = sides
-        while any(h.count() > MOST_CELLS for h in folded):
-            factor *= 2
-            folded = [fold_histogram(h, factor, closure) for h in sides]
-        cells = [np.array(h.select("strip", "col", "rows").collect(), dtype=np.int64).reshape(-1, 3) for h in folded]
-    finally:
-        for h in sides:
-            h.unpersist()
-    found, step = [], 1
+    sides = [collected(cell_histogram(d, grid), closure) for d in (left, right)]
+    factor = max(f for *_, f in sides)
+    cells = [np.stack(_folded(np.stack(c, axis=1), factor // f, closure), axis=1) for *c, f in sides]
+    found, step, profiles = [], 1, {}
     while factor * step <= max(1, grid.n):
         (a, b, x), (c, d, y) = (_folded(h, step, closure) for h in cells)
         copies = ((a - b) * x).sum() + ((c - d) * y).sum()
-        found.append((finest * factor * step, float(copy_cost * copies + compare_cost * _slab_compares(a, b, x, c, d, y))))
+        t = finest * factor * step
+        found.append((t, float(copy_cost * copies + compare_cost * _slab_compares(a, b, x, c, d, y))))
+        profiles[t] = Profile.of_cells(a, b, x), Profile.of_cells(c, d, y)
         step *= 2
-    return min(found, key=lambda f: (f[1], f[0]))[0], found
+    best = min(found, key=lambda f: (f[1], f[0]))[0]
+    return best, found, profiles[best]
 
 
 def _folded(cells: np.ndarray, step: int, closure: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
