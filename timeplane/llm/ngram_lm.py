@@ -42,13 +42,14 @@ from pyspark.sql import functions as F
 
 from timeplane.llm import textarrays as ta
 from timeplane.llm.langid import held_out
-from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, sum_by_key, unpack_sorted, unplanes, with_every_shard
+from timeplane.llm.store import SharedArrays, by_shard, look_up, pack_sorted, planes, shard_of, squeeze, sum_by_key, unpack_sorted, unplanes, unsqueeze, with_every_shard
 from timeplane.llm.workers import lean, small_batches
 from timeplane.plans.lineage import cut
 
 U64 = np.uint64
 END_NAME = U64(0x5DEECE66D5DEECE6)
 ID_BITS = 32
+SLICE = 3 << 20
 FLUSH = 4_000_000
 
 
@@ -88,7 +89,7 @@ def _count_words(shards: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts = [], []
         held = 0
-        for _, data, off in ta.slices(batches):
+        for _, data, off in ta.slices(batches, limit=SLICE):
             k, c = np.unique(_tokens(data, off)[0], return_counts=True)
             keys.append(k), counts.append(c)
             held += len(k)
@@ -105,8 +106,9 @@ def _count_words(shards: int):
     return run
 
 
-def _merged(blocks: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    return sum_by_key(np.concatenate([unpack_sorted(b) for b in blocks["keys"]]), np.concatenate([unplanes(b, np.uint32).astype(np.int64) for b in blocks["counts"]]))
+def _merged(blocks: pd.DataFrame, opened=bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Sums over the blocks of a shard; ``opened`` undoes a compression of their own."""
+    return sum_by_key(np.concatenate([unpack_sorted(opened(b)) for b in blocks["keys"]]), np.concatenate([unplanes(opened(b), np.uint32).astype(np.int64) for b in blocks["counts"]]))
 
 
 def _write_words(files: SharedArrays):
@@ -211,7 +213,7 @@ def _count_pairs(lexicon: Lexicon):
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts, held = [], [], 0
-        for _, data, off in ta.slices(batches):
+        for _, data, off in ta.slices(batches, limit=SLICE):
             ids, _, inverse, bounds = _token_ids(lexicon, data, off)
             ids = ids[inverse]
             k, c = np.unique(_pair_keys(_previous(ids, bounds, lexicon.begin_id), ids), return_counts=True)
@@ -335,13 +337,13 @@ def _count_triples(lexicon: Lexicon):
         rows = []
         for s, parts in sorted(held.items()):
             keys, counts = sum_by_key(np.concatenate([k for k, _ in parts]), np.concatenate([c for _, c in parts]))
-            rows.append((s, pack_sorted(keys), planes(counts.astype(np.uint32))))
+            rows.append((s, squeeze(pack_sorted(keys)), squeeze(planes(counts.astype(np.uint32)))))
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["shard", "keys", "counts"])
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = {}, 0
-        for _, data, off in ta.slices(batches):
+        for _, data, off in ta.slices(batches, limit=SLICE):
             ids, _, inverse, bounds = _token_ids(lexicon, data, off)
             token = ids[inverse]
             pairs, back = np.unique(_pair_keys(_previous(token, bounds, lexicon.begin_id), token), return_inverse=True)
@@ -371,7 +373,7 @@ def _write_triples(lexicon: Lexicon):
     @lean
     def run(key: tuple, blocks: pd.DataFrame) -> pd.DataFrame:
         shard = int(key[0])
-        keys, counts = _merged(blocks)
+        keys, counts = _merged(blocks, unsqueeze)
         lexicon.files.write(f"triples-{shard}", keys)
         _write_often(lexicon, shard, "triples", counts)
         pairs = lexicon.files.read(f"pairs-{shard}", U64)
@@ -597,7 +599,7 @@ def _score(shipped):
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shipped.value
-        for batch, data, off in ta.slices(batches):
+        for batch, data, off in ta.slices(batches, limit=SLICE):
             n, known, base, score = model.score(data, off)
             rows = batch.num_rows
             cols = [batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(np.full(rows, model.lexicon.n_tokens), pa.int64()), pa.array(base, pa.float64()), pa.array(score, pa.float64())]
