@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from timeplane.grid import Grid
 from timeplane.joins.common import Pair
+from timeplane.joins.sort_merge import range_of
 from timeplane.stats import boundaries
 
 #: Estimated bytes of a side that may be broadcast.
@@ -59,19 +60,12 @@ def back_up_rows(rel: DataFrame, grid: Grid) -> DataFrame:
     return both.withColumn("open_rows", F.sum("d").over(running)).select("slab", "rows", "open_rows")
 
 
-def _range_of(column: str, bounds: list[int]):
-    out = F.lit(0)
-    for i, b in enumerate(bounds):
-        out = F.when(F.col(column) >= b, i + 1).otherwise(out)
-    return out
-
-
 def static_partition_join(pair: Pair, n: int = 8, by: str = "start", method: str = "quantile") -> DataFrame:
     """The left side is split by ranges of its start or end, each row once; a right row is copied to every range whose
     covering interval (least start to greatest end of its left rows) it meets."""
     column = "ts_l" if by == "start" else "te_l"
     bounds = boundaries(pair.left.select(F.col(column).alias("ts")), n, method)
-    left = pair.left.withColumn("part_l", _range_of(column, bounds))
+    left = pair.left.withColumn("part_l", range_of(F.col(column), bounds))
     cover = left.groupBy("part_l").agg(F.min("ts_l").alias("lo"), F.max("te_l").alias("hi")).withColumnRenamed("part_l", "part_r")
     right = pair.right.join(F.broadcast(cover), (F.col("ts_r") <= F.col("hi")) & (F.col("te_r") >= F.col("lo"))).drop("lo", "hi")
     return pair.result(left.join(right, pair.condition(F.col("part_l") == F.col("part_r"))))
@@ -82,7 +76,7 @@ def replication(left: DataFrame, right: DataFrame, n: int, by: str = "start", me
     pair = Pair.of(left, right)
     column = "ts_l" if by == "start" else "te_l"
     bounds = boundaries(pair.left.select(F.col(column).alias("ts")), n, method)
-    cover = pair.left.groupBy(_range_of(column, bounds).alias("part")).agg(F.min("ts_l").alias("lo"), F.max("te_l").alias("hi"))
+    cover = pair.left.groupBy(range_of(F.col(column), bounds).alias("part")).agg(F.min("ts_l").alias("lo"), F.max("te_l").alias("hi"))
     copies = pair.right.join(F.broadcast(cover), (F.col("ts_r") <= F.col("hi")) & (F.col("te_r") >= F.col("lo"))).agg(F.count(F.lit(1)).alias("copies"))
     return pair.right.agg(F.count(F.lit(1)).alias("rows")).crossJoin(copies)  # one row each
 
@@ -91,7 +85,7 @@ def carry_partition_join(pair: Pair, n: int = 8, method: str = "uniform") -> Dat
     """A row is stored in the last range it touches and carried to the earlier ones. All ranges at once: both sides go
     to the ranges they touch, and a pair counts in the earlier of the two last ranges."""
     bounds = boundaries(pair.left.select(F.col("ts_l").alias("ts")).unionByName(pair.right.select(F.col("ts_r").alias("ts"))), n, method)
-    touched = lambda d, s: d.withColumn(f"last_{s}", _range_of(f"te_{s}", bounds)).withColumn(f"part_{s}", F.explode(F.sequence(_range_of(f"ts_{s}", bounds), F.col(f"last_{s}"))))
+    touched = lambda d, s: d.withColumn(f"last_{s}", range_of(F.col(f"te_{s}"), bounds)).withColumn(f"part_{s}", F.explode(F.sequence(range_of(F.col(f"ts_{s}"), bounds), F.col(f"last_{s}"))))
     counts = F.col("part_l") == F.least("last_l", "last_r")
     return pair.result(touched(pair.left, "l").join(touched(pair.right, "r"), pair.condition(F.col("part_l") == F.col("part_r"), counts)))
 

@@ -28,8 +28,8 @@ MARKS = ["_part", "_fresh", "_side", "_ts", "_te"]
 def range_of(at: Column, bounds: list[int]) -> Column:
     """Number of the range of a tick: how many bounds are at or below it."""
     out = F.lit(0)
-    for b in bounds:
-        out = out + (at >= b).cast("int")
+    for i, b in enumerate(bounds):
+        out = F.when(at >= b, i + 1).otherwise(out)
     return out
 
 
