@@ -9,6 +9,7 @@ from timeplane.domain import CLOSED
 from timeplane.grid import Grid
 from timeplane.joins.common import Pair
 from timeplane.joins.slab_split import slab_split_join
+from timeplane.joins.totals import Meeting, classes, totals
 from timeplane.plans.lineage import cut
 from timeplane.sources.index import build_index, index_probe, zone_map
 from timeplane.stats import MOST_SMALL_ROWS, small
@@ -59,15 +60,8 @@ def match_sets(outer: DataFrame, inner: DataFrame, memory_rows: int, fanout: int
     return pairs, pairs.select("batch", "target").distinct(), nodes
 
 
-def clustered_join(spark: SparkSession, left_path: str, right_path: str, now: int, on=(), closure: str = CLOSED, outer: str = "left", memory_rows: int = 1_000_000, send: str = "auto", slab: int | None = None) -> DataFrame:
-    """The outer side's pages are read in batches, the pages to meet are found through a tree over the inner side's page
-    table, and only files that occur in a pair of pages are read.
-
-    On one machine the batches follow one another; here they are tasks side by side, and a batch bounds what one of them
-    probes. Rows of one side go to the pages of the other (``send``: the side that is copied less, unless said), where
-    all rows of two pages are compared; with ``slab``, a length in ticks, the rows of the files that are read are joined
-    by slabs instead, for pages that hold many rows.
-    """
+def _pages(spark: SparkSession, left_path: str, right_path: str, now: int, on, closure: str, outer: str, memory_rows: int, send: str) -> tuple[Pair, DataFrame, str]:
+    """The rows of the files that occur in a pair of pages, those pairs, and the side to send."""
     zones = {"l": zone_map(spark, left_path, now), "r": zone_map(spark, right_path, now)}
     o, i = ("l", "r") if outer == "left" else ("r", "l")
     pairs = match_sets(zones[o], zones[i], memory_rows, closure=closure)[0]
@@ -85,13 +79,35 @@ def clustered_join(spark: SparkSession, left_path: str, right_path: str, now: in
         return base.withColumn("te", F.coalesce("te", F.lit(now).cast("long"))).withColumn("page", F.col("_metadata.file_path") if names else F.lit("")).drop("strip", "col", "strip_group")
 
     pair = Pair.of(rows(left_path, "l"), rows(right_path, "r"), on, closure)
+    return pair, F.broadcast(pairs) if n <= MOST_SMALL_ROWS else pairs, send  # else a shuffle by page
+
+
+def _sent(pair: Pair, near: DataFrame, send: str) -> tuple[DataFrame, DataFrame, tuple[str, str]]:
+    """Both sides, one of them copied to the pages it meets, and the columns that have to be equal."""
+    if send == "left":
+        return pair.left.join(near.withColumnRenamed("page_r", "target"), "page_l"), pair.right, ("target", "page_r")
+    return pair.left, pair.right.join(near.withColumnRenamed("page_l", "target"), "page_r"), ("page_l", "target")
+
+
+def clustered_totals(spark: SparkSession, left_path: str, right_path: str, now: int, by: tuple[str | None, str | None] = (None, None), on=(), closure: str = CLOSED, outer: str = "left", memory_rows: int = 1_000_000, send: str = "auto") -> DataFrame:
+    """Pairs and shared time by a column of either side, counted in the pages that meet, without writing pairs."""
+    pair, near, send = _pages(spark, left_path, right_path, now, on, closure, outer, memory_rows, send)
+    pair = classes(pair, by, ("page",))
+    left, right, equal = _sent(pair, near, send)
+    return totals(pair, [Meeting(left, right, (equal,))], tuple(f"{c}_{s}" if c else None for c, s in zip(by, "lr", strict=True)))
+
+
+def clustered_join(spark: SparkSession, left_path: str, right_path: str, now: int, on=(), closure: str = CLOSED, outer: str = "left", memory_rows: int = 1_000_000, send: str = "auto", slab: int | None = None) -> DataFrame:
+    """The outer side's pages are read in batches, the pages to meet are found through a tree over the inner side's page
+    table, and only files that occur in a pair of pages are read.
+
+    On one machine the batches follow one another; here they are tasks side by side, and a batch bounds what one of them
+    probes. Rows of one side go to the pages of the other (``send``: the side that is copied less, unless said), where
+    all rows of two pages are compared; with ``slab``, a length in ticks, the rows of the files that are read are joined
+    by slabs instead, for pages that hold many rows.
+    """
+    pair, near, send = _pages(spark, left_path, right_path, now, on, closure, outer, memory_rows, send)
     if slab:
         return slab_split_join(pair, Grid(slab, now, closure)).drop("page_l", "page_r")
-    near = F.broadcast(pairs) if n <= MOST_SMALL_ROWS else pairs  # else a shuffle by page
-    if send == "left":
-        sent = pair.left.join(near.withColumnRenamed("page_r", "target"), "page_l")
-        met = sent.join(pair.right, pair.condition(F.col("target") == F.col("page_r")))
-    else:
-        sent = pair.right.join(near.withColumnRenamed("page_l", "target"), "page_r")
-        met = pair.left.join(sent, pair.condition(F.col("target") == F.col("page_l")))
-    return pair.result(met).drop("page_l", "page_r")
+    left, right, (a, b) = _sent(pair, near, send)
+    return pair.result(left.join(right, pair.condition(F.col(a) == F.col(b)))).drop("page_l", "page_r")
