@@ -13,7 +13,7 @@ from timeplane.relation import TemporalRelation
 
 
 def rows(seed, n):
-    """Copies, instants, open rows that begin after now (they end before they begin), null groups and keys."""
+    """Copies, instants, open rows, null groups and keys."""
     r = random.Random(seed)
     out = []
     for _ in range(n):
@@ -66,3 +66,25 @@ def test_nested_loops_by_more_blocks_than_one(spark, monkeypatch):
 def test_instants_of_half_open_time(spark):
     r = relation(spark, [("x", 1, 3, 3), ("x", 1, 3, 3), ("x", 1, 2, 4)], HALF_OPEN)
     assert time_totals(r, r, strategy="slab_split", interval=2).first().pairs == 5
+
+
+def test_exploded_nodes_are_not_broadcast(spark, sf):
+    """Spark's estimate leaves out what explode adds, so that small tables looked small enough."""
+    from timeplane.plans.planner import time_join
+    from timeplane.sources import tables
+
+    joined = time_join(tables.cust_state(spark, sf), tables.cust_state(spark, sf), on=["o_custkey"], strategy="dyadic", interval=30)
+    assert "BroadcastHashJoin" not in joined._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("closure", [CLOSED, HALF_OPEN])
+def test_rows_that_end_before_they_begin_are_compared_one_by_one(closure):
+    import numpy as np
+
+    from timeplane.joins.totals import met
+
+    r = random.Random(5)
+    sides = [[("x", 1, r.randrange(20), r.randrange(20)) for _ in range(40)] for _ in range(2)]
+    arrays = [(np.zeros(40, np.int64), np.array([x[2] for x in d]), np.array([x[3] for x in d]), np.ones(40, np.int64)) for d in sides]
+    pairs, shared = met(*arrays, 1, closure == CLOSED)
+    assert {("x", "x", int(pairs[0, 0]), int(shared[0, 0]))} == brute(*sides, closure, False)
